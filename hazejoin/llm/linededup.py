@@ -104,16 +104,38 @@ def _clean_lines(docs: DataFrame, min_chars: int) -> DataFrame:
     return cut.withColumn("line_id", F.xxhash64("line"))
 
 
+def signatures(lines: list[str]) -> np.ndarray:
+    """64 bits a line: for each hash value of two letters in a row, whether their number is odd.
+
+    An edit takes away and adds at most two such pairs each, so lines within t edits differ in at most 4t bits.
+    """
+    out = [np.zeros(0, np.uint64)]
+    for at in range(0, len(lines), 2000):
+        some = lines[at : at + 2000]
+        codes = np.frombuffer("".join(some).encode("utf-32-le", "surrogatepass"), "<u4").astype(np.uint64)
+        owner = np.repeat(np.arange(len(some)), [len(x) for x in some])
+        mixed = (codes[:-1] * np.uint64(0x9E3779B97F4A7C15) + codes[1:] * np.uint64(0xC2B2AE3D27D4EB4F)) >> np.uint64(58)
+        inside = owner[1:] == owner[:-1]
+        odd = np.bincount((owner[1:] * 64 + mixed.astype(np.int64))[inside], minlength=64 * len(some)) & 1
+        out.append(np.packbits(odd.astype(np.uint8).reshape(-1, 64), axis=1, bitorder="little").view("<u8").ravel())
+    return np.concatenate(out)
+
+
 def distinct_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
-    """line_id and line of every distinct line; repeats within a batch are left out before the shuffle."""
+    """line_id, line and sig of every distinct line; repeats within a batch are left out before the shuffle."""
 
     def once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             _, first = np.unique(batch.column(0).to_numpy(), return_index=True)
-            yield batch.take(pa.array(np.sort(first)))
+            few = batch.take(pa.array(np.sort(first)))
+            sig = signatures(few.column(1).to_pylist()).view(np.int64)
+            yield pa.RecordBatch.from_arrays([few.column(0), few.column(1), pa.array(sig)], names=["line_id", "line", "sig"])
 
-    few = _clean_lines(docs, min_chars).select("line_id", "line").mapInArrow(once, "line_id long, line string")
-    return few.groupBy("line_id").agg(F.min("line").alias("line"))
+    few = _clean_lines(docs, min_chars).select("line_id", "line").mapInArrow(once, "line_id long, line string, sig long")
+    # the condition is what joins by line_id ask for anyway, and the struct keeps its fields together: so all uses
+    # have one plan and share its shuffle
+    whole = few.where("line_id is not null").groupBy("line_id").agg(F.min(F.struct("line", "sig")).alias("body"))
+    return whole.select("line_id", "body.line", "body.sig")
 
 
 def _keys(threshold: int, probing: bool):
@@ -123,27 +145,33 @@ def _keys(threshold: int, probing: bool):
         kept: dict[tuple[int, int], list] = {}
         for batch in batches:
             ids, lines = batch.column(0).to_numpy(), batch.column(1).to_pylist()
-            owners, keys = [], []
-            for own, line in zip(ids.tolist(), lines, strict=True):
+            rows, keys = [], []
+            for row, line in enumerate(lines):
                 n = len(line)
                 for other in range(max(n - threshold, 1), n + 1) if probing else (n,):
                     spots = kept.get((n, other))
                     if spots is None:
                         spots = kept[n, other] = list(windows(n, other, threshold)) if probing else [(i, at, size) for i, (at, size) in enumerate(segments(n, threshold))]
                     keys += [xxh64_intdigest(line[at : at + size], other << 4 | i) for i, at, size in spots]
-                    owners += [own] * len(spots)
+                    rows += [row] * len(spots)
             if len(kept) > 20_000:
                 kept.clear()
-            yield pa.RecordBatch.from_arrays([pa.array(np.array(keys, "<u8").view(np.int64)), pa.array(owners, pa.int64())], names=["key", "owner"])
+            of = np.array(rows, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(np.array(keys, "<u8").view(np.int64)), pa.array(ids[of]), pa.array(batch.column(2).to_numpy()[of])], names=["key", "owner", "sig"])
 
     return run
 
 
 def line_links(lines: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
-    """Pairs (x, y), x < y, of line ids of distinct lines (line_id, line) within ``threshold`` edits of each other."""
-    index = lines.mapInArrow(_keys(threshold, False), "key long, owner long").withColumnRenamed("owner", "x")
-    probe = lines.mapInArrow(_keys(threshold, True), "key long, owner long").withColumnRenamed("owner", "y")
-    met = index.join(probe, "key").where("x <> y").select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
+    """Pairs (x, y), x < y, of line ids of distinct lines (line_id, line, sig) within ``threshold`` edits of each other.
+
+    Lines that meet must agree in length, by construction, and in signature, within the join: of many lines that
+    share a segment only pairs that can be close leave it.
+    """
+    index = lines.mapInArrow(_keys(threshold, False), "key long, owner long, sig long").toDF("key", "x", "x_sig")
+    probe = lines.mapInArrow(_keys(threshold, True), "key long, owner long, sig long").toDF("key", "y", "y_sig")
+    close = F.bit_count(F.col("x_sig").bitwiseXOR(F.col("y_sig"))) <= 4 * threshold
+    met = index.join(probe, (index["key"] == probe["key"]) & (F.col("x") != F.col("y")) & close).select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

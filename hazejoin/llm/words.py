@@ -9,10 +9,9 @@ from __future__ import annotations
 
 import json
 import re
+from array import array
 from functools import lru_cache
 
-import numpy as np
-
 #: Characters for which Python's classes and the library's agree (letters, digits 0-9, marks, blanks).
 _PLAIN = re.compile("[\t\n\r -~ -±´-¸º»¿-įı-ɏ]*")
 _LETTER = "[^\\W\\d_]"
@@ -22,7 +21,7 @@ _SPLITS = {
     "bytes": re.compile(f"'(?:[stmd]|re|ve|ll)| ?{_LETTER}+| ?[0-9]+| ?{_MARK}+|\\s+(?!\\S)|\\s+"),
     "words": re.compile(f"'(?:[stmd]|re|ve|ll)|{_LETTER}+|[0-9]|{_MARK}+"),
 }
-_MOST = 900_000
+_MOST = 700_000
 
 
 class WordIds(dict):
@@ -42,6 +41,7 @@ class WordIds(dict):
                 self.kind = "bytes"
             elif "Lowercase" in kinds and "\\\\p{L}]+|[\\\\p{N}]|[^\\\\s\\\\p{L}\\\\p{N}]+" in kinds and '"Removed"' in kinds:
                 self.kind = "words"
+        self.runs = _Runs(self)
         self.specials = [x["content"] for x in told["added_tokens"]]
         self.split = _SPLITS[self.kind].findall if self.kind else None
 
@@ -54,7 +54,7 @@ class WordIds(dict):
         return got
 
     def whole(self, text: str) -> bytes:
-        return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        return array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes()
 
     def plain(self, text: str) -> bool:
         """Whether the split rules above hold for the text."""
@@ -63,7 +63,38 @@ class WordIds(dict):
     def ids(self, text: str) -> bytes:
         if not self.plain(text):
             return self.whole(text)
-        return b"".join(map(self.__getitem__, self.split(text.lower() if self.kind == "words" else text)))
+        text = text.lower() if self.kind == "words" else text
+        first, *rest = text.split(" ")
+        try:
+            return b"".join([*map(self.__getitem__, self.split(first)), *map(self.runs.__getitem__, rest)])
+        except _Unsplit:
+            return b"".join(map(self.__getitem__, self.split(text)))
+
+
+class _Unsplit(Exception):
+    """Blanks meet, so the text doesn't fall apart at each of them."""
+
+
+class _Runs(dict):
+    """What stands between two single blanks, with the first of them -> its ids.
+
+    Where a blank stands between letters or marks a pre-token begins with it, so the text falls apart there.
+    """
+
+    def __init__(self, words: WordIds):
+        super().__init__()
+        self.words = words
+
+    def __missing__(self, run: str) -> bytes:
+        if not run or run[0].isspace() or run[-1].isspace():
+            raise _Unsplit
+        if len(self) > _MOST:
+            self.clear()
+        words = self.words
+        got = b"".join(map(words.__getitem__, words.split(" " + run)))
+        if len(run) < 64:
+            self[run] = got
+        return got
 
 
 @lru_cache(maxsize=4)
