@@ -332,10 +332,10 @@ def q_d1_freq_vector(spark, d):
 @query(_BASE + """, v AS (SELECT sid, c, (SELECT count(*) FROM (SELECT unnest(string_split(s, '')) AS x) WHERE x = c) AS n FROM base, (SELECT DISTINCT unnest(string_split(s, '')) AS c FROM base))
 SELECT a.sid AS a, b.sid AS b, CAST(greatest(sum(greatest(a.n - b.n, 0)), sum(greatest(b.n - a.n, 0))) AS BIGINT) AS fd FROM v a JOIN v b ON a.c = b.c AND a.sid < b.sid GROUP BY ALL""")
 def q_d2_freq_distance(spark, d):
-    v = fixture(spark, d, "f1_base").select("sid", fr.freq_vector(F.col("s")).alias("v"), F.lit(0).alias("k"))
-    # the fixture is tiny; all its pairs are the point here
-    both = v.alias("a").join(v.alias("b"), (F.col("a.k") == F.col("b.k")) & (F.col("a.sid") < F.col("b.sid")))
-    return both.select(F.col("a.sid").alias("a"), F.col("b.sid").alias("b"), fr.freq_distance(F.col("a.v"), F.col("b.v")).cast("long").alias("fd"))
+    one = F.lit(0).alias("k")  # the fixture is tiny; all its pairs are the point here
+    v = fixture(spark, d, "f1_base").select("sid", fr.freq_vector(F.col("s")).alias("v"))
+    both = v.select(F.col("sid").alias("a"), F.col("v").alias("av"), one).join(v.select(F.col("sid").alias("b"), F.col("v").alias("bv"), one), "k").where("a < b")
+    return both.select("a", "b", fr.freq_distance(F.col("av"), F.col("bv")).cast("long").alias("fd"))
 
 
 @query(f"{o.RECURSIVE}{o.F1} SELECT sid, c, count(*) FILTER (p = 1) AS cert, count(*) AS tot FROM u GROUP BY sid, c")
@@ -548,7 +548,7 @@ def q_g6_append(spark, d):
 @query("""SELECT s FROM (SELECT substr(t, j * 44 + 1, 20 + (doc_id * 7 + j * 13) % 25) AS s FROM (SELECT doc_id, t, unnest(range(0, length(t) // 44 + 1)) AS j
 FROM (SELECT doc_id, translate(regexp_replace(lower(text), '[^a-z]', '', 'g'), 'jqxz', 'ikss') AS t FROM documents))) WHERE length(s) >= 20""")
 def q_g7_chop(spark, d):
-    return dg.chop(spark.read.parquet(f"{d}/documents.parquet").select(F.col("doc_id").alias("id"), "text"))
+    return dg.chop(spark.read.parquet(f"{d}/documents.parquet").select(F.col("doc_id").alias("id"), "text")).select("s")
 
 
 # --- workloads --------------------------------------------------------------------------------------------------
@@ -633,7 +633,7 @@ def literal(spark: SparkSession, texts: list[str], strict: bool = True) -> DataF
     return as_collection(rows.select("sid", us.parse_ustring(F.col("t")).alias("pos")), strict)
 
 
-@query("""SELECT * FROM (VALUES ('shift_k', 2, 1, 3, 0.0), ('shift_k', 3, 2, 3, 0.2), ('shift_k', 4, 2, 3, 0.4), ('position_aware', 3, 2, 3, 0.02), ('position_aware', 4, 2, 3, 0.4), ('position_aware', 2, 1, 3, 0.0)) t("window", sid, matched, m, ub)""")
+@query("""SELECT "window", sid, matched, m, CAST(ub AS DOUBLE) AS ub FROM (VALUES ('shift_k', 2, 1, 3, 0.0), ('shift_k', 3, 2, 3, 0.2), ('shift_k', 4, 2, 3, 0.4), ('position_aware', 3, 2, 3, 0.02), ('position_aware', 4, 2, 3, 0.4), ('position_aware', 2, 1, 3, 0.0)) t("window", sid, matched, m, ub)""")
 def q_w10_table1(spark, d):
     r, s = literal(spark, [EXAMPLE_R]), literal(spark, EXAMPLE_S)
     rows = []
@@ -650,12 +650,12 @@ def q_w11_overlap(spark, d):
     index = qgram.build_index(s, 1, 3).where("x = 1")
     rows = []
     for how in ("naive_sum", "exact"):
-        met = qgram.probe_index(qgram.probe_set(r, 1, 3, "position_aware", how), index)
+        met = qgram.probe_index(qgram.probe_set(r, 1, 3, "shift_k", how), index)
         rows.append(met.agg(F.round(F.sum("part"), 9).alias("alpha")).select(F.lit(how).alias("occurrence"), "alpha"))
     return rows[0].union(rows[1])
 
 
-@query("SELECT * FROM (VALUES ('a', 'printed', 0.7, 1.0, 0.7), ('a', 'tight', 0.7, 1.0, 0.7), ('b', 'printed', 0.4, 0.9, 0.9), ('b', 'tight', 0.5, 0.9, 0.9)) t(example, rule, lo, hi, exact)")
+@query("SELECT example, rule, CAST(lo AS DOUBLE) AS lo, CAST(hi AS DOUBLE) AS hi, CAST(exact AS DOUBLE) AS exact FROM (VALUES ('a', 'printed', 0.7, 1.0, 0.7), ('a', 'tight', 0.7, 1.0, 0.7), ('b', 'printed', 0.4, 0.9, 0.9), ('b', 'tight', 0.5, 0.9, 0.9)) t(example, rule, lo, hi, exact)")
 def q_w12_footnote(spark, d):
     """The two cases that break older bounds (the first string's letters sum to 0.9)."""
     rows = []

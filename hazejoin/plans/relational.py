@@ -28,11 +28,11 @@ def q_rel_scan_filter(spark, d):
     return _t(spark, d, "part").where(F.col("p_size").between(10, 20) & F.col("p_name").endswith("bolt") & F.col("p_brand").isNotNull()).select("p_partkey", "p_name", "p_size")
 
 
-@query("SELECT o_orderkey, count(*) AS lines, round(sum(l_extendedprice * (1 - l_discount)), 3) AS revenue FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_orderstatus = 'F' GROUP BY o_orderkey")
+@query("SELECT o_orderkey, count(*) AS lines, round(sum(l_extendedprice * (1 - l_discount)), 6) AS revenue FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_orderstatus = 'F' GROUP BY o_orderkey")
 def q_rel_join_merge(spark, d):
     o = _t(spark, d, "orders").where("o_orderstatus = 'F'").select("o_orderkey")
     j = _t(spark, d, "lineitem").join(o.hint("merge"), F.col("l_orderkey") == F.col("o_orderkey"))
-    return j.groupBy("o_orderkey").agg(F.count("*").alias("lines"), F.round(F.sum(F.col("l_extendedprice") * (1 - F.col("l_discount"))), 3).alias("revenue"))
+    return j.groupBy("o_orderkey").agg(F.count("*").alias("lines"), F.round(F.sum(F.col("l_extendedprice") * (1 - F.col("l_discount"))), 6).alias("revenue"))
 
 
 @query("SELECT c_mktsegment, count(*) AS orders FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_mktsegment")

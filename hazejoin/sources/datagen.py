@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.ustring import alternative
+from ..functions.ustring import alternative, let
 from ..operators.collections import as_collection
 from ..operators.tables import number_rows
 
@@ -58,6 +58,10 @@ def uncertainize(base: DataFrame, theta: float, gamma: int, max_unc: int | None
     return as_collection(made).join(base.select("sid", "s"), "sid").select("sid", "s", "len", "pos", "n_unc", "n_worlds")
 
 
+def _edited(text: Column, e: int, edit) -> Column:
+    return let(text, lambda x: F.when((F.col("j") >= e) & (F.char_length(x) > 0), edit(x, e)).otherwise(x))
+
+
 def plant_variants(base: DataFrame, copies: int = 4, letters: str = "abcdefghijklmnopqrstuvwxyz") -> DataFrame:
     """(s): the distinct base strings and their edited copies; copy j has j edits at places and with letters fixed by arithmetic."""
     rows = base.select((F.col("sid") - 1).alias("b"), "s", F.explode(F.sequence(F.lit(0), F.lit(copies))).alias("j"))
@@ -70,10 +74,10 @@ def plant_variants(base: DataFrame, copies: int = 4, letters: str = "abcdefghijk
         head, rest, after = F.substring(text, F.lit(1), at), F.substring(text, at + 1, n), F.substring(text, at + 2, n)
         return F.when(kind == 0, F.concat(head, letter, after)).when(kind == 1, F.concat(head, after)).otherwise(F.concat(head, letter, rest))
 
-    # one column an edit: a nested expression would double in size with each
-    for e in range(1, copies + 1):
-        rows = rows.withColumn("s", F.when((F.col("j") >= e) & (F.char_length("s") > 0), edit(F.col("s"), e)).otherwise(F.col("s")))
-    return rows.select("s").distinct()
+    text = F.col("s")
+    for e in range(1, copies + 1):  # bound by let, for each step uses the text of the one before several times
+        text = _edited(text, e, edit)
+    return rows.select(text.alias("s")).distinct()
 
 
 def chop(text: DataFrame, low: int = 20, high: int = 44) -> DataFrame:
@@ -108,9 +112,10 @@ def customers(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def names(spark: SparkSession, sf_dir: str, bases: int = 1000) -> DataFrame:
     """Shingles of two or three adjacent words, 16 to 22 letters, with planted variants."""
-    words = spark.read.parquet(f"{sf_dir}/documents.parquet").where("lang = 'en'").select(F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), F.lit(0)).alias("w"))
-    joined = lambda k: F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - (k - 1), F.lit(1))), lambda i: F.array_join(F.slice("w", i, k), " "))
-    shingles = words.where(F.size("w") >= 3).select(F.explode(F.concat(joined(2), joined(3))).alias("s")).where(F.char_length("s").between(16, 22))
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").where("lang = 'en'")
+    joined = lambda w, k: F.transform(F.when(F.size(w) >= k, F.sequence(F.lit(1), F.size(w) - (k - 1))).otherwise(F.array().cast("array<int>")), lambda i: F.array_join(F.slice(w, i, k), " "))
+    listed = let(F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), F.lit(0)), lambda w: F.concat(joined(w, 2), joined(w, 3)))
+    shingles = docs.select(F.explode(listed).alias("s")).where(F.char_length("s").between(16, 22))
     return base_of(plant_variants(evenly(base_of(shingles, "s"), bases)), "s")
 
 
