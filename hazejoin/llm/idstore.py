@@ -39,10 +39,11 @@ def cuts(ids: np.ndarray) -> list[int]:
     n = len(ids)
     if n <= _LEAST:
         return [n]
-    drawn = _gear()[ids & 0xFFFF]
-    rolled = np.zeros(n, np.uint64)
-    for back in range(_WINDOW):
-        rolled[back:] += drawn[: n - back] << np.uint64(back)
+    rolled = _gear()[ids & 0xFFFF]
+    span = 1
+    while span < _WINDOW:  # sums over 1, 2, 4, ... ids back, each id shifted by its distance
+        rolled[span:] = rolled[span:] + (rolled[:-span] << np.uint64(span))
+        span *= 2
     marks = np.flatnonzero(((rolled >> np.uint64(40)) & np.uint64(_MASK)) == 0) + 1
     ends, at = [], 0
     for mark in marks.tolist():

@@ -11,6 +11,7 @@ from __future__ import annotations
 import heapq
 import re
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 from typing import NamedTuple
@@ -21,6 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import text_of
+from .words import Cache
 
 SPACE = "▁"
 #: How far below the least piece a letter that no piece covers scores.
@@ -36,6 +38,21 @@ class Word(NamedTuple):
     decoded: str
 
 
+class _Words(Cache):
+    """Word -> its best path, worked out when first asked for."""
+
+    def __init__(self, lattice: Lattice):
+        super().__init__()
+        self.lattice = lattice
+
+    def __missing__(self, word: str) -> Word:
+        self.room()
+        got = self.older.get(word) or self.lattice.best_word(word)
+        if len(word) < 64:
+            self[word] = got
+        return got
+
+
 class Lattice:
     """Pieces and scores of a model; letters without a piece become byte pieces, or the unknown piece where there are none."""
 
@@ -49,7 +66,8 @@ class Lattice:
         self.low = min((s for _, s, _ in pieces if s > -1e8), default=0.0) - _UNKNOWN
         whole = any(SPACE in t.lstrip(SPACE) for t, _, _ in pieces)
         self.split = (lambda t: [t] if t else []) if whole else re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+").findall
-        self.words: dict[str, Word] = {}
+        self.words = _Words(self)
+        self.word = self.words.__getitem__
         self.paths: dict[tuple[str, int], list] = {}
 
     @classmethod
@@ -106,6 +124,8 @@ class Lattice:
     def decode(self, ids: list[int]) -> str:
         """The normalized text of ids: pieces in a row, byte pieces gathered into letters."""
         out, raw = [], bytearray()
+        if self.byte_of.keys().isdisjoint(ids):
+            return "".join([self.text.get(i, "⁇") for i in ids])
         for i in [*ids, None]:
             if i in self.byte_of:
                 raw.append(self.byte_of[i])
@@ -117,30 +137,34 @@ class Lattice:
                 out.append(self.text.get(i, "⁇"))
         return "".join(out)
 
-    def word(self, word: str) -> Word:
-        got = self.words.get(word)
-        if got is None:
-            ends = self.edges(word)
-            best, by = self.forward(ends)
-            n = len(word)
-            back = [float("-inf")] * n + [0.0]
-            for end in range(n, 0, -1):
-                for start, score, _ in ends[end]:
-                    back[start] = max(back[start], score + back[end])
-            path, on, at = [], set(), n
-            while at:
-                start, _, i = by[at]
-                path.append((start, at, i))
-                on.add((start, at))
-                at = start
-            gap = min((best[n] - (best[start] + score + back[end]) for end in range(1, n + 1) for start, score, _ in ends[end] if (start, end) not in on), default=float("inf"))
-            ids = self.ids_of(word, path[::-1])
-            got = Word(np.array(ids, "<u4").tobytes(), best[n], gap, self.decode(ids))
-            if len(self.words) > 500_000:
-                self.words.clear()
-            if n < 64:
-                self.words[word] = got
-        return got
+    def best_word(self, word: str) -> Word:
+        """One forward pass keeps the best and the second-best score of each prefix; the longer piece wins ties."""
+        n, number, longest, never = len(word), self.number.get, self.longest, float("-inf")
+        best, second, by = [never] * (n + 1), [never] * (n + 1), [(0, 0)] * (n + 1)
+        best[0] = 0.0
+        for start in range(n):
+            here, other, single = best[start], second[start], False
+            for end in range(start + 1, min(n, start + longest) + 1):
+                hit = number(word[start:end])
+                if hit is None:
+                    if single or end > start + 1:
+                        continue
+                    hit = (-1, self.low)
+                single = True
+                score = here + hit[1]
+                if score > best[end]:
+                    second[end], best[end], by[end] = best[end], score, (start, hit[0])
+                elif score > second[end]:
+                    second[end] = score
+                if other + hit[1] > second[end]:
+                    second[end] = other + hit[1]
+        path, at = [], n
+        while at:
+            start, i = by[at]
+            path.append((start, at, i))
+            at = start
+        ids = self.ids_of(word, path[::-1])
+        return Word(array("I", ids).tobytes(), best[n], best[n] - second[n], self.decode(ids))
 
     def nbest_word(self, word: str, n: int) -> list[tuple[float, list[int]]]:
         """The n best paths through a word: score and ids, best first; equal scores in order of pieces from the end."""

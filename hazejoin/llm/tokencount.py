@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .common import text_of
-from .words import word_ids
+from .words import Cache, word_ids
 
 _BLANKS = re.compile(r"\s{2,}")
 _SHORT = {"'re", "'ve", "'ll"}
@@ -32,7 +32,7 @@ def _byte_letters() -> list[str]:
     return [chr(b) if b in shown else chr(next(spare)) for b in range(256)]
 
 
-class PrefixCounts(dict):
+class PrefixCounts(Cache):
     """Pre-token -> counts at its prefixes of 1, 2, ... code points."""
 
     def __init__(self, path: str):
@@ -91,7 +91,7 @@ class PrefixCounts(dict):
         letters = raw.decode("latin-1").translate(self.table_of_bytes)
         last, counts = [0], [0]
         number, known, longest = self.number.get, self.apart, self.longest
-        if len(known) > 500_000:
+        if len(known) > 1_200_000:
             known.clear()
         for end in range(1, len(letters) + 1):
             for start in range(end - longest if end > longest else 0, end):
@@ -110,6 +110,11 @@ class PrefixCounts(dict):
         return counts
 
     def __missing__(self, word: str) -> np.ndarray:
+        self.room()
+        got = self.older.get(word)
+        if got is not None:
+            self[word] = got
+            return got
         raw = word.encode()
         counts = self.by_byte(raw)
         if len(raw) != len(word):
@@ -117,8 +122,6 @@ class PrefixCounts(dict):
         got = np.array(counts[1:], np.int32)
         if word in _SHORT:  # cut before its last letter it's two pre-tokens, a mark and a letter
             got[1] = 2
-        if len(self) > 300_000:
-            self.clear()
         if len(word) < 64:
             self[word] = got
         return got
