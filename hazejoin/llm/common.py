@@ -93,8 +93,8 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
     """Connected components of ``links`` (long columns a, b): rows (node, root), root the smallest node reachable.
 
     Alternates the large-star and the small-star step until no link changes. Each step is a minimum per node, which
-    combines on the map side, and a join back; each round is written to the shared folder. Nodes without links are
-    left out. Self-links are allowed.
+    combines on the map side, and a join back; each round is written to the shared folder. Roots themselves and nodes
+    without links have no row. Self-links are allowed.
     """
     edges = materialize(
         links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct()

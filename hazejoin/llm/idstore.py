@@ -104,19 +104,23 @@ def crc_of_both(first: int, second: int, second_bytes: int) -> int:
 def _chunked(tokenizer_path: str, end_id: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words, end = word_ids(tokenizer_path), np.array([end_id], "<u4").tobytes()
-        for batch in batches:
-            found: dict[bytes, list] = {}  # repeats within the batch combine here, before the shuffle
+        for batch in (part.slice(at, 500) for part in batches for at in range(0, part.num_rows, 500)):
+            found: dict[bytes, list] = {}  # repeats within the slice combine here, before the shuffle
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 ids = np.frombuffer(words.ids(text) + end, "<u4")
-                at = 0
+                at, whole = 0, ids.astype("<u2") if int(ids.max()) < 65536 else ids
+                width = whole.itemsize
                 for seq, e in enumerate(cuts(ids)):
-                    part = ids[at:e]
-                    width = 2 if int(part.max()) < 65536 else 4
-                    payload = part.astype(f"<u{width}").tobytes()
-                    found.setdefault(digest_of(payload, width), [e - at, width, payload, []])[3].append({"doc_id": doc, "seq": seq})
+                    payload = whole[at:e].tobytes()
+                    own = found.setdefault(digest_of(payload, width), [e - at, width, payload, [], []])
+                    own[3].append(doc)
+                    own[4].append(seq)
                     at = e
+            rows = list(found.values())
+            ends = np.cumsum([0, *(len(x[3]) for x in rows)]).astype(np.int32)
+            refs = pa.StructArray.from_arrays([pa.array([d for x in rows for d in x[3]], pa.int64()), pa.array([s for x in rows for s in x[4]], pa.int32())], names=["doc_id", "seq"])
             yield pa.RecordBatch.from_arrays(
-                [pa.array(found.keys(), pa.binary()), *(pa.array([x[i] for x in found.values()], t) for i, t in enumerate((pa.int32(), pa.int32(), pa.binary(), pa.list_(pa.struct([("doc_id", pa.int64()), ("seq", pa.int32())])))))],
+                [pa.array(list(found), pa.binary()), pa.array([x[0] for x in rows], pa.int32()), pa.array([x[1] for x in rows], pa.int32()), pa.array([x[2] for x in rows], pa.binary()), pa.ListArray.from_arrays(ends, refs)],
                 names=["digest", "n", "width", "payload", "refs"],
             )
 

@@ -193,7 +193,7 @@ def repeated_lines(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int =
     pairs = materialize(line_links(distinct_lines(docs, min_chars), threshold))
     roots = components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b"))).withColumnRenamed("node", "line_id")
     degree = pairs.select(F.explode(F.array("x", "y")).alias("line_id")).groupBy("line_id").agg(F.count("*").alias("n_links"))
-    linked = roots.join(degree, "line_id")
+    linked = degree.join(roots, "line_id", "left")  # a root has no row of its own there
     spots = materialize(_clean_lines(docs, min_chars).select("doc_id", "line_no", "line_id", F.char_length("line").alias("n_chars")))
     first = spots.groupBy("line_id").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count("*").alias("uses"))
     named = first.join(linked, "line_id", "left").withColumns({"root": F.coalesce("root", "line_id"), "n_links": F.coalesce("n_links", F.lit(0))})

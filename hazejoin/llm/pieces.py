@@ -42,7 +42,7 @@ class _Words(Cache):
     """Word -> its best path, worked out when first asked for."""
 
     def __init__(self, lattice: Lattice):
-        super().__init__()
+        super().__init__(500_000)
         self.lattice = lattice
 
     def __missing__(self, word: str) -> Word:
@@ -59,6 +59,8 @@ class Lattice:
     def __init__(self, pieces: list[tuple[str, float, int]], byte_ids: dict[int, int] | None = None, unknown_id: int = 0):
         self.number = {text: (i, score) for text, score, i in pieces}
         self.text = {i: text for text, _, i in pieces}
+        #: Pieces, and the beginnings of pieces with ().
+        self.begins = {t[:j]: () for t in self.number for j in range(1, len(t))} | self.number
         self.byte_ids = byte_ids or {}
         self.byte_of = {i: b for b, i in self.byte_ids.items()}
         self.unknown_id = unknown_id
@@ -139,25 +141,33 @@ class Lattice:
 
     def best_word(self, word: str) -> Word:
         """One forward pass keeps the best and the second-best score of each prefix; the longer piece wins ties."""
-        n, number, longest, never = len(word), self.number.get, self.longest, float("-inf")
+        n, table, longest, never, unknown = len(word), self.begins.get, self.longest, float("-inf"), (-1, self.low)
         best, second, by = [never] * (n + 1), [never] * (n + 1), [(0, 0)] * (n + 1)
         best[0] = 0.0
         for start in range(n):
-            here, other, single = best[start], second[start], False
+            here, other = best[start], second[start]
             for end in range(start + 1, min(n, start + longest) + 1):
-                hit = number(word[start:end])
-                if hit is None:
-                    if single or end > start + 1:
-                        continue
-                    hit = (-1, self.low)
-                single = True
-                score = here + hit[1]
-                if score > best[end]:
-                    second[end], best[end], by[end] = best[end], score, (start, hit[0])
-                elif score > second[end]:
-                    second[end] = score
-                if other + hit[1] > second[end]:
-                    second[end] = other + hit[1]
+                hit = table(word[start:end])
+                if hit is None:  # no piece begins like this
+                    if end > start + 1:
+                        break
+                    hit = unknown
+                if hit:
+                    score, rest = here + hit[1], other + hit[1]
+                    if score > best[end]:
+                        second[end], best[end], by[end] = best[end], score, (start, hit[0])
+                    elif score > second[end]:
+                        second[end] = score
+                    if rest > second[end]:
+                        second[end] = rest
+                elif end == start + 1:  # pieces begin with the letter, but it isn't one
+                    score, rest = here + unknown[1], other + unknown[1]
+                    if score > best[end]:
+                        second[end], best[end], by[end] = best[end], score, (start, -1)
+                    elif score > second[end]:
+                        second[end] = score
+                    if rest > second[end]:
+                        second[end] = rest
         path, at = [], n
         while at:
             start, i = by[at]

@@ -23,19 +23,20 @@ _SPLITS = {
     "words": re.compile(f"'(?:[stmd]|re|ve|ll)|{_LETTER}+|[0-9]|{_MARK}+"),
 }
 #: Entries of a generation of a cache.
-_MOST = 450_000
+_MOST = 250_000
 
 
 class Cache(dict):
     """A bounded dict: a full generation is set aside and asked before anything is worked out again."""
 
-    def __init__(self):
+    def __init__(self, most: int = _MOST):
         super().__init__()
+        self.most = most
         self.older: dict = {}
 
     def room(self) -> None:
         """Call before adding a few entries."""
-        if len(self) > _MOST:
+        if len(self) > self.most:
             self.older = dict(self)
             self.clear()
 
