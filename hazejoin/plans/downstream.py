@@ -10,7 +10,9 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import ustring as us
+from ..operators.cdf import brackets, dense
 from ..operators.tables import materialize
+from ..operators.verify import Trie, by_merging
 
 
 def similarity_clusters(nodes: DataFrame, pairs: DataFrame, rounds: int = 50) -> DataFrame:
@@ -43,7 +45,7 @@ def clean(strings: DataFrame, result: DataFrame) -> DataFrame:
 
 
 def register_sql(spark: SparkSession) -> None:
-    """SQL functions us_parse, us_match_prob, us_at_least (an aggregate) and the table function us_worlds."""
+    """SQL functions us_parse, us_match_prob, us_cdf_bounds, us_similar_prob, us_at_least (an aggregate) and the table function us_worlds."""
     @F.arrow_udf(us.POS)
     def us_parse(text: pa.Array) -> pa.Array:
         out = []
@@ -82,6 +84,28 @@ def register_sql(spark: SparkSession) -> None:
 
             yield from grow(0, "", 1.0)
 
+    @F.arrow_udf("double")
+    def us_similar_prob(r: pa.Array, s: pa.Array, k: pa.Array) -> pa.Array:
+        out = []
+        for x, y, d in zip(r.to_pylist(), s.to_pylist(), k.to_pylist(), strict=True):
+            out.append(None if x is None or y is None else by_merging(Trie(x), y, d)[0])
+        return pa.array(out, pa.float64())
+
+    @F.arrow_udf("lo double, hi double")
+    def us_cdf_bounds(r: pa.Array, s: pa.Array, k: pa.Array) -> pa.Array:
+        lo, hi = [], []
+        for x, y, d in zip(r.to_pylist(), s.to_pylist(), k.to_pylist(), strict=True):
+            if not x or not y:
+                a = c = float(max(len(x or []), len(y or [])) <= d)
+            else:
+                letters = {alt["c"]: i for i, alt in enumerate({a["c"]: a for pos in (x, y) for alts in pos for a in alts}.values())}
+                a, c = (float(v[0]) for v in brackets(dense([x], letters), dense([y], letters), d))
+            lo.append(a)
+            hi.append(c)
+        return pa.StructArray.from_arrays([pa.array(lo, pa.float64()), pa.array(hi, pa.float64())], names=["lo", "hi"])
+
+    spark.udf.register("us_similar_prob", us_similar_prob)
+    spark.udf.register("us_cdf_bounds", us_cdf_bounds)
     spark.udf.register("us_parse", us_parse)
     spark.udf.register("us_match_prob", us_match_prob)
     spark.udf.register("us_at_least", us_at_least)

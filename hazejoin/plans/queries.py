@@ -773,6 +773,15 @@ def q_sql_functions(spark, d):
     return spark.sql("SELECT w, round(us_match_prob(w, us_parse('{(A,0.5),(T,0.5)}{(C,0.7),(G,0.3)}'), 1), 9) AS p FROM VALUES ('AC'), ('GG') AS t(w)")
 
 
+@query(f"{o.RECURSIVE}{o.F1}, {o.pairs(1)} SELECT rid, sid, round(prob, 9) AS prob, true AS inside FROM prob")
+def q_sql_similar(spark, d):
+    """The probability and its bounds by registered SQL functions."""
+    register_sql(spark)
+    pairs = wl.all_pairs(_f1(spark, d), 1)
+    got = spark.sql("SELECT rid, sid, us_similar_prob(r_pos, s_pos, 1) AS prob, us_cdf_bounds(r_pos, s_pos, 1) AS b FROM {pairs}", pairs=pairs)
+    return got.where("prob > 0").select("rid", "sid", _r9("prob"), ((F.col("b.lo") <= F.col("prob") + 1e-9) & (F.col("prob") <= F.col("b.hi") + 1e-9)).alias("inside"))
+
+
 @query(f"{o.RECURSIVE}{o.F1} SELECT sid, n AS len, count(DISTINCT CASE WHEN p < 1 THEN i END) AS n_unc FROM base JOIN u USING (sid) GROUP BY sid, n")
 def q_notation_round_trip(spark, d):
     """Written in brace notation and read again."""
