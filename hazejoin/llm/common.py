@@ -52,8 +52,8 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
 
 
 def text_of(df: DataFrame) -> DataFrame:
-    """doc_id and text alone (other columns can't clash), a null text as an empty one."""
-    return df.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
+    """doc_id and text alone (other columns can't clash), a null text as an empty one; rows without an id are no documents and are left out."""
+    return df.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
 def partitions(spark: SparkSession) -> int:
