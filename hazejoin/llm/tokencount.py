@@ -36,7 +36,7 @@ class PrefixCounts(Cache):
     """Pre-token -> counts at its prefixes of 1, 2, ... code points."""
 
     def __init__(self, path: str):
-        super().__init__()
+        super().__init__(450_000)
         self.words = word_ids(path)
         told = json.loads(self.words.library.to_str())
         if told["model"]["type"] != "BPE" or told["normalizer"] is not None or (told["pre_tokenizer"] or {}).get("type") != "ByteLevel":
