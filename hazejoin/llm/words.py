@@ -23,7 +23,7 @@ _SPLITS = {
     "words": re.compile(f"'(?:[stmd]|re|ve|ll)|{_LETTER}+|[0-9]|{_MARK}+"),
 }
 #: Entries of a generation of a cache.
-_MOST = 600_000
+_MOST = 300_000
 
 
 class Cache(dict):
