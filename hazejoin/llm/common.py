@@ -8,6 +8,8 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from hazejoin import ship
+
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder for intermediate tables that the driver and all executors share.
@@ -53,6 +55,7 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
 
 def text_of(df: DataFrame) -> DataFrame:
     """doc_id and text alone (other columns can't clash), a null text as an empty one; rows without an id are no documents and are left out."""
+    ship(df.sparkSession)
     return df.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
