@@ -12,7 +12,7 @@ import heapq
 import re
 import zlib
 from array import array
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 from functools import lru_cache
 from typing import NamedTuple
 
@@ -67,6 +67,7 @@ class Lattice:
         self.longest = max((len(t) for t, _, _ in pieces), default=1)
         self.low = min((s for _, s, _ in pieces if s > -1e8), default=0.0) - _UNKNOWN
         whole = any(SPACE in t.lstrip(SPACE) for t, _, _ in pieces)
+        self.whole = whole
         self.split = (lambda t: [t] if t else []) if whole else re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+").findall
         self.words = _Words(self)
         self.word = self.words.__getitem__
@@ -86,6 +87,12 @@ class Lattice:
         """Blanks shown as marks, one put before the text; an empty text stays empty."""
         return SPACE + text.replace(" ", SPACE) if text else ""
 
+    def parts(self, text: str, shown: str) -> list[str]:
+        """The words of a text, each from its blank on."""
+        if self.whole or "  " in text or text[-1:] == " " or SPACE in text or text[:1] in ("", " "):
+            return self.split(shown)
+        return [SPACE + p for p in text.split(" ")]
+
     def edges(self, word: str) -> list[list[tuple[int, float, int]]]:
         """For each place the pieces that end there: (start, score, id); id -1 stands for a letter without a piece."""
         n, number, longest = len(word), self.number.get, self.longest
@@ -168,12 +175,15 @@ class Lattice:
                         second[end] = score
                     if rest > second[end]:
                         second[end] = rest
-        path, at = [], n
+        ids, at = [], n
         while at:
             start, i = by[at]
-            path.append((start, at, i))
+            if i >= 0:
+                ids.append(i)
+            else:  # letters without a piece: bytes, last one first
+                ids += self.ids_of(word, [(start, at, -1)])[::-1]
             at = start
-        ids = self.ids_of(word, path[::-1])
+        ids.reverse()
         return Word(array("I", ids).tobytes(), best[n], best[n] - second[n], self.decode(ids))
 
     def nbest_word(self, word: str, n: int) -> list[tuple[float, list[int]]]:
@@ -216,9 +226,11 @@ class Lattice:
 
     def ranked(self, parts: list[str], known: list[Word], n: int) -> list[tuple[float, dict[int, list[int]]]]:
         """Scores of the n best segmentations and, for each, the words that leave their best path, with their ids."""
-        total = sum(w.score for w in known)
-        gaps = [w.gap for w in known]
-        open_ = [i for i in heapq.nsmallest(n - 1, range(len(gaps)), key=gaps.__getitem__) if gaps[i] < float("inf")]
+        return self.ranked_by(parts, [w.score for w in known], [w.gap for w in known], n)
+
+    def ranked_by(self, parts: list[str], scores: Sequence[float], gaps: Sequence[float], n: int) -> list[tuple[float, dict[int, list[int]]]]:
+        total, lost, k = sum(scores), np.array(gaps), min(n - 1, len(gaps))
+        open_ = [] if k < 1 else [i for i in sorted(np.argpartition(lost, k - 1)[:k].tolist(), key=lambda i: (gaps[i], i)) if gaps[i] < float("inf")]
         rows: list[tuple[float, dict[int, list[int]]]] = [(0.0, {})]
         for i in open_:
             own = self.nbest_word(parts[i], n)
@@ -245,12 +257,11 @@ def nbest_table(docs: DataFrame, model_path: str, n: int = 4) -> DataFrame:
             out: list[tuple] = []
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 shown = known.normalize(text)
-                parts = known.split(shown)
-                words = list(map(known.word, parts))
-                ids = b"".join([w.ids for w in words])
-                scores = [s for s, _ in known.ranked(parts, words, n)]
-                back = "".join([w.decoded for w in words])
-                out.append((doc, len(ids) // 4, zlib.crc32(ids), scores[0], scores, back == shown and back.replace(SPACE, " ")[1:] == text.replace(SPACE, " ")))
+                parts = known.parts(text, shown)
+                ids_, best, gaps, decoded = zip(*map(known.word, parts), strict=True) if parts else ((), (), (), ())
+                ids = b"".join(ids_)
+                scores = [s for s, _ in known.ranked_by(parts, best, gaps, n)]
+                out.append((doc, len(ids) // 4, zlib.crc32(ids), scores[0], scores, "".join(decoded) == shown))
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.list_(pa.float64()), pa.bool_())
             yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], kind) for i, kind in enumerate(kinds)], names=["doc_id", "n_pieces", "ids_crc32", "score", "scores", "round_trip"])
 
