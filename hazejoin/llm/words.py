@@ -1,9 +1,8 @@
 """Ids of whole texts, exactly as the public tokenizer library gives them, from a cache of pre-tokens.
 
 A byte-pair tokenizer encodes each pre-token by itself, so the ids of a text are those of its pre-tokens in a row.
-Where a single blank stands between letters or marks, a pre-token begins, so what stands between two such blanks can
-be looked up as a whole. Most of it repeats; each worker keeps the ids of what it has met. Texts with characters
-outside a set on which all regular-expression engines agree, and texts that may hold special strings, go to the library whole.
+Most pre-tokens repeat; each worker keeps the ids of those it has met. Texts with characters outside a set on which
+all regular-expression engines agree, and texts that may hold special strings, go to the library whole.
 """
 
 from __future__ import annotations
@@ -22,26 +21,25 @@ _SPLITS = {
     "bytes": re.compile(f"'(?:[stmd]|re|ve|ll)| ?{_LETTER}+| ?[0-9]+| ?{_MARK}+|\\s+(?!\\S)|\\s+"),
     "words": re.compile(f"'(?:[stmd]|re|ve|ll)|{_LETTER}+|[0-9]|{_MARK}+"),
 }
-#: Entries of a generation of a cache.
-_MOST = 300_000
+_MOST = 700_000
 
 
 class Cache(dict):
     """A bounded dict: a full generation is set aside and asked before anything is worked out again."""
 
-    def __init__(self, most: int = _MOST):
+    def __init__(self, most: int):
         super().__init__()
         self.most = most
         self.older: dict = {}
 
     def room(self) -> None:
-        """Call before adding a few entries."""
+        """Call before adding an entry."""
         if len(self) > self.most:
             self.older = dict(self)
             self.clear()
 
 
-class WordIds(Cache):
+class WordIds(dict):
     """Pre-token -> its ids as little-endian unsigned 32-bit integers."""
 
     def __init__(self, path: str):
@@ -58,54 +56,18 @@ class WordIds(Cache):
                 self.kind = "bytes"
             elif "Lowercase" in kinds and "\\\\p{L}]+|[\\\\p{N}]|[^\\\\s\\\\p{L}\\\\p{N}]+" in kinds and '"Removed"' in kinds:
                 self.kind = "words"
-        self.runs = Cache()
+        self.runs = _Runs(self)
         self.specials = [x["content"] for x in told["added_tokens"]]
         self.split = _SPLITS[self.kind].findall if self.kind else None
 
     def __missing__(self, word: str) -> bytes:
-        got = self.older.get(word)
-        if got is None:
-            got = self.whole(word)
+        if len(self) > _MOST:
+            self.clear()
+        got = self.whole(word)
         if len(word) < 64:
-            self.room()
             self[word] = got
         return got
 
-    def learn_words(self, words: list[str]) -> None:
-        """Encode pre-tokens together, in a text that falls apart into just them; a few at odds with that go one by one."""
-        self.room()
-        for word in words:
-            got = self.older.get(word)
-            if got is not None:
-                self[word] = got
-        joinable = [w for w in words if w not in self and (self.kind == "words" or len(w) > 1 and w[0] == " " and w[1] != " ")]
-        if len(joinable) > 1:
-            told = self.library.encode((" " if self.kind == "words" else "").join(joinable), add_special_tokens=False)
-            at = told.word_ids
-            if at and at[-1] == len(joinable) - 1:
-                raw = array("I", told.ids).tobytes()
-                starts = [0] + [i for i in range(1, len(at)) if at[i] != at[i - 1]] + [len(at)]
-                if len(starts) == len(joinable) + 1:
-                    for word, x, y in zip(joinable, starts, starts[1:], strict=False):
-                        self[word] = raw[4 * x : 4 * y]
-
-    def learn_runs(self, runs: set[str]) -> bool:
-        """Add what stands between single blanks, each with the blank before it; False where blanks meet."""
-        known = self.runs
-        fresh = []
-        for run in runs:
-            got = known.older.get(run)
-            if got is not None:
-                known[run] = got
-            elif not run or run[0].isspace() or run[-1].isspace():
-                return False
-            else:
-                fresh.append((run, self.split(" " + run)))
-        self.learn_words([*{w for _, words in fresh for w in words if w not in self}])
-        for run, words in fresh:
-            known[run] = b"".join(map(self.__getitem__, words))
-        return True
-
     def whole(self, text: str) -> bytes:
         return array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes()
 
@@ -118,12 +80,36 @@ class WordIds(Cache):
             return self.whole(text)
         text = text.lower() if self.kind == "words" else text
         first, *rest = text.split(" ")
-        self.runs.room()
-        known = self.runs
-        fresh = {r for r in rest if r not in known}
-        if fresh and not self.learn_runs(fresh):
+        try:
+            return b"".join([*map(self.__getitem__, self.split(first)), *map(self.runs.__getitem__, rest)])
+        except _Unsplit:
             return b"".join(map(self.__getitem__, self.split(text)))
-        return b"".join([*map(self.__getitem__, self.split(first)), *map(known.__getitem__, rest)])
+
+
+class _Unsplit(Exception):
+    """Blanks meet, so the text doesn't fall apart at each of them."""
+
+
+class _Runs(dict):
+    """What stands between two single blanks, with the first of them -> its ids.
+
+    Where a blank stands between letters or marks a pre-token begins with it, so the text falls apart there.
+    """
+
+    def __init__(self, words: WordIds):
+        super().__init__()
+        self.words = words
+
+    def __missing__(self, run: str) -> bytes:
+        if not run or run[0].isspace() or run[-1].isspace():
+            raise _Unsplit
+        if len(self) > _MOST:
+            self.clear()
+        words = self.words
+        got = b"".join(map(words.__getitem__, words.split(" " + run)))
+        if len(run) < 64:
+            self[run] = got
+        return got
 
 
 @lru_cache(maxsize=4)
