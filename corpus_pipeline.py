@@ -23,8 +23,8 @@ def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def keep_one(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near duplicates the document with the smallest id."""
-    found = simhash.near_duplicates(docs)
+    """Of each group of documents alike in 0.8 or more of their five-word shingles the one with the smallest id."""
+    found = simhash.near_copies(docs)
     return docs.join(found.where("doc_id = component_id").select("doc_id").distinct(), "doc_id", "left_semi")
 
 

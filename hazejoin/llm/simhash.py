@@ -16,24 +16,32 @@ from .common import components, materialize, text_of
 BITS = 64
 
 
-def simhash(text: str, width: int = 4, seed: int = 42) -> int:
-    """The majority bits of XXH64 over the shingles of ``width`` words, repeats included; no words: 0.
+def shingles(text: str, width: int, seed: int = 42) -> np.ndarray:
+    """XXH64 of the shingles of ``width`` words, repeats included; all words are one shingle where they are fewer.
 
     Only A-Z are lower-cased; words are runs of anything but blanks and the controls from tab to carriage return.
     """
     from xxhash import xxh64_intdigest
 
     words = text.encode().lower().split()  # of bytes: just the ASCII letters and blanks
-    if not words:
-        return 0
     joined = b" ".join(words)
     ends = list(accumulate((len(w) + 1 for w in words), initial=0))
-    k = min(width, len(words))
-    hashes = [xxh64_intdigest(joined[a : b - 1], seed) for a, b in zip(ends, ends[k:], strict=False)]
-    ones = np.unpackbits(np.array(hashes, "<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    k = max(1, min(width, len(words)))
+    return np.array([xxh64_intdigest(joined[a : b - 1], seed) for a, b in zip(ends, ends[k:], strict=False)], "<u8")
+
+
+def majority(hashes: np.ndarray) -> int:
+    if not len(hashes):
+        return 0
+    ones = np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
     return int(np.packbits(2 * ones > len(hashes), bitorder="little").view("<u8")[0])
 
 
+def simhash(text: str, width: int = 4, seed: int = 42) -> int:
+    """The majority bits of the shingles of ``width`` words; no words: 0."""
+    return majority(shingles(text, width, seed))
+
+
 def fingerprints(docs: DataFrame, width: int = 4) -> DataFrame:
     """doc_id and fp, a document's fingerprint as a signed long."""
 
@@ -167,3 +175,81 @@ def near_duplicates(docs: DataFrame, threshold: int = 4, width: int = 4) -> Data
     lowest = placed.groupBy("root").agg(F.min("first").alias("component_id"))
     named = placed.join(lowest, "root").select("fp", "component_id")
     return own.join(named, "fp").select("doc_id", "fp", "component_id")
+
+
+def min_bands(own: np.ndarray, count: int, rows: int) -> np.ndarray:
+    """Keys of ``count`` bands, each of the least values of the hashes under ``rows`` orders; none for an empty set."""
+    if not len(own):
+        return np.zeros(0, np.uint64)
+    draw = np.random.default_rng(11)
+    order, mix = (draw.integers(0, 2**64, count * rows, np.uint64) | np.uint64(1) for _ in range(2))
+    least = np.array([(own * a).min() for a in order]) * mix
+    return least.reshape(count, rows).sum(axis=1, dtype=np.uint64) + np.arange(count, dtype=np.uint64)
+
+
+def _sets(width: int, count: int, rows: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from xxhash import xxh64_intdigest
+
+        def lists(some: list[np.ndarray]) -> pa.Array:
+            ends = np.cumsum([0, *map(len, some)]).astype(np.int32)
+            return pa.ListArray.from_arrays(ends, pa.array(np.concatenate([np.zeros(0, np.uint64), *some]).view(np.int64)))
+
+        for batch in batches:
+            fps, sigs, sets, bands = [], [], [], []
+            for text in batch.column(1).to_pylist():
+                hashes = shingles(text, width)
+                sets.append(own := np.unique(hashes))
+                fps.append(majority(hashes))
+                sigs.append(xxh64_intdigest(own.tobytes()))
+                bands.append(min_bands(own, count, rows))
+            found = [batch.column(0), *(pa.array(np.array(x, "<u8").view(np.int64)) for x in (fps, sigs)), lists(sets), lists(bands)]
+            yield pa.RecordBatch.from_arrays(found, names=["doc_id", "fp", "sig", "parts", "bands"])
+
+    return run
+
+
+def near_copies(docs: DataFrame, threshold: int = 4, width: int = 5, least: float = 0.8, bands: int = 20, rows: int = 4) -> DataFrame:
+    """doc_id and component_id: the smallest doc_id reachable over pairs of Jaccard similarity ``least`` or more.
+
+    Sets of shingles of ``width`` words are compared exactly, for all pairs with fingerprints within ``threshold`` bits
+    or with the least values of ``rows`` random orders in common, in one of ``bands`` sets of orders: a pair of
+    similarity s is missed with probability (1 - s^rows)^bands, 0.00003 at 0.8. Of each band's group all are compared
+    with one first; then only pairs not yet connected, so a large group of copies costs few comparisons. Equal sets are
+    one node (by a 64-bit hash of the set). Empty, blank and null texts have the empty set, which is like itself only.
+    Repeated rows stay.
+    """
+    text = text_of(docs)
+    kind = "doc_id long, fp long, sig long, parts array<long>, bands array<long>"
+    own = materialize(text.mapInArrow(_sets(width, bands, rows), kind).select("doc_id", "fp", "sig", F.size("parts").alias("n"), "bands"))
+    nodes = materialize(own.groupBy("sig").agg(F.min(F.struct("doc_id", "fp", "n", "bands")).alias("first")).select("sig", "first.*"))
+    whole = materialize(nodes.groupBy("fp").agg(F.count("*").alias("sets")))
+    close = materialize(links(whole.select("fp"), threshold).union(whole.where("sets > 1").select("fp", "fp")))
+    met = nodes.select("sig", "n", F.explode("bands").alias("key"))
+    heads = met.groupBy("key").agg(F.min("sig").alias("head"), F.count("*").alias("size")).where("size > 1").drop("size")
+    met = materialize(met.join(heads, "key"))
+    asked = met.select("sig").union(nodes.join(close.select(F.explode(F.array("x", "y")).alias("fp")).distinct(), "fp", "left_semi").select("sig")).distinct()
+    asked = materialize(nodes.join(asked, "sig", "left_semi").select("doc_id", "sig"))
+    again = text.join(asked.select("doc_id"), "doc_id", "left_semi").mapInArrow(_sets(width, 0, rows), kind)
+    sets = materialize(again.join(asked, ["doc_id", "sig"]).groupBy("sig").agg(F.first("parts").alias("parts")))
+
+    def alike(pairs: DataFrame) -> DataFrame:
+        both = pairs.join(sets.toDF("a", "p"), "a").join(sets.toDF("b", "q"), "b").withColumn("shared", F.size(F.array_intersect("p", "q")))
+        return materialize(both.where(F.col("shared") >= least * (F.size("p") + F.size("q") - F.col("shared"))).select("a", "b"))
+
+    def sized(a: str, b: str):
+        return F.least(a, b) >= least * F.greatest(a, b)
+
+    first = alike(met.where("sig <> head").select(F.col("head").alias("a"), F.col("sig").alias("b")).distinct())
+    roots = components(first).withColumnRenamed("node", "sig")
+    rooted = lambda df: df.join(roots, "sig", "left").withColumn("root", F.coalesce("root", "sig"))
+    left, right = (rooted(met).select("key", *(F.col(c).alias(c + end) for c in ("sig", "n", "root"))) for end in ("_a", "_b"))
+    banded = left.join(right, "key").where((F.col("sig_a") < F.col("sig_b")) & (F.col("root_a") != F.col("root_b")) & sized("n_a", "n_b"))
+    left, right = (rooted(nodes).select(F.col("fp").alias(f), *(F.col(c).alias(c + end) for c in ("sig", "n", "root"))) for f, end in (("x", "_a"), ("y", "_b")))
+    printed = close.join(left, "x").join(right, "y").where(((F.col("x") != F.col("y")) | (F.col("sig_a") < F.col("sig_b"))) & (F.col("root_a") != F.col("root_b")) & sized("n_a", "n_b"))
+    names = [F.least("sig_a", "sig_b").alias("a"), F.greatest("sig_a", "sig_b").alias("b")]
+    second = alike(banded.select(*names).union(printed.select(*names)).distinct())
+    placed = nodes.select("sig", "doc_id").join(components(first.union(second)).withColumnRenamed("node", "sig"), "sig", "left").select("sig", "doc_id", F.coalesce("root", "sig").alias("root"))
+    lowest = placed.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    named = placed.join(lowest, "root").select("sig", "component_id")
+    return own.select("doc_id", "sig").join(named, "sig").select("doc_id", "component_id")

@@ -34,3 +34,41 @@ def test_odd_rows(spark, tmp_path):
     for _, stage in cp.STAGES[1:3]:
         docs = stage(spark, docs, SF)
     assert {r["doc_id"] for r in docs.collect()} == {1, 3}
+
+
+def test_keep_one_takes_word_shingles_of_jaccard_08(spark):
+    words = [f"w{i}" for i in range(200)]
+
+    def changed(*at):
+        return " ".join("new" + w if i in at else w for i, w in enumerate(words))
+
+    # one changed word in the middle costs five shingles: 4 leave a Jaccard of 0.815, 5 of 0.774
+    texts = [changed(), changed(20, 60, 100, 140), changed(10, 50, 90, 130, 170), "", None, " ".join(words[:3]), "W0 w1\nw2", " ".join(words) + " w0 w1 w2 w3 w4"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in cp.keep_one(spark, docs, SF).collect()) == [0, 2, 3, 5]
+
+
+def test_keep_one_finds_the_pairs_of_the_tables(spark):
+    from hazejoin.llm.simhash import near_copies, shingles
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    sets = {r["doc_id"]: frozenset(shingles(r["text"] or "", 5).tolist()) for r in docs.collect()}
+    holders: dict = {}
+    for i, own in sets.items():
+        for x in own:
+            holders.setdefault(x, set()).add(i)
+    root = {i: i for i in sets}
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    empty = [i for i, own in sets.items() if not own]
+    pairs = {(a, b) for ids in holders.values() if len(ids) > 1 for a in ids for b in ids if a < b} | {(empty[0], i) for i in empty[1:]}
+    for a, b in pairs:
+        shared = len(sets[a] & sets[b])
+        if shared >= 0.8 * (len(sets[a]) + len(sets[b]) - shared):
+            low, high = sorted((top(a), top(b)))
+            root[high] = low
+    assert {r["doc_id"]: r["component_id"] for r in near_copies(docs).collect()} == {i: top(i) for i in sets}
