@@ -208,18 +208,17 @@ def repeated_lines(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int =
     )
 
 
-def drop_repeated_lines(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int = MIN_CHARS, most_share: float = 0.5) -> DataFrame:
+def drop_repeated_lines(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int = MIN_CHARS) -> DataFrame:
     """``docs`` without the lines that repeat an earlier one.
 
-    A document of which such lines make up more than ``most_share`` of the letters is a copy as a whole: it stays as
-    it is, for a step that compares documents. n_chars, where there is one, follows the text; other columns stay.
+    A document of such lines only keeps an empty text. n_chars, where there is one, follows the text; other columns stay.
     """
-    lost, where = ("_" * (1 + max(map(len, docs.columns))) + x for x in ("lost", "gone"))  # no column of docs is called that
+    where = "_" * (1 + max(map(len, docs.columns))) + "gone"  # no column of docs is called that
     out = repeated_lines(docs, threshold, min_chars).where("repeated")
-    gone = out.groupBy("doc_id").agg(F.collect_set("line_no").alias(where), F.sum("n_chars").alias(lost))
-    kept = F.filter(F.split("text", "\n", -1), lambda line, i: ~F.array_contains(where, i))
-    part = F.col(where).isNotNull() & (F.col(lost) <= most_share * F.char_length("text"))
-    new = {"text": F.when(part, F.array_join(kept, "\n")).otherwise(F.col("text"))}
+    gone = out.groupBy("doc_id").agg(F.collect_set("line_no").alias(where))
+    kept = F.array_join(F.filter(F.split("text", "\n", -1), lambda line, i: ~F.array_contains(where, i)), "\n")
+    part = F.col(where).isNotNull()
+    new = {"text": F.when(part, kept).otherwise(F.col("text"))}
     if "n_chars" in docs.columns:
-        new["n_chars"] = F.when(part, F.char_length(F.array_join(kept, "\n")).cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))
+        new["n_chars"] = F.when(part, F.char_length(kept).cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))
     return docs.join(gone, "doc_id", "left").withColumns(new).select(*docs.columns)

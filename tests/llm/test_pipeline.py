@@ -72,3 +72,11 @@ def test_keep_one_finds_the_pairs_of_the_tables(spark):
             low, high = sorted((top(a), top(b)))
             root[high] = low
     assert {r["doc_id"]: r["component_id"] for r in near_copies(docs).collect()} == {i: top(i) for i in sets}
+
+
+def test_repeated_lines_go_whatever_their_share(spark):
+    shared = [f"a passage that several documents share, and this is line {x * 9} of it" for x in "abc"]
+    own = "and a line that no other document has, with words of its own"
+    docs = spark.createDataFrame([(1, "\n".join(shared), len("\n".join(shared))), (2, "\n".join([*shared, own]), 0), (3, "\n".join(shared), 0)], "doc_id long, text string, n_chars long")
+    got = {r["doc_id"]: (r["text"], r["n_chars"]) for r in cp.drop_lines(spark, docs, SF).collect()}
+    assert got == {1: ("\n".join(shared), len("\n".join(shared))), 2: (own, len(own)), 3: ("", 0)}
