@@ -2,7 +2,8 @@
 
 Lines within ``threshold`` edits share one of threshold + 1 segments, at a place that the lengths bound. So every
 distinct line is put under the hashes of its segments and looks up those of its own substrings that could be another
-line's segment; what meets is checked by a banded bit-parallel edit distance.
+line's segment; what meets is checked by a banded bit-parallel edit distance. Lines of ``threshold`` letters or fewer
+have empty segments, which meet every line in reach of their length.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 
 from .common import components, materialize, text_of
 
-THRESHOLD, MIN_CHARS = 2, 40
+THRESHOLD, MIN_CHARS = 2, 1
 
 
 def segments(length: int, threshold: int) -> list[tuple[int, int]]:
@@ -188,7 +189,7 @@ def repeated_lines(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int =
 
     A class holds equal lines and those reachable over links; its first line by (doc_id, line_no) gives class_doc
     and class_line, all others are ``repeated``. ``n_links`` counts other texts within ``threshold`` edits. Blanks
-    around a line don't count; shorter lines, null and empty texts give no row. Line ids are 64-bit hashes.
+    around a line don't count; empty lines, null and empty texts give no row. Line ids are 64-bit hashes.
     """
     pairs = materialize(line_links(distinct_lines(docs, min_chars), threshold))
     roots = components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b"))).withColumnRenamed("node", "line_id")

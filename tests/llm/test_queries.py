@@ -123,3 +123,33 @@ def test_quality_without_labels(docs, spark):
 def test_empty_tables(none, spark):
     for df in (fingerprint.fingerprints(none), tokencount.token_counts(none, BYTES), packing.pack_documents(none, BYTES), sharding.shard(none), idstore.store_and_read(none, WORDS), linededup.repeated_lines(none), simhash.near_duplicates(none), topk.top_k(spark.createDataFrame([], "vec_id long, embedding array<float>"))):
         assert df.count() == 0
+
+
+def test_lines_of_any_length(spark):
+    import random
+
+    def edits(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            last, row = row, [i]
+            for j, y in enumerate(b, 1):
+                row.append(min(last[j] + 1, row[-1] + 1, last[j - 1] + (x != y)))
+        return row[-1]
+
+    draw = random.Random(5)
+    lines = sorted({"".join(draw.choices("abcdefgh", k=draw.randint(1, 12))) for _ in range(120)} | {"a", "é", "xy", "xyz"})
+    docs = spark.createDataFrame([(i, line + "\n\n " + line) for i, line in enumerate(lines)], "doc_id long, text string")
+    near = {a: [b for b in lines if b != a and edits(a, b) <= 2] for a in lines}
+    got = {(r["doc_id"], r["line_no"]): r for r in linededup.repeated_lines(docs).collect()}
+    assert set(got) == {(i, at) for i in range(len(lines)) for at in (0, 2)}
+    for i, line in enumerate(lines):
+        reached, todo = {line}, [line]
+        while todo:
+            for other in near[todo.pop()]:
+                if other not in reached:
+                    reached.add(other)
+                    todo.append(other)
+        for at in (0, 2):
+            r = got[i, at]
+            assert r["n_links"] == len(near[line]) and (r["class_doc"], r["class_line"]) == (lines.index(min(reached)), 0)
+            assert r["repeated"] == ((r["class_doc"], r["class_line"]) != (i, at))
