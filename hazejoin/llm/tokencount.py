@@ -19,19 +19,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .common import text_of
-from .words import Cache, word_ids
+from .words import Cache, byte_letters, word_ids
 
 _BLANKS = re.compile(r"\s{2,}")
 _SHORT = {"'re", "'ve", "'ll"}
 
 
-def _byte_letters() -> list[str]:
-    """The letter for each byte in byte-level vocabularies: printable Latin-1 bytes stand for themselves, the others, in order, for the code points from 256."""
-    shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
-    spare = iter(range(256, 512))
-    return [chr(b) if b in shown else chr(next(spare)) for b in range(256)]
-
-
 class PrefixCounts(Cache):
     """Pre-token -> counts at its prefixes of 1, 2, ... code points."""
 
@@ -44,7 +37,7 @@ class PrefixCounts(Cache):
         self.vocab = frozenset(told["model"]["vocab"])
         self.rank = {tuple(m if isinstance(m, list) else m.split(" ")): i for i, m in enumerate(told["model"]["merges"])}
         self.longest = max(map(len, self.vocab))
-        self.letters = _byte_letters()
+        self.letters = byte_letters()
         self.table_of_bytes = {i: c for i, c in enumerate(self.letters)}
         self.halves = {a + b: (a, b) for a, b in self.rank}
         if len(self.halves) != len(self.rank):

@@ -21,7 +21,15 @@ _SPLITS = {
     "bytes": re.compile(f"'(?:[stmd]|re|ve|ll)| ?{_LETTER}+| ?[0-9]+| ?{_MARK}+|\\s+(?!\\S)|\\s+"),
     "words": re.compile(f"'(?:[stmd]|re|ve|ll)|{_LETTER}+|[0-9]|{_MARK}+"),
 }
-_MOST = 700_000
+
+def byte_letters() -> list[str]:
+    """The letter for each byte in byte-level vocabularies: printable Latin-1 bytes stand for themselves, the others, in order, for the code points from 256."""
+    shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    spare = iter(range(256, 512))
+    return [chr(b) if b in shown else chr(next(spare)) for b in range(256)]
+
+
+_BYTE_LETTERS = dict(enumerate(byte_letters()))
 
 
 class Cache(dict):
@@ -39,13 +47,13 @@ class Cache(dict):
             self.clear()
 
 
-class WordIds(dict):
+class WordIds(Cache):
     """Pre-token -> its ids as little-endian unsigned 32-bit integers."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        super().__init__()
+        super().__init__(200_000)
         self.library = Tokenizer.from_file(path)
         told = json.loads(self.library.to_str())
         kinds = json.dumps([told["normalizer"], told["pre_tokenizer"]], sort_keys=True)
@@ -56,18 +64,26 @@ class WordIds(dict):
                 self.kind = "bytes"
             elif "Lowercase" in kinds and "\\\\p{L}]+|[\\\\p{N}]|[^\\\\s\\\\p{L}\\\\p{N}]+" in kinds and '"Removed"' in kinds:
                 self.kind = "words"
+        self.model = self.library.model
         self.runs = _Runs(self)
         self.specials = [x["content"] for x in told["added_tokens"]]
         self.split = _SPLITS[self.kind].findall if self.kind else None
 
     def __missing__(self, word: str) -> bytes:
-        if len(self) > _MOST:
-            self.clear()
-        got = self.whole(word)
+        self.room()
+        got = self.older.get(word) or self.merged(word)
         if len(word) < 64:
             self[word] = got
         return got
 
+    def merged(self, word: str) -> bytes:
+        """Ids of one pre-token, by the model alone: nothing is left to normalize or split."""
+        if not self.kind:
+            return self.whole(word)
+        if not (word.isascii() and word.isprintable() and " " not in word):  # else each byte stands for itself
+            word = word.encode().decode("latin-1").translate(_BYTE_LETTERS)
+        return array("I", [t.id for t in self.model.tokenize(word)]).tobytes()
+
     def whole(self, text: str) -> bytes:
         return array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes()
 
@@ -90,23 +106,26 @@ class _Unsplit(Exception):
     """Blanks meet, so the text doesn't fall apart at each of them."""
 
 
-class _Runs(dict):
+class _Runs(Cache):
     """What stands between two single blanks, with the first of them -> its ids.
 
     Where a blank stands between letters or marks a pre-token begins with it, so the text falls apart there.
     """
 
     def __init__(self, words: WordIds):
-        super().__init__()
+        super().__init__(400_000)
         self.words = words
 
     def __missing__(self, run: str) -> bytes:
         if not run or run[0].isspace() or run[-1].isspace():
             raise _Unsplit
-        if len(self) > _MOST:
-            self.clear()
-        words = self.words
-        got = b"".join(map(words.__getitem__, words.split(" " + run)))
+        self.room()
+        words, got = self.words, self.older.get(run)
+        if got is None:
+            if run.isascii() and run.isalpha():  # one pre-token
+                got = words.merged(" " + run if words.kind == "bytes" else run)
+            else:
+                got = b"".join(map(words.__getitem__, words.split(" " + run)))
         if len(run) < 64:
             self[run] = got
         return got
