@@ -14,13 +14,15 @@ from hazejoin import ship
 def shared_dir(spark: SparkSession) -> str:
     """The folder for intermediate tables that the driver and all executors share.
 
-    It is the cluster's ``spark.checkpoint.dir``; only where that is unset (tests on one machine) one is set here.
+    It is the cluster's ``spark.checkpoint.dir``; only where that is unset and all runs on one machine one is set here.
     """
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         option = spark.sparkContext._jsc.sc().getCheckpointDir()
         if option.isDefined():
             found = option.get()
+        elif not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         else:
             found = f"file:///tmp/checkpoints/{uuid.uuid4().hex}"
             spark.sparkContext.setCheckpointDir(found)
@@ -39,13 +41,17 @@ def materialize(df: DataFrame, path: str | None = None) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def discard(df: DataFrame) -> None:
-    """Delete the files behind a materialized table that no later plan reads."""
-    jvm = df.sparkSession._jvm
-    hadoop = df.sparkSession._jsc.hadoopConfiguration()
-    for folder in {f.rpartition("/")[0] for f in df.inputFiles()}:
-        path = jvm.org.apache.hadoop.fs.Path(folder)
-        path.getFileSystem(hadoop).delete(path, True)
+def remove(spark: SparkSession, folder: str) -> None:
+    """Delete a folder of the shared file system."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete the files behind materialized tables that no later plan reads."""
+    for df in tables:
+        for folder in {f.rpartition("/")[0] for f in df.inputFiles()}:
+            remove(df.sparkSession, folder)
 
 
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -54,9 +60,9 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
 
 
 def text_of(df: DataFrame) -> DataFrame:
-    """doc_id and text alone (other columns can't clash), a null text as an empty one; rows without an id are no documents and are left out."""
+    """doc_id and text alone (other columns can't clash), a null text as an empty one; a row without an id is a document like any other."""
     ship(df.sparkSession)
-    return df.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
+    return df.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
 def partitions(spark: SparkSession) -> int:

@@ -1,16 +1,20 @@
 """A content-addressed store of token-id streams.
 
 A rolling hash over a document's ids cuts them into chunks, so equal passages give equal chunks wherever they stand.
-Each distinct chunk is stored once under its digest. Recipes, in ascending doc_id order, list each document's chunks;
-Merkle roots over a recipe's digests and over ranges of recipes let a reader verify what it puts together again.
-
-Files under ``root``: chunks/ (digest, n, width, payload), recipes/ (pid, doc_id, start, n_tokens, digests, root),
-manifest/ (pid, documents, n_tokens, root). All are parquet tables, written and read by Spark.
+Each distinct chunk is stored once under its digest. Recipes, in ascending doc_id order, list each document's chunks.
+Hash trees bind a recipe to its chunks, blocks of at most 4,096 recipes, ranges of blocks, and all ranges; a reader
+checks every level, so a chunk, recipe, block or range that is damaged or lost ends the job.
+
+Files under ``root``, parquet tables written and read by Spark:
+chunks/ (digest, width, payload); recipes/ (spot, doc_id, at, n_tokens, digests, root), spot numbering a range's
+recipes from its number times 2**33 and ``at`` counting the ids before it in its range; blocks/ (block, documents,
+n_tokens, root); ranges/ (pid, blocks, documents, n_tokens, root); top/ (ranges, documents, n_tokens, root).
 """
 
 from __future__ import annotations
 
 import hashlib
+import struct
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -18,15 +22,25 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import partitions, running, shared_dir, text_of
+from .common import partitions, remove, shared_dir, text_of
 from .words import word_ids
 
 _LEAST, _MASK, _MOST = 64, 255, 1024  # ids: shortest chunk, mask of the rolling hash (mean about 256 more), longest
 _WINDOW = 16
-CHUNKS = "digest binary, n int, width int, payload binary, refs array<struct<doc_id:long,seq:int>>"
+_BLOCK_BITS, _RANGE_BITS = 12, 33
+CHUNKS = "digest binary, width int, payload binary"
+RECIPES = "spot long, doc_id long, at long, n_tokens long, digests array<binary>, root binary"
+BLOCKS = "block long, documents long, n_tokens long, root binary"
+RANGES = "pid long, blocks long, documents long, n_tokens long, root binary"
+TOP = "ranges long, documents long, n_tokens long, root binary"
+
+
+class DamagedStore(ValueError):
+    """A store that lacks a file or whose parts don't match their digests."""
 
 
 @lru_cache(maxsize=1)
@@ -101,97 +115,239 @@ def crc_of_both(first: int, second: int, second_bytes: int) -> int:
     return _times(_shift(second_bytes), first) ^ second
 
 
-def _chunked(tokenizer_path: str, end_id: int):
+def leaf(doc_id: int | None, at: int, n_tokens: int, root: bytes) -> bytes:
+    """What a block's tree holds of a recipe: all of its fields."""
+    return struct.pack("<?qqq", doc_id is None, doc_id or 0, at, n_tokens) + root
+
+
+def _encoded(tokenizer_path: str, end_id: int):
+    """Rows of two kinds: a recipe a document, and the chunks that the task hasn't met before (a bounded memory of digests)."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words, end = word_ids(tokenizer_path), np.array([end_id], "<u4").tobytes()
+        seen: set[bytes] = set()
+        src = TaskContext.get().partitionId() << _RANGE_BITS
         for batch in (part.slice(at, 500) for part in batches for at in range(0, part.num_rows, 500)):
-            found: dict[bytes, list] = {}  # repeats within the slice combine here, before the shuffle
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            fresh: dict[bytes, tuple[int, bytes]] = {}
+            sizes, lists, roots = [], [], []
+            for text in batch.column(1).to_pylist():
                 ids = np.frombuffer(words.ids(text) + end, "<u4")
-                at, whole = 0, ids.astype("<u2") if int(ids.max()) < 65536 else ids
-                width = whole.itemsize
-                for seq, e in enumerate(cuts(ids)):
-                    payload = whole[at:e].tobytes()
-                    own = found.setdefault(digest_of(payload, width), [e - at, width, payload, [], []])
-                    own[3].append(doc)
-                    own[4].append(seq)
+                whole = ids.astype("<u2") if int(ids.max()) < 65536 else ids
+                at, width, raw, own = 0, whole.itemsize, whole.tobytes(), []
+                for e in cuts(ids):
+                    payload = raw[at * width : e * width]
+                    digest = digest_of(payload, width)
+                    own.append(digest)
+                    if digest not in seen:
+                        seen.add(digest)
+                        fresh[digest] = (width, payload)
                     at = e
-            rows = list(found.values())
-            ends = np.cumsum([0, *(len(x[3]) for x in rows)]).astype(np.int32)
-            refs = pa.StructArray.from_arrays([pa.array([d for x in rows for d in x[3]], pa.int64()), pa.array([s for x in rows for s in x[4]], pa.int32())], names=["doc_id", "seq"])
+                sizes.append(len(ids))
+                lists.append(own)
+                roots.append(merkle(own))
+            docs, chunks = batch.num_rows, len(fresh)
+            void = lambda kind, n: pa.nulls(n, kind)
+            both = lambda kind, first, second: pa.concat_arrays([pa.array(first, kind) if first is not None else void(kind, docs), pa.array(second, kind) if second is not None else void(kind, chunks)])
             yield pa.RecordBatch.from_arrays(
-                [pa.array(list(found), pa.binary()), pa.array([x[0] for x in rows], pa.int32()), pa.array([x[1] for x in rows], pa.int32()), pa.array([x[2] for x in rows], pa.binary()), pa.ListArray.from_arrays(ends, refs)],
-                names=["digest", "n", "width", "payload", "refs"],
-            )
+                [
+                    both(pa.int64(), np.arange(src, src + docs), None), both(pa.int64(), batch.column(0).to_pylist(), None), both(pa.int64(), sizes, None), both(pa.list_(pa.binary()), lists, None), both(pa.binary(), roots, None),
+                    both(pa.binary(), None, list(fresh)), both(pa.int32(), None, [w for w, _ in fresh.values()]), both(pa.binary(), None, [p for _, p in fresh.values()]),
+                ],
+                names=["src", "doc_id", "n_tokens", "digests", "root", "digest", "width", "payload"],
+            )
+            src += docs
+            if len(seen) > 200_000:
+                seen.clear()
 
     return run
 
 
-def write_store(docs: DataFrame, tokenizer_path: str, end_id: int, root: str) -> None:
-    """Encode every document (ids and ``end_id``; null: empty) and write the store's files under ``root``.
+def _numbered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Recipes of one range in order, with their number and the ids before them."""
+    spot, at = TaskContext.get().partitionId() << _RANGE_BITS, 0
+    for batch in batches:
+        sizes = batch.column(1).to_numpy()
+        ends = at + np.cumsum(sizes)
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(spot, spot + len(sizes))), batch.column(0), pa.array(ends - sizes), *batch.columns[1:]], names=["spot", "doc_id", "at", "n_tokens", "digests", "root"])
+        spot, at = spot + len(sizes), int(ends[-1]) if len(ends) else at
 
-    Documents with equal ids are kept apart by doc_id; of rows that repeat a doc_id the store can't tell the parts
-    apart, so ids must be unique.
-    """
-    spark = docs.sparkSession
-    cut = text_of(docs).mapInArrow(_chunked(tokenizer_path, end_id), CHUNKS)
-    first = F.row_number().over(Window.partitionBy("digest").orderBy(F.col("refs")[0]["doc_id"], F.col("refs")[0]["seq"])) == 1
-    cut.withColumn("payload", F.when(first, F.col("payload"))).write.option("compression", "zstd").parquet(f"{root}/chunks")
-    stored = spark.read.schema(CHUNKS).parquet(f"{root}/chunks")
-    uses = stored.select("digest", "n", F.explode("refs").alias("r")).select("digest", "n", "r.doc_id", "r.seq")
-    recipes = uses.groupBy("doc_id").agg(F.sum("n").alias("n_tokens"), F.sort_array(F.collect_list(F.struct("seq", "digest"))).alias("parts"))
-    recipes = recipes.select("doc_id", "n_tokens", F.col("parts.digest").alias("digests"))
-
-    def rooted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+
+def _rooted(names: list[str]):
+    """The last column, a list of structs whose last field is a leaf, in the order of the first field, becomes its tree's root."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([merkle(x) for x in batch.column(2).to_pylist()], pa.binary())], names=[*batch.schema.names, "root"])
+            roots = [merkle([bytes(x["leaf"]) for x in sorted(own, key=lambda x: x["key"])]) for own in batch.column(batch.num_columns - 1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(roots, pa.binary())], names=names)
 
-    kind = "doc_id long, n_tokens long, digests array<binary>, root binary"
-    ranged = recipes.mapInArrow(rooted, kind).repartitionByRange(partitions(spark), "doc_id").sortWithinPartitions("doc_id")
-    ranged.withColumn("pid", F.spark_partition_id()).write.option("compression", "zstd").parquet(f"{root}/recipes")
-    listed = spark.read.schema(f"{kind}, pid int").parquet(f"{root}/recipes")
-    ranges = listed.groupBy("pid").agg(F.count("*").alias("documents"), F.sum("n_tokens").alias("n_tokens"), F.sha2(F.concat_ws("", F.transform(F.sort_array(F.collect_list(F.struct("doc_id", "root"))), lambda x: F.hex(x["root"]))), 256).alias("root"))
-    ranges.write.parquet(f"{root}/manifest")
+    return run
 
 
-def read_store(spark: SparkSession, root: str) -> DataFrame:
-    """doc_id, start, n_tokens, ids_crc32 of every document, put together from the files.
+def _leaves(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        found = [leaf(*x) for x in zip(*(batch.column(i).to_pylist() for i in range(1, 5)), strict=True)]
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(3), pa.array(found, pa.binary())], names=["spot", "n_tokens", "leaf"])
+
+
+def _blocks(recipes: DataFrame) -> DataFrame:
+    """BLOCKS out of recipes: lists of at most 4,096 leaves."""
+    leaves = recipes.select("spot", "doc_id", "at", "n_tokens", "root").mapInArrow(_leaves, "spot long, n_tokens long, leaf binary")
+    by = leaves.groupBy(F.shiftright("spot", _BLOCK_BITS).alias("block"))
+    packed = by.agg(F.count("*").alias("documents"), F.sum("n_tokens").alias("n_tokens"), F.collect_list(F.struct(F.col("spot").alias("key"), "leaf")).alias("own"))
+    return packed.mapInArrow(_rooted(["block", "documents", "n_tokens", "root"]), BLOCKS)
+
+
+def _ranges(blocks: DataFrame) -> DataFrame:
+    """RANGES out of BLOCKS: a list has a range's recipes / 4,096 entries."""
+    by = blocks.groupBy(F.shiftright("block", _RANGE_BITS - _BLOCK_BITS).alias("pid"))
+    packed = by.agg(F.count("*").alias("blocks"), F.sum("documents").alias("documents"), F.sum("n_tokens").alias("n_tokens"), F.collect_list(F.struct(F.col("block").alias("key"), F.col("root").alias("leaf"))).alias("own"))
+    return packed.mapInArrow(_rooted(["pid", "blocks", "documents", "n_tokens", "root"]), RANGES)
+
+
+def _top(ranges: DataFrame) -> DataFrame:
+    """TOP out of RANGES, of which there are as many as shuffle partitions."""
+    none = F.lit(0).cast("long")
+    packed = ranges.agg(F.count("*").alias("ranges"), F.coalesce(F.sum("documents"), none).alias("documents"), F.coalesce(F.sum("n_tokens"), none).alias("n_tokens"), F.collect_list(F.struct(F.col("pid").alias("key"), F.col("root").alias("leaf"))).alias("own"))
+    return packed.mapInArrow(_rooted(["ranges", "documents", "n_tokens", "root"]), TOP)
+
+
+def _table(spark: SparkSession, root: str, name: str, schema: str) -> DataFrame:
+    return spark.read.schema(schema).parquet(f"{root}/{name}")
+
 
-    Each stored chunk is hashed again and its checksum taken; a document's checksum is that of its chunks combined,
-    so payloads never move. A chunk that fails its digest, or a recipe that fails its Merkle root, ends the job.
+def write_store(docs: DataFrame, tokenizer_path: str, end_id: int, root: str) -> None:
+    """Encode every document (ids and ``end_id``; null and empty texts: the end id alone) and write the store under ``root``.
+
+    Every input row is a document of its own: rows that repeat a doc_id keep their own recipes, in the order of the
+    input; a null doc_id comes first. Other columns of ``docs`` play no part. An empty table gives an empty store.
+    Texts of any length are cut into chunks of at most 1,024 ids; 500 documents are held at a time.
     """
+    spark = docs.sparkSession
+    kinds = "src long, doc_id long, n_tokens long, digests array<binary>, root binary, digest binary, width int, payload binary"
+    staged = f"{root}/staged"
+    text_of(docs).mapInArrow(_encoded(tokenizer_path, end_id), kinds).write.option("compression", "zstd").parquet(staged)
+    rows = spark.read.schema(kinds).parquet(staged)
+    first = F.row_number().over(Window.partitionBy("digest").orderBy("width"))  # equal digests are equal chunks
+    chunks = rows.where("digest is not null").select("digest", "width", "payload").withColumn("_nth", first).where("_nth = 1").drop("_nth")
+    chunks.write.option("compression", "zstd").parquet(f"{root}/chunks")
+    ranged = rows.where("src is not null").select("doc_id", "src", "n_tokens", "digests", "root").repartitionByRange(partitions(spark), "doc_id", "src").sortWithinPartitions("doc_id", "src")
+    ranged.drop("src").mapInArrow(_numbered, RECIPES).write.option("compression", "zstd").parquet(f"{root}/recipes")
+    _blocks(_table(spark, root, "recipes", RECIPES)).write.parquet(f"{root}/blocks")
+    _ranges(_table(spark, root, "blocks", BLOCKS)).write.parquet(f"{root}/ranges")
+    _top(_table(spark, root, "ranges", RANGES)).write.parquet(f"{root}/top")
+    remove(spark, staged)
+
+
+def verify(spark: SparkSession, root: str) -> None:
+    """Check the trees over recipes, blocks and ranges; DamagedStore says what doesn't match. (Readers check recipes and chunks.)"""
+
+    def same(made: DataFrame, stored: DataFrame, key: str, what: str) -> None:
+        names = [c for c in stored.columns if c != key]
+        both = made.select(key, F.struct(*names).alias("made")).join(stored.select(key, F.struct(*names).alias("stored")), key, "full")
+        wrong = both.where(~F.col("made").eqNullSafe(F.col("stored"))).select(key).limit(3).collect()
+        if wrong:
+            raise DamagedStore(f"{what} lost or damaged: {[r[key] for r in wrong]}")
+
+    recipes, blocks, ranges, top = (_table(spark, root, n, s) for n, s in (("recipes", RECIPES), ("blocks", BLOCKS), ("ranges", RANGES), ("top", TOP)))
+    same(_top(ranges).withColumn("one", F.lit(1)), top.withColumn("one", F.lit(1)), "one", "the store's top or one of its ranges")
+    same(_ranges(blocks), ranges, "pid", "blocks of ranges")
+    same(_blocks(recipes), blocks, "block", "recipes of blocks")
+
+
+def _uses(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(digest, refs) out of (spot, digests, root): where chunks are used; one row a digest and slice of recipes."""
+    for batch in (part.slice(at, 2000) for part in batches for at in range(0, part.num_rows, 2000)):
+        found: dict[bytes, tuple[list, list]] = {}
+        for spot, digests, root in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if merkle(digests) != root:
+                raise DamagedStore(f"recipe {spot} doesn't match its root")
+            for seq, digest in enumerate(digests):
+                own = found.setdefault(digest, ([], []))
+                own[0].append(spot)
+                own[1].append(seq)
+        ends = np.cumsum([0, *(len(x[0]) for x in found.values())]).astype(np.int32)
+        refs = pa.StructArray.from_arrays([pa.array([i for x in found.values() for i in x[0]], pa.int64()), pa.array([i for x in found.values() for i in x[1]], pa.int32())], names=["spot", "seq"])
+        yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.binary()), pa.ListArray.from_arrays(ends, refs)], names=["digest", "refs"])
+
+
+def _checked(payloads: bool):
+    """(digest, n, and crc or payload) of stored chunks whose payload has their digest."""
 
-    def checked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            crcs = []
+            sizes, out = [], []
             for digest, width, payload in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if digest_of(payload, width) != digest:
-                    raise ValueError(f"chunk {digest.hex()} is damaged")
-                crcs.append((len(payload) // width, zlib.crc32(np.frombuffer(payload, f"<u{width}").astype("<u4").tobytes())))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x[0] for x in crcs], pa.int64()), pa.array([x[1] for x in crcs], pa.int64())], names=["digest", "n", "crc"])
+                if payload is None or digest_of(payload, width) != digest:
+                    raise DamagedStore(f"chunk {digest.hex()} is damaged")
+                ids = np.frombuffer(payload, f"<u{width}").astype("<u4").tobytes()
+                sizes.append(len(ids) // 4)
+                out.append(ids if payloads else zlib.crc32(ids))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(out, pa.binary() if payloads else pa.int64())], names=["digest", "n", "part"])
+
+    return run
+
+
+def _parts(spark: SparkSession, root: str, payloads: bool) -> DataFrame:
+    """(spot, parts): each recipe's chunks (seq, n, part), in no order; a chunk that isn't there ends the job."""
+    kind = "binary" if payloads else "long"
+    chunks = _table(spark, root, "chunks", CHUNKS).mapInArrow(_checked(payloads), f"digest binary, n long, part {kind}")
+    uses = _table(spark, root, "recipes", RECIPES).select("spot", "digests", "root").mapInArrow(_uses, "digest binary, refs array<struct<spot:long,seq:int>>")
+    met = uses.join(chunks, "digest", "left")
+    there = F.when(F.col("n").isNotNull(), F.col("n")).otherwise(F.raise_error(F.concat(F.lit("DamagedStore: lost chunk "), F.hex("digest"))).cast("long"))
+    each = met.select(F.explode("refs").alias("r"), there.alias("n"), "part").select("r.spot", "r.seq", "n", "part")
+    return each.groupBy("spot").agg(F.collect_list(F.struct("seq", "n", "part")).alias("parts"))
+
+
+def _placed(spark: SparkSession, root: str) -> DataFrame:
+    """(spot, doc_id, start, n_tokens): a recipe's place follows from the ids of the ranges before its own."""
+    ranges = _table(spark, root, "ranges", RANGES)  # as many as shuffle partitions
+    before = Window.partitionBy(F.lit(0)).orderBy("pid").rowsBetween(Window.unboundedPreceding, -1)
+    base = ranges.select("pid", F.coalesce(F.sum("n_tokens").over(before), F.lit(0)).alias("base"))
+    recipes = _table(spark, root, "recipes", RECIPES).select("spot", "doc_id", "at", "n_tokens", F.shiftright("spot", _RANGE_BITS).alias("pid"))
+    return recipes.join(F.broadcast(base), "pid").select("spot", "doc_id", (F.col("base") + F.col("at")).alias("start"), "n_tokens")
+
 
-    chunks = spark.read.schema(CHUNKS).parquet(f"{root}/chunks").where("payload is not null").select("digest", "width", "payload").mapInArrow(checked, "digest binary, n long, crc long")
-    recipes = spark.read.schema("doc_id long, n_tokens long, digests array<binary>, root binary, pid int").parquet(f"{root}/recipes")
-    uses = recipes.select("doc_id", "root", F.posexplode("digests").alias("seq", "digest"))
-    parts = uses.join(chunks, "digest").groupBy("doc_id", "root").agg(F.sort_array(F.collect_list(F.struct("seq", "n", "crc", "digest"))).alias("parts"))
+def _whole(placed: DataFrame, made: DataFrame, *columns: str) -> DataFrame:
+    n = F.when(F.col("got") == F.col("n_tokens"), F.col("got")).otherwise(F.raise_error(F.lit("DamagedStore: a document's chunks don't add up to its ids")).cast("long"))
+    return placed.join(made, "spot", "left").select("doc_id", "start", n.alias("n_tokens"), *columns)
+
+
+def read_store(spark: SparkSession, root: str) -> DataFrame:
+    """doc_id, start, n_tokens, ids_crc32 of every document, put together from the files, all of which are checked.
+
+    Each stored chunk is hashed again and its checksum taken from its ids; a document's checksum is that of its chunks
+    combined, so payloads don't move. ``read_ids`` gives the ids themselves. DamagedStore, here or in the job, where
+    anything is lost or damaged.
+    """
+    verify(spark, root)
 
     def together(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sizes, crcs = [], []
-            for root_, own in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                if merkle([x["digest"] for x in own]) != root_:
-                    raise ValueError("a recipe doesn't match its Merkle root")
+            for own in batch.column(1).to_pylist():
                 size = crc = 0
-                for x in own:
-                    crc = crc_of_both(crc, x["crc"], 4 * x["n"]) if size else x["crc"]
+                for x in sorted(own, key=lambda x: x["seq"]):
+                    crc = crc_of_both(crc, x["part"], 4 * x["n"]) if size else x["part"]
                     size += x["n"]
                 sizes.append(size)
                 crcs.append(crc)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(crcs, pa.int64())], names=["doc_id", "got", "ids_crc32"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(crcs, pa.int64())], names=["spot", "got", "ids_crc32"])
+
+    return _whole(_placed(spark, root), _parts(spark, root, False).mapInArrow(together, "spot long, got long, ids_crc32 long"), "ids_crc32")
+
+
+def read_ids(spark: SparkSession, root: str) -> DataFrame:
+    """doc_id, start, n_tokens and ids (array<int>) of every document, checked as ``read_store`` checks them."""
+    verify(spark, root)
+
+    def together(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [np.frombuffer(b"".join([x["part"] for x in sorted(own, key=lambda x: x["seq"])]), "<i4") for own in batch.column(1).to_pylist()]
+            ends = np.cumsum([0, *map(len, found)]).astype(np.int32)
+            ids = pa.ListArray.from_arrays(ends, pa.array(np.concatenate([np.zeros(0, np.int32), *found])))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(x) for x in found], pa.int64()), ids], names=["spot", "got", "ids"])
 
-    joined = parts.mapInArrow(together, "doc_id long, got long, ids_crc32 long")
-    starts = running(recipes.select("pid", "doc_id", "n_tokens"), ["doc_id"], "n_tokens", "start")
-    return starts.join(joined, "doc_id").select("doc_id", "start", F.when(F.col("got") == F.col("n_tokens"), F.col("got")).otherwise(F.raise_error(F.lit("a document's chunks are missing"))).cast("long").alias("n_tokens"), "ids_crc32")
+    return _whole(_placed(spark, root), _parts(spark, root, True).mapInArrow(together, "spot long, got long, ids array<int>"), "ids")
 
 
 def store_and_read(docs: DataFrame, tokenizer_path: str, end_id: int = 1) -> DataFrame:

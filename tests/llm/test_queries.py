@@ -59,18 +59,50 @@ def test_counts_and_packing(docs):
         assert sum(r["length"] for r in packed if r["doc_id"] == i) == c["n_tokens"] + 1
 
 
-def test_store_round_trip(docs):
+def stream(text):
+    import numpy as np
+    from tokenizers import Tokenizer
+
+    return np.array([*Tokenizer.from_file(WORDS).encode(text or "", add_special_tokens=False).ids, 1], "<u4")
+
+
+def test_store_round_trip(spark, tmp_path):
     import zlib
 
+    many = [*ROWS, (None, "no id", "x"), (None, None, "x"), (5, "first of two", None), (5, "second of the two rows", None), (15, "word " * 3000, "x"), (-4, " ".join(f"w{i}" for i in range(9000)), None)]
+    docs = spark.createDataFrame(many, SCHEMA)
+    idstore.write_store(docs, WORDS, 1, f"{tmp_path}/s")
+    ids = sorted(((-(10**9) if r["doc_id"] is None else r["doc_id"], r["start"], tuple(r["ids"])) for r in idstore.read_ids(spark, f"{tmp_path}/s").collect()))
+    assert sorted((a, c) for a, _, c in ids) == sorted((-(10**9) if i is None else i, tuple(stream(t).tolist())) for i, t, _ in many)
+    at = 0
+    for (_, start, own), (_, after, _) in zip(ids, [*ids[1:], (0, None, 0)], strict=True):
+        assert start == at
+        at += len(own)
+        assert after in (at, None)
+    got = sorted((r["start"], r["n_tokens"], r["ids_crc32"]) for r in idstore.read_store(spark, f"{tmp_path}/s").collect())
     import numpy as np
-    from tokenizers import Tokenizer
 
-    tok, start = Tokenizer.from_file(WORDS), 0
-    got = rows(idstore.store_and_read(docs, WORDS))
-    for i, t, _ in ROWS:
-        ids = np.array([*tok.encode(t or "", add_special_tokens=False).ids, 1], "<u4")
-        assert (got[i]["start"], got[i]["n_tokens"], got[i]["ids_crc32"]) == (start, len(ids), zlib.crc32(ids.tobytes()))
-        start += len(ids)
+    assert got == sorted((b, len(c), zlib.crc32(np.array(c, "<u4").tobytes())) for _, b, c in ids)
+    chunks = spark.read.parquet(f"{tmp_path}/s/chunks")
+    assert chunks.count() == chunks.select("digest").distinct().count()
+    assert rows(idstore.store_and_read(docs.where("doc_id = 9"), WORDS))[9]["start"] == 0
+
+
+@pytest.mark.parametrize("part,lost", [("chunks", "length(payload) > 1000"), ("chunks", None), ("recipes", "doc_id = 2"), ("blocks", "true"), ("ranges", "pid = 0"), ("top", "true")])
+def test_store_finds_damage(spark, tmp_path, part, lost):
+    docs = spark.range(40).select(F.col("id").alias("doc_id"), F.concat(F.lit("text number "), F.col("id"), F.lit(" "), F.repeat(F.lit("so on "), 300)).alias("text"))
+    idstore.write_store(docs, WORDS, 1, f"{tmp_path}/s")
+    assert idstore.read_store(spark, f"{tmp_path}/s").count() == 40
+    table = spark.read.parquet(f"{tmp_path}/s/{part}")
+    kept = table.where(f"not ({lost})") if lost else table.withColumn("payload", F.concat(F.substring("payload", 3, 10**6), F.unhex(F.lit("0102"))))
+    kept.write.parquet(f"{tmp_path}/other")
+    import shutil
+
+    shutil.rmtree(f"{tmp_path}/s/{part}")
+    shutil.move(f"{tmp_path}/other", f"{tmp_path}/s/{part}")
+    for read in (idstore.read_store, idstore.read_ids):
+        with pytest.raises(Exception, match="DamagedStore|lost or damaged"):
+            read(spark, f"{tmp_path}/s").collect()
 
 
 def test_shards_grow_into_the_new_one_only(spark):
