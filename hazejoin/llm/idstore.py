@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import partitions, remove, shared_dir, text_of
-from .words import word_ids
+from .words import by_size, word_ids
 
 _LEAST, _MASK, _MOST = 64, 255, 1024  # ids: shortest chunk, mask of the rolling hash (mean about 256 more), longest
 _WINDOW = 16
@@ -124,14 +124,14 @@ def _encoded(tokenizer_path: str, end_id: int):
     """Rows of two kinds: a recipe a document, and the chunks that the task hasn't met before (a bounded memory of digests)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words, end = word_ids(tokenizer_path), np.array([end_id], "<u4").tobytes()
+        words, end = word_ids(tokenizer_path), np.array([end_id], "<u4")
         seen: set[bytes] = set()
         src = TaskContext.get().partitionId() << _RANGE_BITS
-        for batch in (part.slice(at, 500) for part in batches for at in range(0, part.num_rows, 500)):
+        for batch in (part for whole in batches for part in by_size(whole)):
             fresh: dict[bytes, tuple[int, bytes]] = {}
             sizes, lists, roots = [], [], []
-            for text in batch.column(1).to_pylist():
-                ids = np.frombuffer(words.ids(text) + end, "<u4")
+            for body in words.many(batch.column(1)):
+                ids = np.concatenate([body, end])
                 whole = ids.astype("<u2") if int(ids.max()) < 65536 else ids
                 at, width, raw, own = 0, whole.itemsize, whole.tobytes(), []
                 for e in cuts(ids):
@@ -220,7 +220,7 @@ def write_store(docs: DataFrame, tokenizer_path: str, end_id: int, root: str) ->
 
     Every input row is a document of its own: rows that repeat a doc_id keep their own recipes, in the order of the
     input; a null doc_id comes first. Other columns of ``docs`` play no part. An empty table gives an empty store.
-    Texts of any length are cut into chunks of at most 1,024 ids; 500 documents are held at a time.
+    Texts of any length are cut into chunks of at most 1,024 ids; about 4 MB of text are held at a time.
     """
     spark = docs.sparkSession
     kinds = "src long, doc_id long, n_tokens long, digests array<binary>, root binary, digest binary, width int, payload binary"

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import materialize, text_of
-from .words import word_ids
+from .words import by_size, word_ids
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -24,16 +24,16 @@ def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: i
     """
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words, end = word_ids(tokenizer_path), np.array([end_id], "<u4").tobytes()
-        for batch in batches:
+        words, end = word_ids(tokenizer_path), np.array([end_id], "<u4")
+        for batch in (part for whole in batches for part in by_size(whole)):
             out: list[tuple] = []
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                ids = words.ids(text) + end
-                n = len(ids) // 4
+            for doc, body in zip(batch.column(0).to_pylist(), words.many(batch.column(1)), strict=True):
+                ids = np.concatenate([body, end])
+                n = len(ids)
                 at, k = 0, 0
                 while at < n:
                     size = (n - at - 1) % capacity + 1 if k == 0 else capacity
-                    out.append((doc, k, at, size, zlib.crc32(ids[4 * at : 4 * (at + size)])))
+                    out.append((doc, k, at, size, zlib.crc32(ids[at : at + size])))
                     at, k = at + size, k + 1
             cols = list(zip(*out, strict=True)) or [[]] * 5
             yield pa.RecordBatch.from_arrays(

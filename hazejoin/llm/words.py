@@ -10,8 +10,13 @@ from __future__ import annotations
 import json
 import re
 from array import array
+from collections.abc import Iterator
 from functools import lru_cache
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+
 #: Characters for which Python's classes and the library's agree (letters, digits 0-9, marks, blanks).
 _PLAIN = re.compile("[\t\n\r -~ -±´-¸º»¿-įı-ɏ]*")
 _LETTER = "[^\\W\\d_]"
@@ -22,6 +27,22 @@ _SPLITS = {
     "words": re.compile(f"'(?:[stmd]|re|ve|ll)|{_LETTER}+|[0-9]|{_MARK}+"),
 }
 
+#: Texts that the cuts below hold for: no apostrophe, which begins pre-tokens of its own, no control, no other blank.
+_EASY = "^[\t\n\r !-&(-~\u00a1-±´-¸º»¿-įı-ɏ]*$"
+_MARKS = r"[^\p{L}0-9\s\x1f]"
+#: Replacements that put a border between pre-tokens: each has one character on either side of a border, so none hides another.
+_CUTS = {
+    "words": [(rf"(\p{{L}})({_MARKS})", r"\1 \2"), (rf"({_MARKS})(\p{{L}})", r"\1 \2"), ("([0-9])", r" \1 "), (r"[\t\n\r]", " ")],
+    "bytes": [
+        (rf"(\p{{L}})({_MARKS}|[0-9])", "\\1\x1f\\2"), (rf"({_MARKS}|[0-9])(\p{{L}})", "\\1\x1f\\2"),
+        (rf"([0-9])({_MARKS})", "\\1\x1f\\2"), (rf"({_MARKS})([0-9])", "\\1\x1f\\2"),
+        # of a run of blanks the last one is apart: it begins the next pre-token if it is a space
+        (r"([ \t\n\r]*) ([^ \t\n\r])", "\x1f\\1\x1f \\2"), (r"([ \t\n\r]*)([\t\n\r])([^ \t\n\r\x1f])", "\x1f\\1\x1f\\2\x1f\\3"),
+        (r"([^ \t\n\r\x1f])([ \t\n\r]+)$", "\\1\x1f\\2"),
+    ],
+}
+
+
 def byte_letters() -> list[str]:
     """The letter for each byte in byte-level vocabularies: printable Latin-1 bytes stand for themselves, the others, in order, for the code points from 256."""
     shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
@@ -53,7 +74,7 @@ class WordIds(Cache):
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        super().__init__(200_000)
+        super().__init__(350_000)
         self.library = Tokenizer.from_file(path)
         told = json.loads(self.library.to_str())
         kinds = json.dumps([told["normalizer"], told["pre_tokenizer"]], sort_keys=True)
@@ -65,9 +86,13 @@ class WordIds(Cache):
             elif "Lowercase" in kinds and "\\\\p{L}]+|[\\\\p{N}]|[^\\\\s\\\\p{L}\\\\p{N}]+" in kinds and '"Removed"' in kinds:
                 self.kind = "words"
         self.model = self.library.model
-        self.runs = _Runs(self)
         self.specials = [x["content"] for x in told["added_tokens"]]
         self.split = _SPLITS[self.kind].findall if self.kind else None
+        self[""] = b""
+
+    def room(self) -> None:
+        super().room()
+        self[""] = b""
 
     def __missing__(self, word: str) -> bytes:
         self.room()
@@ -92,43 +117,50 @@ class WordIds(Cache):
         return bool(self.kind) and _PLAIN.fullmatch(text) is not None and not any(s in text for s in self.specials)
 
     def ids(self, text: str) -> bytes:
+        """Ids of one whole text."""
         if not self.plain(text):
             return self.whole(text)
-        text = text.lower() if self.kind == "words" else text
-        first, *rest = text.split(" ")
-        try:
-            return b"".join([*map(self.__getitem__, self.split(first)), *map(self.runs.__getitem__, rest)])
-        except _Unsplit:
-            return b"".join(map(self.__getitem__, self.split(text)))
-
-
-class _Unsplit(Exception):
-    """Blanks meet, so the text doesn't fall apart at each of them."""
+        return b"".join(map(self.__getitem__, self.split(text.lower() if self.kind == "words" else text)))
 
+    def many(self, texts: pa.Array) -> list[np.ndarray]:
+        """Ids of each text, as unsigned 32-bit integers; no nulls.
 
-class _Runs(Cache):
-    """What stands between two single blanks, with the first of them -> its ids.
-
-    Where a blank stands between letters or marks a pre-token begins with it, so the text falls apart there.
-    """
-
-    def __init__(self, words: WordIds):
-        super().__init__(400_000)
-        self.words = words
-
-    def __missing__(self, run: str) -> bytes:
-        if not run or run[0].isspace() or run[-1].isspace():
-            raise _Unsplit
-        self.room()
-        words, got = self.words, self.older.get(run)
-        if got is None:
-            if run.isascii() and run.isalpha():  # one pre-token
-                got = words.merged(" " + run if words.kind == "bytes" else run)
-            else:
-                got = b"".join(map(words.__getitem__, words.split(" " + run)))
-        if len(run) < 64:
-            self[run] = got
-        return got
+        Texts without apostrophes and odd characters are cut at the borders of their pre-tokens by a few replacements
+        over all of them, their distinct pre-tokens looked up once, and the ids put in place by index.
+        """
+        if not self.kind:
+            return [np.frombuffer(self.whole(t), "<u4") for t in texts.to_pylist()]
+        easy = pc.match_substring_regex(texts, _EASY)
+        for special in self.specials:
+            easy = pc.and_not(easy, pc.match_substring(texts, special))
+        cut = texts.filter(easy)
+        if self.kind == "words":
+            cut = pc.utf8_lower(cut)
+        for pattern, into in _CUTS[self.kind]:
+            cut = pc.replace_substring_regex(cut, pattern, into)
+        parts = pc.split_pattern(cut, " " if self.kind == "words" else "\x1f")
+        coded = parts.flatten().dictionary_encode()
+        known = list(map(self.__getitem__, coded.dictionary.to_pylist()))
+        sizes = np.fromiter(map(len, known), np.int64, len(known)) // 4
+        starts = np.cumsum(sizes) - sizes
+        codes = coded.indices.to_numpy()
+        own = sizes[codes]
+        ends = np.cumsum(own)
+        flat = np.frombuffer(b"".join(known), "<u4")[np.repeat(starts[codes] - (ends - own), own) + np.arange(ends[-1] if len(ends) else 0)]
+        bounds = np.concatenate([[0], ends])[np.asarray(parts.offsets) - parts.offsets[0].as_py()].tolist()
+        found = iter([flat[a:b] for a, b in zip(bounds, bounds[1:], strict=False)])
+        easy_ = easy.to_pylist()
+        return [next(found) if e else np.frombuffer(self.ids(t.as_py()), "<u4") for e, t in zip(easy_, texts, strict=True)] if not all(easy_) else list(found)
+
+
+def by_size(batch: pa.RecordBatch, most: int = 1 << 22) -> Iterator[pa.RecordBatch]:
+    """Slices of a batch whose column 1, texts, comes to about ``most`` bytes each, or a single longer text."""
+    ends = np.cumsum(np.asarray(pc.binary_length(batch.column(1))))
+    at = 0
+    while at < batch.num_rows:
+        stop = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + most, "right")))
+        yield batch.slice(at, stop - at)
+        at = stop
 
 
 @lru_cache(maxsize=4)

@@ -4,6 +4,7 @@ import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 from hazejoin import _tokenizer_assets
 import pytest
 
@@ -21,8 +22,19 @@ def texts(n, seed=1, most=9):
 @pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
 def test_ids_are_the_librarys(name):
     known = words.WordIds(_tokenizer_assets.path(name))
-    for t in texts(1500):
-        assert known.ids(t) == known.whole(t)
+    some = texts(1500) + ["".join(map(chr, range(0x20, 0x250))), " a", "a ", "a  b", "a \nb", "a\n b", "a\n\nb", "\n", " ", "1a2b!3", "a1b2", "!a?b 12 !!", "a ! b", "\t\tA", "a \t"]
+    made = known.many(pa.array(some))
+    for t, m in zip(some, made, strict=True):
+        assert known.ids(t) == known.whole(t) == m.tobytes(), t
+    assert known.many(pa.array([], pa.string())) == []
+
+
+@pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
+def test_ids_of_easy_texts(name):
+    known, rng = words.WordIds(_tokenizer_assets.path(name)), random.Random(9)
+    some = ["".join(rng.choice("aBé1!,.| \n\t  xy#") for _ in range(rng.randint(0, 14))) for _ in range(4000)]
+    for t, m in zip(some, known.many(pa.array(some)), strict=True):
+        assert known.whole(t) == m.tobytes(), t
 
 
 def test_prefix_counts_are_the_librarys():
