@@ -17,11 +17,13 @@ import hashlib
 import struct
 import uuid
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -110,9 +112,31 @@ def _shift(n: int) -> int:
     return out
 
 
+@lru_cache(maxsize=4096)
+def _shifter(n: int) -> list[array]:
+    """For each byte of a CRC-32 what its values become when n bytes follow."""
+    bits = [_times(_shift(n), 1 << i) for i in range(32)]
+    out = []
+    for byte in range(4):
+        table = [0]
+        for bit in bits[8 * byte : 8 * byte + 8]:
+            table += [x ^ bit for x in table]
+        out.append(array("I", table))
+    return out
+
+
 def crc_of_both(first: int, second: int, second_bytes: int) -> int:
     """CRC-32 of two strings in a row from those of each."""
-    return _times(_shift(second_bytes), first) ^ second
+    a, b, c, d = _shifter(second_bytes)
+    return a[first & 255] ^ b[first >> 8 & 255] ^ c[first >> 16 & 255] ^ d[first >> 24] ^ second
+
+
+def in_order(lists: pa.Array, key: str, *fields: str) -> tuple[list[int], list[list]]:
+    """Ends of the lists of structs, and the values of the fields over all of them, each list's in the order of ``key``."""
+    flat = lists.flatten()
+    sizes = np.asarray(pc.list_value_length(lists))
+    order = np.lexsort((np.asarray(flat.field(key)), np.repeat(np.arange(len(sizes)), sizes)))
+    return np.cumsum(sizes).tolist(), [flat.field(f).take(pa.array(order)).to_pylist() for f in fields]
 
 
 def leaf(doc_id: int | None, at: int, n_tokens: int, root: bytes) -> bytes:
@@ -173,11 +197,12 @@ def _numbered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _rooted(names: list[str]):
-    """The last column, a list of structs whose last field is a leaf, in the order of the first field, becomes its tree's root."""
+    """The last column, a list of structs (key, leaf), becomes the root of the leaves' tree in the order of their keys."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            roots = [merkle([bytes(x["leaf"]) for x in sorted(own, key=lambda x: x["key"])]) for own in batch.column(batch.num_columns - 1).to_pylist()]
+            ends, (leaves,) = in_order(batch.column(batch.num_columns - 1), "key", "leaf")
+            roots = [merkle(leaves[a:b]) for a, b in zip([0, *ends], ends, strict=False)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(roots, pa.binary())], names=names)
 
     return run
@@ -220,7 +245,7 @@ def write_store(docs: DataFrame, tokenizer_path: str, end_id: int, root: str) ->
 
     Every input row is a document of its own: rows that repeat a doc_id keep their own recipes, in the order of the
     input; a null doc_id comes first. Other columns of ``docs`` play no part. An empty table gives an empty store.
-    Texts of any length are cut into chunks of at most 1,024 ids; about 4 MB of text are held at a time.
+    Texts of any length are cut into chunks of at most 1,024 ids; about 8 MB of text are held at a time.
     """
     spark = docs.sparkSession
     kinds = "src long, doc_id long, n_tokens long, digests array<binary>, root binary, digest binary, width int, payload binary"
@@ -323,15 +348,15 @@ def read_store(spark: SparkSession, root: str) -> DataFrame:
 
     def together(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sizes, crcs = [], []
-            for own in batch.column(1).to_pylist():
-                size = crc = 0
-                for x in sorted(own, key=lambda x: x["seq"]):
-                    crc = crc_of_both(crc, x["part"], 4 * x["n"]) if size else x["part"]
-                    size += x["n"]
-                sizes.append(size)
+            ends, (sizes, parts) = in_order(batch.column(1), "seq", "n", "part")
+            totals, crcs = [], []
+            for a, b in zip([0, *ends], ends, strict=False):
+                crc = parts[a]
+                for i in range(a + 1, b):
+                    crc = crc_of_both(crc, parts[i], 4 * sizes[i])
+                totals.append(sum(sizes[a:b]))
                 crcs.append(crc)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(crcs, pa.int64())], names=["spot", "got", "ids_crc32"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(totals, pa.int64()), pa.array(crcs, pa.int64())], names=["spot", "got", "ids_crc32"])
 
     return _whole(_placed(spark, root), _parts(spark, root, False).mapInArrow(together, "spot long, got long, ids_crc32 long"), "ids_crc32")
 
@@ -342,7 +367,8 @@ def read_ids(spark: SparkSession, root: str) -> DataFrame:
 
     def together(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [np.frombuffer(b"".join([x["part"] for x in sorted(own, key=lambda x: x["seq"])]), "<i4") for own in batch.column(1).to_pylist()]
+            ends, (parts,) = in_order(batch.column(1), "seq", "part")
+            found = [np.frombuffer(b"".join(parts[a:b]), "<i4") for a, b in zip([0, *ends], ends, strict=False)]
             ends = np.cumsum([0, *map(len, found)]).astype(np.int32)
             ids = pa.ListArray.from_arrays(ends, pa.array(np.concatenate([np.zeros(0, np.int32), *found])))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(x) for x in found], pa.int64()), ids], names=["spot", "got", "ids"])

@@ -4,6 +4,9 @@ Lines within ``threshold`` edits share one of threshold + 1 segments, at a place
 distinct line is put under the hashes of its segments and looks up those of its own substrings that could be another
 line's segment; what meets is checked by a banded bit-parallel edit distance. Lines of ``threshold`` letters or fewer
 have empty segments, which meet every line in reach of their length.
+
+A line is known by two 64-bit hashes. Candidates go by the first alone; texts are compared, and links, classes and
+counts go by both, so lines that share one hash are never taken for equal.
 """
 
 from __future__ import annotations
@@ -12,7 +15,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import components, materialize, text_of
@@ -98,11 +101,17 @@ def within(a: str, b: str, threshold: int) -> bool:
     return diagonal <= t
 
 
+ID = ["line_id", "line_id2"]
+
+
 def _clean_lines(docs: DataFrame, min_chars: int) -> DataFrame:
-    """doc_id, line_no, line (without blanks around it), line_id of every line of at least ``min_chars``."""
-    cut = text_of(docs).select("doc_id", F.posexplode(F.split("text", "\n", -1)).alias("line_no", "raw"))
-    cut = cut.select("doc_id", "line_no", F.btrim("raw", F.lit(" \t\r")).alias("line")).where(F.char_length("line") >= min_chars)
-    return cut.withColumn("line_id", F.xxhash64("line"))
+    """doc_id, row, line_no, line (without blanks around it), line_id, line_id2 of every line of at least ``min_chars``.
+
+    ``row``, a hash of the whole text, tells rows that repeat a doc_id apart.
+    """
+    cut = text_of(docs).select("doc_id", F.xxhash64("text").alias("row"), F.posexplode(F.split("text", "\n", -1)).alias("line_no", "raw"))
+    cut = cut.select("doc_id", "row", "line_no", F.btrim("raw", F.lit(" \t\r")).alias("line")).where(F.char_length("line") >= min_chars)
+    return cut.withColumns({"line_id": F.xxhash64("line"), "line_id2": F.xxhash64(F.lit(7), "line")})
 
 
 def signatures(lines: list[str]) -> np.ndarray:
@@ -123,65 +132,102 @@ def signatures(lines: list[str]) -> np.ndarray:
 
 
 def distinct_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
-    """line_id, line and sig of every distinct line; repeats within a batch are left out before the shuffle."""
+    """line_id, line_id2, line and sig of every distinct line; repeats within a batch are left out before the shuffle."""
 
     def once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            _, first = np.unique(batch.column(0).to_numpy(), return_index=True)
+            _, first = np.unique(np.stack([batch.column(0).to_numpy(), batch.column(1).to_numpy()], axis=1), axis=0, return_index=True)
             few = batch.take(pa.array(np.sort(first)))
-            sig = signatures(few.column(1).to_pylist()).view(np.int64)
-            yield pa.RecordBatch.from_arrays([few.column(0), few.column(1), pa.array(sig)], names=["line_id", "line", "sig"])
+            sig = signatures(few.column(2).to_pylist()).view(np.int64)
+            yield pa.RecordBatch.from_arrays([*few.columns, pa.array(sig)], names=[*ID, "line", "sig"])
 
-    few = _clean_lines(docs, min_chars).select("line_id", "line").mapInArrow(once, "line_id long, line string, sig long")
-    # the condition is what joins by line_id ask for anyway, and the struct keeps its fields together: so all uses
-    # have one plan and share its shuffle
-    whole = few.where("line_id is not null").groupBy("line_id").agg(F.min(F.struct("line", "sig")).alias("body"))
-    return whole.select("line_id", "body.line", "body.sig")
+    few = _clean_lines(docs, min_chars).select(*ID, "line").mapInArrow(once, "line_id long, line_id2 long, line string, sig long")
+    # dealt by line_id alone, as the joins ask for anyway, and the struct keeps its fields together: so all uses have
+    # one plan and share its shuffle
+    whole = few.where("line_id is not null").repartition("line_id").groupBy(*ID).agg(F.min(F.struct("line", "sig")).alias("body"))
+    return whole.select(*ID, "body.line", "body.sig")
 
 
 def _keys(threshold: int, probing: bool):
+    """Rows (key, owner, sig): a line's segments or, ``probing``, the windows in which another line's segment can be found, but for its own segments."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from xxhash import xxh64_intdigest
 
-        kept: dict[tuple[int, int], list] = {}
+        kept: dict[int, list] = {}
         for batch in batches:
             ids, lines = batch.column(0).to_numpy(), batch.column(1).to_pylist()
-            rows, keys = [], []
-            for row, line in enumerate(lines):
+            counts, keys = [], []
+            for line in lines:
                 n = len(line)
-                for other in range(max(n - threshold, 1), n + 1) if probing else (n,):
-                    spots = kept.get((n, other))
-                    if spots is None:
-                        spots = kept[n, other] = list(windows(n, other, threshold)) if probing else [(i, at, size) for i, (at, size) in enumerate(segments(n, threshold))]
-                    keys += [xxh64_intdigest(line[at : at + size], other << 4 | i) for i, at, size in spots]
-                    rows += [row] * len(spots)
+                spots = kept.get(n)
+                if spots is None:
+                    spots = [(n << 4 | i, at, at + size) for i, (at, size) in enumerate(segments(n, threshold))]
+                    if probing:
+                        own = set(spots)
+                        spots = [w for other in range(max(n - threshold, 1), n + 1) for w in ((other << 4 | i, at, at + size) for i, at, size in windows(n, other, threshold)) if w not in own]
+                    kept[n] = spots
+                keys += [xxh64_intdigest(line[a:b], seed) for seed, a, b in spots]
+                counts.append(len(spots))
             if len(kept) > 20_000:
                 kept.clear()
-            of = np.array(rows, np.int64)
+            of = np.repeat(np.arange(len(lines)), counts)
             yield pa.RecordBatch.from_arrays([pa.array(np.array(keys, "<u8").view(np.int64)), pa.array(ids[of]), pa.array(batch.column(2).to_numpy()[of])], names=["key", "owner", "sig"])
 
     return run
 
 
 def line_links(lines: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
-    """Pairs (x, y), x < y, of line ids of distinct lines (line_id, line, sig) within ``threshold`` edits of each other.
+    """Pairs (x, x2, y, y2) of ids of distinct lines (line_id, line_id2, line, sig) within ``threshold`` edits of each other.
 
     Lines that meet must agree in length, by construction, and in signature, within the join: of many lines that
-    share a segment only pairs that can be close leave it.
+    share a segment only pairs that can be close leave it. A line's own segments are both looked up and found, so
+    they are dealt once and met with each other; only its other windows are rows of their own.
     """
-    index = lines.mapInArrow(_keys(threshold, False), "key long, owner long, sig long").toDF("key", "x", "x_sig")
-    probe = lines.mapInArrow(_keys(threshold, True), "key long, owner long, sig long").toDF("key", "y", "y_sig")
-    close = F.bit_count(F.col("x_sig").bitwiseXOR(F.col("y_sig"))) <= 4 * threshold
-    met = index.join(probe, (index["key"] == probe["key"]) & (F.col("x") != F.col("y")) & close).select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
+    index = lines.select("line_id", "line", "sig").mapInArrow(_keys(threshold, False), "key long, owner long, sig long")
+    probe = lines.select("line_id", "line", "sig").mapInArrow(_keys(threshold, True), "key long, owner long, sig long")
+
+    def meet(other: DataFrame, once: bool) -> DataFrame:
+        a, b = index.toDF("key", "x", "x_sig"), other.toDF("key", "y", "y_sig")
+        close = F.bit_count(F.col("x_sig").bitwiseXOR(F.col("y_sig"))) <= 4 * threshold
+        differ = F.col("x") < F.col("y") if once else F.col("x") != F.col("y")
+        return a.join(b, (a["key"] == b["key"]) & differ & close).select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y"))
+
+    met = meet(index, True).union(meet(probe, False)).distinct()
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            near = [within(a, b, threshold) for a, b in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
-            yield batch.filter(pa.array(near, pa.bool_())).select(["x", "y"])
+            near = [within(a, b, threshold) for a, b in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True)]
+            yield batch.filter(pa.array(near, pa.bool_())).select(["x", "x2", "y", "y2"])
+
+    left = met.join(lines.select(F.col("line_id").alias("x"), F.col("line_id2").alias("x2"), F.col("line").alias("a")), "x")
+    both = left.join(lines.select(F.col("line_id").alias("y"), F.col("line_id2").alias("y2"), F.col("line").alias("b")), "y")
+    return both.select("x", "x2", "y", "y2", "a", "b").mapInArrow(check, "x long, x2 long, y long, y2 long")
+
+
+def _linked(pairs: DataFrame) -> DataFrame:
+    """line_id, line_id2, root (the same two of the class's least line), n_links of every line that has links."""
+    ends = pairs.select(F.explode(F.array(F.struct(F.col("x").alias("line_id"), F.col("x2").alias("line_id2")), F.struct(F.col("y").alias("line_id"), F.col("y2").alias("line_id2")))).alias("e")).select("e.*")
+    nodes = materialize(ends.groupBy(*ID).agg(F.count("*").alias("n_links")).withColumn("node", F.monotonically_increasing_id()))
+    a = nodes.select(F.col("line_id").alias("x"), F.col("line_id2").alias("x2"), F.col("node").alias("a"))
+    b = nodes.select(F.col("line_id").alias("y"), F.col("line_id2").alias("y2"), F.col("node").alias("b"))
+    roots = components(pairs.join(a, ["x", "x2"]).join(b, ["y", "y2"]).select("a", "b"))
+    return nodes.join(roots, "node", "left").select(*ID, F.coalesce("root", "node").alias("root"), "n_links")
+
+
+def _classes(docs: DataFrame, threshold: int, min_chars: int) -> DataFrame:
+    """doc_id, row, line_no, n_chars, head (doc_id, row, line_no of its class's first line), n_links of every line."""
+    linked = _linked(materialize(line_links(distinct_lines(docs, min_chars), threshold)))
+    spots = materialize(_clean_lines(docs, min_chars).select("doc_id", "row", "line_no", *ID, F.char_length("line").alias("n_chars")))
+    first = spots.groupBy(*ID).agg(F.min(F.struct("doc_id", "row", "line_no")).alias("first"), F.count("*").alias("uses"))
+    named = first.join(linked, ID, "left").withColumn("n_links", F.coalesce("n_links", F.lit(0)))
+    heads = named.where("root is not null").groupBy("root").agg(F.min("first").alias("head"))
+    known = named.where("root is not null").join(heads, "root").select(*ID, "head", "n_links").union(named.where("root is null").select(*ID, F.col("first").alias("head"), "n_links"))
+    return spots.join(known, ID).drop(*ID)
+
 
-    left = met.join(lines.select(F.col("line_id").alias("x"), F.col("line").alias("a")), "x")
-    both = left.join(lines.select(F.col("line_id").alias("y"), F.col("line").alias("b")), "y")
-    return both.select("x", "y", "a", "b").mapInArrow(check, "x long, y long")
+def _is_first() -> Column:
+    return F.struct("doc_id", "row", "line_no").eqNullSafe(F.col("head"))
 
 
 def repeated_lines(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int = MIN_CHARS) -> DataFrame:
@@ -189,37 +235,27 @@ def repeated_lines(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int =
 
     A class holds equal lines and those reachable over links; its first line by (doc_id, line_no) gives class_doc
     and class_line, all others are ``repeated``. ``n_links`` counts other texts within ``threshold`` edits. Blanks
-    around a line don't count; empty lines, null and empty texts give no row. Line ids are 64-bit hashes.
+    around a line don't count; empty lines, null and empty texts and empty tables give no row. Null ids come first.
+    Rows that repeat a doc_id with another text are documents of their own, in the order of a hash of their texts;
+    rows that repeat both are one document. Lines of any length are compared whole. Other columns play no part.
     """
-    pairs = materialize(line_links(distinct_lines(docs, min_chars), threshold))
-    roots = components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b"))).withColumnRenamed("node", "line_id")
-    degree = pairs.select(F.explode(F.array("x", "y")).alias("line_id")).groupBy("line_id").agg(F.count("*").alias("n_links"))
-    linked = degree.join(roots, "line_id", "left")  # a root has no row of its own there
-    spots = materialize(_clean_lines(docs, min_chars).select("doc_id", "line_no", "line_id", F.char_length("line").alias("n_chars")))
-    first = spots.groupBy("line_id").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count("*").alias("uses"))
-    named = first.join(linked, "line_id", "left").withColumns({"root": F.coalesce("root", "line_id"), "n_links": F.coalesce("n_links", F.lit(0))})
-    alone = named.where("uses = 1 and n_links = 0")
-    heads = named.where("uses > 1 or n_links > 0").groupBy("root").agg(F.min("first").alias("head"))
-    several = named.where("uses > 1 or n_links > 0").join(heads, "root")
-    known = several.select("line_id", "head", "n_links").union(alone.select("line_id", F.col("first").alias("head"), "n_links"))
-    out = spots.join(known, "line_id")
-    return out.select(
-        "doc_id", "line_no", "n_chars", F.col("head.doc_id").alias("class_doc"), F.col("head.line_no").alias("class_line"), F.col("n_links").cast("long").alias("n_links"),
-        (~((F.col("head.doc_id") == F.col("doc_id")) & (F.col("head.line_no") == F.col("line_no")))).alias("repeated"),
-    )
+    found = _classes(docs, threshold, min_chars)
+    return found.select("doc_id", "line_no", "n_chars", F.col("head.doc_id").alias("class_doc"), F.col("head.line_no").alias("class_line"), F.col("n_links").cast("long").alias("n_links"), (~_is_first()).alias("repeated"))
 
 
 def drop_repeated_lines(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int = MIN_CHARS) -> DataFrame:
-    """``docs`` without the lines that repeat an earlier one.
+    """``docs`` without the lines that repeat an earlier one (see ``repeated_lines`` for ids that are null or repeat).
 
-    A document of such lines only keeps an empty text. n_chars, where there is one, follows the text; other columns stay.
+    A document of such lines only keeps an empty text, and a null text stays null. n_chars, where there is one, follows
+    the text; all other columns stay, whatever they are called. An empty table gives an empty one.
     """
-    where = "_" * (1 + max(map(len, docs.columns))) + "gone"  # no column of docs is called that
-    out = repeated_lines(docs, threshold, min_chars).where("repeated")
-    gone = out.groupBy("doc_id").agg(F.collect_set("line_no").alias(where))
-    kept = F.array_join(F.filter(F.split("text", "\n", -1), lambda line, i: ~F.array_contains(where, i)), "\n")
-    part = F.col(where).isNotNull()
+    own = "_" * (1 + max(map(len, docs.columns)))  # no column of docs begins like that
+    gone = _classes(docs, threshold, min_chars).where(~_is_first()).groupBy("doc_id", "row").agg(F.collect_set("line_no").alias(own + "gone"))
+    gone = gone.withColumnsRenamed({"doc_id": own + "id", "row": own + "row"})
+    same = docs["doc_id"].cast("long").eqNullSafe(gone[own + "id"]) & (F.xxhash64(F.coalesce(docs["text"], F.lit(""))) == gone[own + "row"])
+    kept = F.array_join(F.filter(F.split("text", "\n", -1), lambda line, i: ~F.array_contains(own + "gone", i)), "\n")
+    part = F.col(own + "gone").isNotNull()
     new = {"text": F.when(part, kept).otherwise(F.col("text"))}
     if "n_chars" in docs.columns:
         new["n_chars"] = F.when(part, F.char_length(kept).cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))
-    return docs.join(gone, "doc_id", "left").withColumns(new).select(*docs.columns)
+    return docs.join(gone, same, "left").withColumns(new).select(*docs.columns)

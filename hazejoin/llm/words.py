@@ -95,7 +95,8 @@ class WordIds(Cache):
         self[""] = b""
 
     def __missing__(self, word: str) -> bytes:
-        self.room()
+        if len(self) > self.most:
+            self.room()
         got = self.older.get(word) or self.merged(word)
         if len(word) < 64:
             self[word] = got
@@ -153,7 +154,7 @@ class WordIds(Cache):
         return [next(found) if e else np.frombuffer(self.ids(t.as_py()), "<u4") for e, t in zip(easy_, texts, strict=True)] if not all(easy_) else list(found)
 
 
-def by_size(batch: pa.RecordBatch, most: int = 1 << 22) -> Iterator[pa.RecordBatch]:
+def by_size(batch: pa.RecordBatch, most: int = 1 << 23) -> Iterator[pa.RecordBatch]:
     """Slices of a batch whose column 1, texts, comes to about ``most`` bytes each, or a single longer text."""
     ends = np.cumsum(np.asarray(pc.binary_length(batch.column(1))))
     at = 0

@@ -185,3 +185,28 @@ def test_lines_of_any_length(spark):
             r = got[i, at]
             assert r["n_links"] == len(near[line]) and (r["class_doc"], r["class_line"]) == (lines.index(min(reached)), 0)
             assert r["repeated"] == ((r["class_doc"], r["class_line"]) != (i, at))
+
+
+def test_lines_of_odd_rows(spark):
+    a, b = "a line that two rows of one id have", "and another line that one has alone"
+    many = [(5, a + "\n" + b, 1), (5, a, 2), (None, b, 3), (None, a + "\n\nx", 4), (7, a + "\n" + a, 5), (7, a + "\n" + a, 5), (8, "", 6), (9, None, 7), (10, "w" * 300_000 + "\n" + "w" * 300_001, 8)]
+    docs = spark.createDataFrame(many, "doc_id long, text string, gone int")
+    got = linededup.drop_repeated_lines(docs)
+    assert got.columns == docs.columns
+    kept = sorted((str(r["doc_id"]), r["text"], r["gone"]) for r in got.collect())
+    texts = {(i, n): [] for i, _, n in many}
+    for i, t, n in kept:
+        texts[None if i == "None" else int(i), n].append(t)
+    assert texts[None, 3] + texts[None, 4] == [b, a + "\n\nx"] and texts[5, 1] + texts[5, 2] == ["", ""]
+    assert texts[7, 5] == ["", ""] and texts[8, 6] == [""] and texts[9, 7] == [None] and texts[10, 8] == ["w" * 300_000]
+    rows_ = linededup.repeated_lines(docs).collect()
+    assert len(rows_) == 3 + 3 + 4 + 2 and sum(not r["repeated"] for r in rows_) == 4
+    assert {r["class_doc"] for r in rows_ if r["n_chars"] == len(a)} == {None}
+
+
+def test_lines_that_share_a_hash(spark):
+    one, two, three, far = "the first line of some length", "the first line of some lengths", "the last of all the lines here", "the last of all the lines there"
+    lines = [(1, 10, one), (1, 11, far), (2, 12, two), (3, 13, three)]
+    sigs = linededup.signatures([x for _, _, x in lines]).view("int64").tolist()
+    df = spark.createDataFrame([(*x, s) for x, s in zip(lines, sigs, strict=True)], "line_id long, line_id2 long, line string, sig long")
+    assert {tuple(r) for r in linededup.line_links(df).collect()} == {(1, 10, 2, 12), (1, 11, 3, 13)}
