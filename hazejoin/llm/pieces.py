@@ -4,11 +4,16 @@ A forward pass gives the best score of each prefix. A search from the end back t
 exact, so complete paths come out in falling order of score. Pieces never reach over the start of a word, so a text's
 lattice falls apart into those of its words; a text's N best paths differ from the best one only at the words whose
 second paths lose least.
+
+A path's score is the sum of its pieces' log-probabilities. A model that has them is taken as it is. The file of a
+byte-pair model has the places of its merges instead, and placeholders; as merges are made in the order of frequency,
+the place gives each piece its share by Zipf's law. Nothing is trained.
 """
 
 from __future__ import annotations
 
 import heapq
+import math
 import re
 import zlib
 from array import array
@@ -53,6 +58,18 @@ class _Words(Cache):
         return got
 
 
+def merge_ranks(scores: Sequence[float]) -> bool:
+    """Whether scores are the places of a byte-pair model's merges, 0, -1, -2, ..., or its placeholder, rather than log-probabilities."""
+    real = [s for s in scores if s > -1e8]
+    return len(real) > 1 and all(s == int(s) for s in real) and all(b < a for a, b in zip(real, real[1:], strict=False))
+
+
+def zipf(n: int) -> list[float]:
+    """Log-probabilities of ``n`` pieces in order of frequency, by Zipf's law: the r-th has a share in proportion to 1 / (r + 2)."""
+    total = sum(1 / (r + 2) for r in range(n))
+    return [-math.log((r + 2) * total) for r in range(n)]
+
+
 class Lattice:
     """Pieces and scores of a model; letters without a piece become byte pieces, or the unknown piece where there are none."""
 
@@ -80,6 +97,8 @@ class Lattice:
         sp = sentencepiece.SentencePieceProcessor(model_file=path)
         n = sp.get_piece_size()
         usual = [(sp.id_to_piece(i), sp.get_score(i), i) for i in range(n) if not (sp.is_control(i) or sp.is_unknown(i) or sp.is_byte(i) or sp.is_unused(i))]
+        if merge_ranks([s for _, s, _ in usual]):
+            usual = [(text, score, i) for (text, _, i), score in zip(usual, zipf(len(usual)), strict=True)]
         return cls(usual, {int(sp.id_to_piece(i)[3:5], 16): i for i in range(n) if sp.is_byte(i)}, sp.unk_id())
 
     @staticmethod
@@ -248,7 +267,10 @@ def nbest_table(docs: DataFrame, model_path: str, n: int = 4) -> DataFrame:
     """doc_id, n_pieces, ids_crc32, score of the best segmentation, scores of the n best, and round_trip.
 
     ``ids_crc32`` is over the best path's ids as little-endian unsigned 32-bit integers; ``round_trip`` tells whether
-    decoding them gives the text again. Null and empty texts have no pieces, score 0 and one segmentation.
+    decoding them gives the text again. Scores are log-probabilities, highest first, fewer than ``n`` where there are no
+    more segmentations. Null and empty texts have no pieces, score 0 and one segmentation; texts of any length are taken
+    whole; rows stay as they are, with null or repeated ids too; an empty table gives an empty one; other columns play
+    no part.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -269,7 +291,7 @@ def nbest_table(docs: DataFrame, model_path: str, n: int = 4) -> DataFrame:
 
 
 def decode_table(ids: DataFrame, model_path: str) -> DataFrame:
-    """doc_id and text of rows (doc_id, ids array<int>): pieces in a row, marks as blanks, the first one left out."""
+    """doc_id and text of rows (doc_id, ids array<int>): pieces in a row, marks as blanks, the first one left out. Null ids: an empty text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = lattice(model_path)
@@ -281,7 +303,7 @@ def decode_table(ids: DataFrame, model_path: str) -> DataFrame:
 
 
 def encode_table(docs: DataFrame, model_path: str) -> DataFrame:
-    """doc_id and ids of the best segmentation of every whole text."""
+    """doc_id and ids of the best segmentation of every whole text; null and empty texts have none."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = lattice(model_path)
