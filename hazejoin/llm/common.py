@@ -65,6 +65,19 @@ def text_of(df: DataFrame) -> DataFrame:
     return df.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
+def row_hash(text: str = "text") -> Column:
+    """Tells rows that repeat a doc_id apart: a hash of the whole text (null: as empty)."""
+    return F.xxhash64(F.coalesce(F.col(text), F.lit("")))
+
+
+def keep_rows(docs: DataFrame, kept: DataFrame) -> DataFrame:
+    """The rows of ``docs`` whose doc_id (null or not) and row hash are in ``kept`` (doc_id, row)."""
+    own = "_" * (1 + max(map(len, docs.columns)))  # no column of docs begins like that
+    kept = kept.select(F.col("doc_id").alias(own + "id"), F.col("row").alias(own + "row"))
+    same = docs["doc_id"].cast("long").eqNullSafe(kept[own + "id"]) & (F.xxhash64(F.coalesce(docs["text"], F.lit(""))) == kept[own + "row"])
+    return docs.join(kept, same, "left_semi")
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import let, materialize, ordered, text_of
+from .common import let, materialize, ordered, row_hash, text_of
 
 K, PER_TUPLE, COMPONENTS = 3, 2, 64
 _SPOT_BITS = 27  # more pieces than any text that Spark can hold
@@ -82,21 +82,29 @@ def likeness(a: Column, b: Column) -> Column:
     return F.size(F.filter(F.zip_with(a, b, lambda x, y: x == y), lambda same: same)) / F.lit(float(COMPONENTS))
 
 
+KEY = ["has_id", "doc", "row"]
+
+
+def keyed(docs: DataFrame) -> DataFrame:
+    """KEY and text: rows without an id come before all others; rows that repeat an id are told apart by a hash of their texts."""
+    return text_of(docs).select(F.col("doc_id").isNotNull().alias("has_id"), F.coalesce("doc_id", F.lit(0)).alias("doc"), row_hash().alias("row"), "text")
+
+
 def followers(docs: DataFrame) -> DataFrame:
-    """doc_id, and before_id and before_half: the document that ``doc_id`` follows in descending order, and half its letters.
+    """KEY, and before (a KEY) and before_half: the document that a document follows in descending order, and half its letters.
 
-    Ids and lengths alone are put in ranges; within a range a window looks one row on, and between ranges the first
+    Keys and lengths alone are put in ranges; within a range a window looks one row on, and between ranges the first
     row of each goes to the one before it (as many rows as ranges). The last document is followed by the first.
     """
-    slim = docs.groupBy("doc_id").agg(F.max(F.floor(F.char_length("text") / 2)).cast("long").alias("half"))
-    ranged = ordered(slim, ["doc_id"])
-    heads = ranged.groupBy("pid").agg(F.min(F.struct("doc_id", "half")).alias("head"))
+    slim = docs.groupBy(*KEY).agg(F.max(F.floor(F.char_length("text") / 2)).cast("long").alias("half"))
+    ranged = ordered(slim, KEY)
+    heads = ranged.groupBy("pid").agg(F.min(F.struct(*KEY, "half")).alias("head"))
     everyone = Window.partitionBy(F.lit(0)).orderBy("pid").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     onward = heads.select("pid", F.coalesce(F.lead("head").over(Window.partitionBy(F.lit(0)).orderBy("pid")), F.first("head").over(everyone)).alias("head"))
-    inside = Window.partitionBy("pid").orderBy("doc_id")
-    ranged = ranged.withColumn("next", F.lead(F.struct("doc_id", "half")).over(inside)).join(F.broadcast(onward), "pid")
+    inside = Window.partitionBy("pid").orderBy(*KEY)
+    ranged = ranged.withColumn("next", F.lead(F.struct(*KEY, "half")).over(inside)).join(F.broadcast(onward), "pid")
     before = F.coalesce("next", "head")
-    return ranged.select("doc_id", before["doc_id"].alias("before_id"), before["half"].alias("before_half"))
+    return ranged.select(*KEY, F.struct(*(before[k].alias(k) for k in KEY)).alias("before"), before["half"].alias("before_half"))
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
@@ -104,21 +112,25 @@ def fingerprints(docs: DataFrame) -> DataFrame:
 
     The edited text ends in the start of the next document's text (descending doc_id; after the last the first)
     instead of its own second half. Texts move once, and of each text the part that the document before it takes.
-    Null texts are empty; texts without words have equal fingerprints of zeros. Rows that repeat a doc_id count once,
-    with the least text.
+    Null texts are empty; texts without words have equal fingerprints of zeros. Documents without an id come last in
+    that order; rows that repeat an id stand by a hash of their texts, and those that repeat both stand in one place
+    and get equal rows. Texts of any length are taken whole. An empty table gives an empty one; other columns play no part.
     """
-    own = text_of(docs)
-    whole = own.groupBy("doc_id").agg(F.min("text").alias("text"))
-    placed = whole.join(followers(own), "doc_id")
-    heads = placed.select(F.col("before_id").alias("doc_id"), F.col("doc_id").alias("next_id"), F.substring(F.col("text"), F.lit(1), F.col("before_half").cast("int")).alias("head"))
-    pairs = placed.select("doc_id", "text").join(heads, "doc_id").withColumn("n_chars", F.char_length("text").cast("long"))
+    own = keyed(docs)
+    whole = own.groupBy(*KEY).agg(F.min("text").alias("text"), F.count("*").alias("copies"))
+    placed = whole.join(followers(own), KEY)
+    next_key = F.struct(*KEY)
+    heads = placed.select("before.*", next_key.alias("next"), F.substring(F.col("text"), F.lit(1), F.col("before_half").cast("int")).alias("head"))
+    pairs = placed.select(*KEY, "copies", "text").join(heads, KEY).withColumn("n_chars", F.char_length("text").cast("long"))
     half = F.floor(F.col("n_chars") / 2).cast("int")
     edited = F.concat(F.substring(F.col("text"), F.lit(1), F.col("n_chars").cast("int") - half), F.substring(F.col("head"), F.lit(1), half))
-    pairs = pairs.select("doc_id", "next_id", "n_chars", "text", edited.alias("edited"))
+    pairs = pairs.select(*KEY, "copies", "next", "n_chars", "text", edited.alias("edited"))
     signed = fingerprint(fingerprint(pairs, "text", "a"), "edited", "b")
-    table = materialize(signed.select("doc_id", "next_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "a", "b"))
-    following = table.select(F.col("doc_id").alias("next_id"), F.col("a").alias("c"))
-    return table.join(following, "next_id").select(
-        "doc_id", "n_chars", "edited_sha256", as_text(F.col("a")).alias("fingerprint"), as_text(F.col("b")).alias("edited_fingerprint"),
+    table = materialize(signed.select(*KEY, "copies", "next", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "a", "b"))
+    following = table.select(*(F.col(k).alias(f"next_{k}") for k in KEY), F.col("a").alias("c"))
+    both = table.select("*", *(F.col("next")[k].alias(f"next_{k}") for k in KEY)).join(following, [f"next_{k}" for k in KEY])
+    every = F.explode(F.array_repeat(F.lit(0), F.col("copies").cast("int")))  # rows that repeat id and text
+    return both.withColumn("copy", every).select(
+        F.when(F.col("has_id"), F.col("doc")).alias("doc_id"), "n_chars", "edited_sha256", as_text(F.col("a")).alias("fingerprint"), as_text(F.col("b")).alias("edited_fingerprint"),
         likeness(F.col("a"), F.col("b")).alias("near_edited"), likeness(F.col("a"), F.col("c")).alias("near_next"),
     )

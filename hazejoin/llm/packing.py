@@ -20,7 +20,7 @@ def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: i
     """Token-id pieces of every document (PIECES): its ids and ``end_id``, cut only where longer than ``capacity``.
 
     A longer document's first piece takes the remainder, so all later ones are full. A null or empty text is the end
-    id alone. Texts never leave the task that reads them.
+    id alone; each row is a document, also where ids are null or repeat. Texts never leave the task that reads them.
     """
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -81,25 +81,26 @@ def sum_of_squares(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.n
 def pack(items: DataFrame, capacity: int = 2048, group_size: int = 32768) -> DataFrame:
     """``items`` (PIECES) with sequence_id and offset.
 
-    Items are dealt by a hash of (doc_id, piece) to groups of about ``group_size``, whatever the number of items, and
+    Items are dealt by a hash of their places in the table to groups of about ``group_size``, whatever the number of items, and
     each group is packed by itself, longest first: a group's memory is bounded, and what a group leaves open at its
-    end is a few sequences in thousands. An empty table gives an empty one.
+    end is a few sequences in thousands. Items that repeat, with one id or none, are items each. An empty table gives
+    an empty one. ``items`` must be a stored table: its rows are numbered as they are read.
     """
     n = items.count()
     groups = max(1, -(-n // group_size))
 
     def one(key: tuple, table: pa.Table) -> pa.Table:
         length = table.column("length").to_numpy()
-        order = np.lexsort((table.column("piece").to_numpy(), table.column("doc_id").to_numpy(), -length))
+        order = np.lexsort((table.column("piece").to_numpy(), table.column("doc_id").fill_null(-(2**63)).to_numpy(), -length))
         bins, offsets = sum_of_squares(length[order], capacity)
         got = table.take(pa.array(order)).drop_columns(["grp"])
         got = got.append_column("sequence_id", pa.array(bins + (int(key[0].as_py()) << 32)))
         return got.append_column("offset", pa.array(offsets))
 
-    dealt = items.withColumn("grp", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(groups)))
+    dealt = items.withColumn("grp", F.pmod(F.xxhash64("doc_id", "piece", F.monotonically_increasing_id()), F.lit(groups)))
     return dealt.groupBy("grp").applyInArrow(one, f"{PIECES}, sequence_id long, offset long")
 
 
 def pack_documents(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: int = 0) -> DataFrame:
-    """Sequences of at most ``capacity`` ids out of whole documents; one row per piece."""
+    """Sequences of at most ``capacity`` ids out of whole documents; one row per piece (see ``pieces`` and ``pack``)."""
     return pack(materialize(pieces(docs, tokenizer_path, capacity, end_id)), capacity)

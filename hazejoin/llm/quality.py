@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, text_of
+from .common import keep_rows, materialize, row_hash, text_of
 
 #: Statistics of a text, in order; shares are of its bytes unless said otherwise.
 STATISTICS = (
@@ -62,14 +62,14 @@ def statistics(text: str) -> np.ndarray:
 
 
 def statistics_table(docs: DataFrame) -> DataFrame:
-    """doc_id and x, the statistics of the whole text (null: empty)."""
+    """doc_id, row (a hash of the text) and x, the statistics of the whole text (null: empty)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             flat = np.concatenate([np.zeros(0), *(statistics(t) for t in batch.column(1).to_pylist())])
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(np.arange(0, len(flat) + 1, DIMS, dtype=np.int32), flat)], names=["doc_id", "x"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.ListArray.from_arrays(np.arange(0, len(flat) + 1, DIMS, dtype=np.int32), flat)], names=["doc_id", "row", "x"])
 
-    return text_of(docs).mapInArrow(run, "doc_id long, x array<double>")
+    return text_of(docs).withColumn("row", row_hash()).mapInArrow(run, "doc_id long, row long, x array<double>")
 
 
 @dataclass
@@ -124,8 +124,8 @@ def fit_moments(n: np.ndarray, sums: np.ndarray, squares: np.ndarray, shrink: fl
 
 
 def held_out(doc_id) -> object:
-    """Rows that are never learned from: crc32 of the id as text is a multiple of 5."""
-    return F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0
+    """Rows that are never learned from: crc32 of the id as text is a multiple of 5; or there is no id."""
+    return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0, F.lit(True))
 
 
 def fit(table: DataFrame, labels: DataFrame, bins: int = 4096) -> Discriminant:
@@ -191,20 +191,31 @@ def logistic(t: np.ndarray, zeros: np.ndarray, ones: np.ndarray) -> tuple[float,
     return max(float(w[0] / scale), 1e-6), float(w[1])
 
 
-def classify(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:
-    """doc_id, held_out, score and predicted (1 where score >= ``threshold``) of every document, whole texts.
-
-    Only texts are inputs of a score. Null and empty texts have the statistics 0 and are scored like any other;
-    repeated rows stay; without labels of both classes all texts score alike.
-    """
+def judge(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:
+    """doc_id, row, score and predicted of every row of ``docs`` (see ``classify``)."""
     table = materialize(statistics_table(docs))
     model = fit(table, labels)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            x = batch.column(1).flatten().to_numpy().reshape(-1, DIMS)
+            x = batch.column(2).flatten().to_numpy().reshape(-1, DIMS)
             score = model.score(x)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score), pa.array((score >= threshold).astype(np.int32))], names=["doc_id", "score", "predicted"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(score), pa.array((score >= threshold).astype(np.int32))], names=["doc_id", "row", "score", "predicted"])
+
+    return table.mapInArrow(run, "doc_id long, row long, score double, predicted int")
+
+
+def classify(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:
+    """doc_id, held_out, score and predicted (1 where score >= ``threshold``) of every document, whole texts.
+
+    Only texts are inputs of a score. Null and empty texts have the statistics 0 and are scored like any other;
+    repeated rows stay, and rows without an id too (they count as held out); of several labels of an id the highest
+    holds; without labels of both classes all texts score alike. An empty table gives an empty one; other columns play
+    no part.
+    """
+    return judge(docs, labels, threshold).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")
+
 
-    scored = table.mapInArrow(run, "doc_id long, score double, predicted int")
-    return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")
+def accepted(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:
+    """The rows of ``docs``, with all their columns, that ``classify`` predicts 1 for."""
+    return keep_rows(docs, judge(docs, labels, threshold).where("predicted = 1"))

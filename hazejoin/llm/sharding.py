@@ -32,11 +32,12 @@ def shard(docs: DataFrame, n: int = 16, weights: Sequence[float] | None = None)
 
     ``size`` is the text's UTF-8 bytes plus 1 (null: 1), ``text_crc32`` that of the text (null: of nothing). Slots are
     gapless within a shard, by doc_id (then size and crc, where ids repeat); they come from counts per range of ids,
-    so no task holds a shard. Rows without an id are left out. Only ids, sizes and checksums are moved, never texts.
+    so no task holds a shard. Rows without an id are placed by one key of their own, before all others in a shard. Only
+    ids, sizes and checksums are moved, never texts. An empty table gives an empty one; other columns play no part.
     """
     weights = [1.0] * n if weights is None else list(weights)
     raw = F.coalesce(F.col("text"), F.lit("")).cast("binary")
-    slim = docs.where(F.col("doc_id").isNotNull()).select(
+    slim = docs.select(
         F.col("doc_id").cast("long").alias("doc_id"),
         (F.octet_length(raw) + F.lit(1)).cast("long").alias("size"),
         F.crc32(raw).alias("text_crc32"),

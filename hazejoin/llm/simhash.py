@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, materialize, text_of
+from .common import components, keep_rows, materialize, row_hash, text_of
 
 BITS = 64
 
@@ -165,7 +165,9 @@ def near_duplicates(docs: DataFrame, threshold: int = 4, width: int = 4) -> Data
     """doc_id, fp and component_id: the smallest doc_id reachable over links of at most ``threshold`` differing bits.
 
     Equal fingerprints are one node, so copies cost nothing more; empty and blank texts share the fingerprint 0 and
-    link like any other. Repeated rows stay. Nulls count as empty texts.
+    link like any other. Null texts count as empty. Repeated rows stay; so do rows without an id, which count as larger
+    than all ids (a component of such rows only has none). Texts of any length are taken whole, an empty table gives an
+    empty one, and other columns play no part.
     """
     own = materialize(fingerprints(docs, width))
     nodes = materialize(own.groupBy("fp").agg(F.min("doc_id").alias("first")))
@@ -203,35 +205,38 @@ def _sets(width: int, count: int, rows: int):
                 fps.append(majority(hashes))
                 sigs.append(xxh64_intdigest(own.tobytes()))
                 bands.append(min_bands(own, count, rows))
-            found = [batch.column(0), *(pa.array(np.array(x, "<u8").view(np.int64)) for x in (fps, sigs)), lists(sets), lists(bands)]
-            yield pa.RecordBatch.from_arrays(found, names=["doc_id", "fp", "sig", "parts", "bands"])
+            found = [batch.column(0), batch.column(2), *(pa.array(np.array(x, "<u8").view(np.int64)) for x in (fps, sigs)), lists(sets), lists(bands)]
+            yield pa.RecordBatch.from_arrays(found, names=["doc_id", "row", "fp", "sig", "parts", "bands"])
 
     return run
 
 
 def near_copies(docs: DataFrame, threshold: int = 4, width: int = 5, least: float = 0.8, bands: int = 20, rows: int = 4) -> DataFrame:
-    """doc_id and component_id: the smallest doc_id reachable over pairs of Jaccard similarity ``least`` or more.
+    """doc_id, row, component_id and first: the smallest doc_id reachable over pairs of Jaccard similarity ``least`` or more.
 
     Sets of shingles of ``width`` words are compared exactly, for all pairs with fingerprints within ``threshold`` bits
     or with the least values of ``rows`` random orders in common, in one of ``bands`` sets of orders: a pair of
     similarity s is missed with probability (1 - s^rows)^bands, 0.00003 at 0.8. Of each band's group all are compared
     with one first; then only pairs not yet connected, so a large group of copies costs few comparisons. Equal sets are
     one node (by a 64-bit hash of the set). Empty, blank and null texts have the empty set, which is like itself only.
-    Repeated rows stay.
+    Repeated rows stay, and rows without an id count as larger than all ids. ``row`` is a hash of the text; ``first``
+    marks the component's row of the smallest (doc_id, row). Very long texts are taken whole, an empty table gives an
+    empty one, and other columns play no part.
     """
-    text = text_of(docs)
-    kind = "doc_id long, fp long, sig long, parts array<long>, bands array<long>"
-    own = materialize(text.mapInArrow(_sets(width, bands, rows), kind).select("doc_id", "fp", "sig", F.size("parts").alias("n"), "bands"))
-    nodes = materialize(own.groupBy("sig").agg(F.min(F.struct("doc_id", "fp", "n", "bands")).alias("first")).select("sig", "first.*"))
+    text = text_of(docs).withColumn("row", row_hash())
+    kind = "doc_id long, row long, fp long, sig long, parts array<long>, bands array<long>"
+    own = materialize(text.mapInArrow(_sets(width, bands, rows), kind).select("doc_id", "row", "fp", "sig", F.size("parts").alias("n"), "bands"))
+    place = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "row")
+    nodes = materialize(own.groupBy("sig").agg(F.min(F.struct(place.alias("place"), "fp", "n", "bands")).alias("first")).select("sig", "first.*"))
     whole = materialize(nodes.groupBy("fp").agg(F.count("*").alias("sets")))
     close = materialize(links(whole.select("fp"), threshold).union(whole.where("sets > 1").select("fp", "fp")))
     met = nodes.select("sig", "n", F.explode("bands").alias("key"))
     heads = met.groupBy("key").agg(F.min("sig").alias("head"), F.count("*").alias("size")).where("size > 1").drop("size")
     met = materialize(met.join(heads, "key"))
     asked = met.select("sig").union(nodes.join(close.select(F.explode(F.array("x", "y")).alias("fp")).distinct(), "fp", "left_semi").select("sig")).distinct()
-    asked = materialize(nodes.join(asked, "sig", "left_semi").select("doc_id", "sig"))
-    again = text.join(asked.select("doc_id"), "doc_id", "left_semi").mapInArrow(_sets(width, 0, rows), kind)
-    sets = materialize(again.join(asked, ["doc_id", "sig"]).groupBy("sig").agg(F.first("parts").alias("parts")))
+    asked = materialize(nodes.join(asked, "sig", "left_semi").select("place.doc_id", "place.row"))
+    again = keep_rows(text, asked).mapInArrow(_sets(width, 0, rows), kind)
+    sets = materialize(again.groupBy("sig").agg(F.first("parts").alias("parts")))
 
     def alike(pairs: DataFrame) -> DataFrame:
         both = pairs.join(sets.toDF("a", "p"), "a").join(sets.toDF("b", "q"), "b").withColumn("shared", F.size(F.array_intersect("p", "q")))
@@ -249,7 +254,20 @@ def near_copies(docs: DataFrame, threshold: int = 4, width: int = 5, least: floa
     printed = close.join(left, "x").join(right, "y").where(((F.col("x") != F.col("y")) | (F.col("sig_a") < F.col("sig_b"))) & (F.col("root_a") != F.col("root_b")) & sized("n_a", "n_b"))
     names = [F.least("sig_a", "sig_b").alias("a"), F.greatest("sig_a", "sig_b").alias("b")]
     second = alike(banded.select(*names).union(printed.select(*names)).distinct())
-    placed = nodes.select("sig", "doc_id").join(components(first.union(second)).withColumnRenamed("node", "sig"), "sig", "left").select("sig", "doc_id", F.coalesce("root", "sig").alias("root"))
-    lowest = placed.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    named = placed.join(lowest, "root").select("sig", "component_id")
-    return own.select("doc_id", "sig").join(named, "sig").select("doc_id", "component_id")
+    placed = nodes.select("sig", "place").join(components(first.union(second)).withColumnRenamed("node", "sig"), "sig", "left").select("sig", "place", F.coalesce("root", "sig").alias("root"))
+    lowest = placed.groupBy("root").agg(F.min("place").alias("lowest"))
+    named = placed.join(lowest, "root").select("sig", "lowest")
+    return own.select("doc_id", "row", "sig", place.alias("place")).join(named, "sig").select("doc_id", "row", F.col("lowest.doc_id").alias("component_id"), (F.col("place") == F.col("lowest")).alias("first"))
+
+
+def first_copies(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs``, with all their columns, that are the first of their group of near copies.
+
+    Of rows that repeat an id and its text one stays.
+    """
+    found = materialize(near_copies(docs).where("first").groupBy("doc_id", "row").agg(F.count("*").alias("n")))
+    kept = keep_rows(docs, found)
+    if found.where("n > 1").isEmpty():
+        return kept
+    hash_ = "_" * (1 + max(map(len, docs.columns))) + "row"  # no column of docs is called that
+    return kept.withColumn(hash_, row_hash()).dropDuplicates(["doc_id", hash_]).drop(hash_)

@@ -13,10 +13,10 @@ LEVELS = (1, 4, 16)
 
 
 def usable(vectors: DataFrame, scale: int = 1024) -> DataFrame:
-    """vec_id and v = floor(scale * x) as longs; vectors that are null or hold null or non-finite components take no part."""
+    """vec_id and v = floor(scale * x) as longs; vectors that are null or hold null or non-finite components, or have no id, take no part."""
     x: Column = F.col("embedding")
     whole = x.isNotNull() & F.forall(x, lambda c: c.isNotNull() & ~F.isnan(c) & (F.abs(c.cast("double")) < F.lit(float("inf"))))
-    return vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").where(whole).select("vec_id", F.transform(x, lambda c: F.floor(c.cast("double") * scale).cast("long")).alias("v"))
+    return vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").where(whole & F.col("vec_id").isNotNull()).select("vec_id", F.transform(x, lambda c: F.floor(c.cast("double") * scale).cast("long")).alias("v"))
 
 
 def outline(x: np.ndarray, parts: int) -> np.ndarray:
@@ -93,21 +93,21 @@ def top_k(vectors: DataFrame, every: int = 100, k: int = 10, query_block: int =
     """query_id, rank, vec_id, score: each query's k highest inner products with all other rows, ties to the smaller vec_id.
 
     Queries are the rows with vec_id divisible by ``every``. Blocks of queries meet slices of candidates, both of
-    bounded size, dealt by hashes of ids, so equal vectors spread evenly; each pair of blocks returns k rows a query at
+    bounded size, dealt by hashes of ids and places, so equal vectors and repeated ids spread evenly; each pair of blocks returns k rows a query at
     most. Only vectors of equal length are compared. Rows that repeat a vec_id are candidates each; as queries, one
     such row of the least vector is taken. An empty table gives an empty one.
     """
     rows = materialize(usable(vectors))
     spark = rows.sparkSession
     n = rows.count()
-    asked = rows.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("v").alias("v"))
-    blocks = max(1, -(-(n // every + 1) // query_block))
+    asked = materialize(rows.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("v").alias("v")))
+    blocks = max(1, -(-asked.count() // query_block))
     slices = max(1, -(-n // slice_rows), min(2 * spark.sparkContext.defaultParallelism, partitions(spark), n // 512))
-    part = lambda of, salt: F.pmod(F.xxhash64("vec_id", F.lit(salt)), F.lit(of)).cast("int")
     every_slice = F.explode(F.sequence(F.lit(0), F.lit(slices - 1)))
     every_block = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
-    left = asked.withColumn("qb", part(blocks, 1)).withColumn("cs", every_slice)
-    right = rows.withColumn("cs", part(slices, 2)).withColumn("qb", every_block)
+    left = asked.withColumn("qb", F.pmod(F.xxhash64("vec_id", F.lit(1)), F.lit(blocks)).cast("int")).withColumn("cs", every_slice)
+    spread = F.pmod(F.xxhash64("vec_id", F.monotonically_increasing_id()), F.lit(slices)).cast("int")  # rows may repeat an id
+    right = rows.withColumn("cs", spread).withColumn("qb", every_block)
 
     def meet(queries: pa.Table, others: pa.Table) -> pa.Table:
         found = []

@@ -7,6 +7,33 @@ import corpus_pipeline as cp
 SF = "/root/testdata/sf0.001"
 
 
+def without_repeats(docs):
+    """doc_id -> (text, n_chars) without the lines whose class, by all pairs within two edits, has an earlier line."""
+    rows = [(r["doc_id"], r["text"], r["n_chars"]) for r in docs.orderBy("doc_id").collect()]
+    lines = [(i, at, line.strip(" \t\r")) for i, t, _ in rows for at, line in enumerate((t or "").split("\n"))]
+    known = docs.sparkSession.createDataFrame([(x,) for x in sorted({x for _, _, x in lines if x})], "x string")
+    near = known.crossJoin(known.select(F.col("x").alias("y"))).where("abs(length(x) - length(y)) <= 2 and x < y and levenshtein(x, y, 2) >= 0")
+    root = {x: x for _, _, x in lines}
+
+    def top(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for r in near.collect():
+        root[top(r["x"])] = top(r["y"])
+    seen, gone = set(), {}
+    for i, at, x in lines:
+        if x and top(x) in seen:
+            gone.setdefault(i, set()).add(at)
+        seen.add(top(x))
+    out = {}
+    for i, t, n in rows:
+        text = "\n".join(x for at, x in enumerate(t.split("\n")) if at not in gone[i]) if i in gone else t
+        out[i] = (text, len(text) if i in gone else n)
+    return out
+
+
 def test_stages(spark, tmp_path):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     names = docs.columns
@@ -21,8 +48,7 @@ def test_stages(spark, tmp_path):
     assert good.join(labels.where("quality = 1"), "doc_id", "left_semi").count() >= 0.98 * clean
     assert good.join(labels.where("quality = 0"), "doc_id", "left_semi").count() <= 0.2 * labels.where("quality = 0").count()
     assert cleaned.count() == good.count()
-    changed = cleaned.join(good.select("doc_id", F.col("text").alias("before")), "doc_id").where("text <> before")
-    assert changed.count() > 0 and changed.where("char_length(text) < 0.5 * char_length(before) - 100 or n_chars <> char_length(text)").count() == 0
+    assert {r["doc_id"]: (r["text"], r["n_chars"]) for r in cleaned.collect()} == without_repeats(good)
     texts = unique.groupBy("text").count().where("count > 1").count()
     assert texts == 0
     assert {r["doc_id"] for r in packed.select("doc_id").collect()} == {r["doc_id"] for r in unique.select("doc_id").collect()}
@@ -33,7 +59,8 @@ def test_odd_rows(spark, tmp_path):
     docs = spark.createDataFrame(rows, "doc_id long, text string, _gone string, n_chars long")
     for _, stage in cp.STAGES[1:3]:
         docs = stage(spark, docs, SF)
-    assert {r["doc_id"] for r in docs.collect()} == {1, 3}
+        assert docs.columns == ["doc_id", "text", "_gone", "n_chars"]
+    assert {r["doc_id"] for r in docs.collect()} == {1, None, 3}
 
 
 def test_keep_one_takes_word_shingles_of_jaccard_08(spark):
