@@ -5,31 +5,44 @@ from __future__ import annotations
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from hazejoin.llm import linededup, packing, quality, simhash
 from hazejoin.llm.common import shared_dir
 
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality classifier accepts."""
-    judged = quality.classify(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    return docs.join(judged.where("predicted = 1").select("doc_id").distinct(), "doc_id", "left_semi")
+    """Documents that the quality classifier accepts, with all their columns.
+
+    Null and empty texts are scored like any other; each row is judged by its own text, also where ids are null or
+    repeat; an empty table gives an empty one.
+    """
+    return quality.accepted(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
 
 def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without the lines that repeat an earlier one."""
+    """Documents without the lines that repeat an earlier one, by (doc_id, line); their n_chars follow.
+
+    All rows stay: a document of such lines only keeps an empty text, a null text stays null. Rows that repeat a
+    doc_id have lines of their own, and rows without an id come first; an empty table gives an empty one.
+    """
     return linededup.drop_repeated_lines(docs)
 
 
 def keep_one(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of documents alike in 0.8 or more of their five-word shingles the one with the smallest id."""
-    found = simhash.near_copies(docs)
-    return docs.join(found.where("doc_id = component_id").select("doc_id").distinct(), "doc_id", "left_semi")
+    """Of each group of documents alike in 0.8 or more of their five-word shingles the one with the smallest id.
+
+    Empty, blank and null texts are one group. Rows without an id count as larger than all ids; of rows that repeat an
+    id and its text one stays; an empty table gives an empty one.
+    """
+    return simhash.first_copies(docs)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token sequences of at most 2048 ids; one row per piece of a document."""
+    """Token sequences of at most 2048 ids; one row per piece of a document.
+
+    A null or empty text is the end id alone; each row is a document, also where ids are null or repeat; an empty table
+    gives an empty one.
+    """
     from hazejoin import _tokenizer_assets
 
     return packing.pack_documents(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
