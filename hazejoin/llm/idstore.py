@@ -81,12 +81,16 @@ def digest_of(payload: bytes, width: int) -> bytes:
     return hashlib.blake2b(payload, digest_size=16, salt=bytes([width])).digest()
 
 
+def _hash(data: bytes) -> bytes:
+    return hashlib.blake2b(data, digest_size=16).digest()
+
+
 def merkle(leaves: list[bytes]) -> bytes:
-    """Root of a binary hash tree; an odd last node moves up as it is, no leaf gives the hash of nothing."""
-    level = [hashlib.blake2b(b"\0" + x, digest_size=16).digest() for x in leaves] or [hashlib.blake2b(b"", digest_size=16).digest()]
+    """Root of a binary hash tree over 16-byte digests, bound to their number; an odd last node moves up as it is."""
+    level = leaves
     while len(level) > 1:
-        level = [hashlib.blake2b(b"\1" + b"".join(level[i : i + 2]), digest_size=16).digest() if i + 1 < len(level) else level[i] for i in range(0, len(level), 2)]
-    return level[0]
+        level = [_hash(b"\1" + level[i] + level[i + 1]) if i + 1 < len(level) else level[i] for i in range(0, len(level), 2)]
+    return _hash(struct.pack("<cq", b"\2", len(leaves)) + b"".join(level))
 
 
 def _times(a: int, b: int) -> int:
@@ -140,8 +144,8 @@ def in_order(lists: pa.Array, key: str, *fields: str) -> tuple[list[int], list[l
 
 
 def leaf(doc_id: int | None, at: int, n_tokens: int, root: bytes) -> bytes:
-    """What a block's tree holds of a recipe: all of its fields."""
-    return struct.pack("<?qqq", doc_id is None, doc_id or 0, at, n_tokens) + root
+    """What a block's tree holds of a recipe: a digest of all of its fields."""
+    return _hash(struct.pack("<?qqq", doc_id is None, doc_id or 0, at, n_tokens) + root)
 
 
 def _encoded(tokenizer_path: str, end_id: int):
@@ -301,10 +305,15 @@ def _checked(payloads: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sizes, out = [], []
-            for digest, width, payload in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if payload is None or digest_of(payload, width) != digest:
+            raw, widths = batch.column(2), batch.column(1).to_pylist()
+            bounds = np.cumsum([0, *pc.fill_null(pc.binary_length(raw), 0).to_pylist()]).tolist()
+            flat = b"".join(x or b"" for x in raw.to_pylist())
+            # ids of the most usual width at once, the others (whose bytes lie askew) one by one
+            wide = np.frombuffer(flat[: len(flat) & ~1], "<u2").astype("<u4").tobytes() if not any(x & 1 for x in bounds) else b""
+            for digest, width, valid, at, to in zip(batch.column(0).to_pylist(), widths, raw.is_valid().to_pylist(), bounds, bounds[1:], strict=False):
+                if not valid or digest_of(flat[at:to], width) != digest:
                     raise DamagedStore(f"chunk {digest.hex()} is damaged")
-                ids = np.frombuffer(payload, f"<u{width}").astype("<u4").tobytes()
+                ids = wide[2 * at : 2 * to] if width == 2 and wide else np.frombuffer(flat[at:to], f"<u{width}").astype("<u4").tobytes()
                 sizes.append(len(ids) // 4)
                 out.append(ids if payloads else zlib.crc32(ids))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(out, pa.binary() if payloads else pa.int64())], names=["digest", "n", "part"])
