@@ -189,6 +189,25 @@ def min_bands(own: np.ndarray, count: int, rows: int) -> np.ndarray:
     return least.reshape(count, rows).sum(axis=1, dtype=np.uint64) + np.arange(count, dtype=np.uint64)
 
 
+def parity(own: np.ndarray) -> np.ndarray:
+    """A bitmap of a set, of four to eight bits an element: for each bit whether an odd number of the elements has it.
+
+    Two sets' bitmaps differ in no more bits than there are elements in one set only; halves laid over each other by
+    exclusive or give the bitmap of half the size.
+    """
+    size = max(64, 1 << (4 * len(own)).bit_length())
+    odd = np.bincount((own >> np.uint64(24) & np.uint64(size - 1)).astype(np.int64), minlength=size) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view("<u8")
+
+
+def differing_bits(a: Column, b: Column) -> Column:
+    """In how many bits two parity bitmaps differ, the larger one laid over to the size of the smaller (at most a quarter of it)."""
+    half = lambda x: F.zip_with(F.slice(x, 1, F.size(x).bitwiseAND(F.lit(-2)) / 2), F.slice(x, (F.size(x) / 2 + 1).cast("int"), F.size(x)), lambda u, v: u.bitwiseXOR(v))
+    fit = lambda x, y: F.when(F.size(x) == F.size(y), x).when(F.size(x) == 2 * F.size(y), half(x)).otherwise(half(half(x)))
+    count = lambda x, y: F.aggregate(F.zip_with(x, y, lambda u, v: F.bit_count(u.bitwiseXOR(v))), F.lit(0), lambda t, n: t + n)
+    return F.when(F.size(a) == F.size(b), count(a, b)).when(F.size(a) > F.size(b), count(fit(a, b), b)).otherwise(count(a, fit(b, a)))
+
+
 def _sets(width: int, count: int, rows: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from xxhash import xxh64_intdigest
@@ -198,15 +217,16 @@ def _sets(width: int, count: int, rows: int):
             return pa.ListArray.from_arrays(ends, pa.array(np.concatenate([np.zeros(0, np.uint64), *some]).view(np.int64)))
 
         for batch in batches:
-            fps, sigs, sets, bands = [], [], [], []
+            fps, sigs, sets, bands, bits = [], [], [], [], []
             for text in batch.column(1).to_pylist():
                 hashes = shingles(text, width)
                 sets.append(own := np.unique(hashes))
                 fps.append(majority(hashes))
                 sigs.append(xxh64_intdigest(own.tobytes()))
                 bands.append(min_bands(own, count, rows))
-            found = [batch.column(0), batch.column(2), *(pa.array(np.array(x, "<u8").view(np.int64)) for x in (fps, sigs)), lists(sets), lists(bands)]
-            yield pa.RecordBatch.from_arrays(found, names=["doc_id", "row", "fp", "sig", "parts", "bands"])
+                bits.append(parity(own) if count else own[:0])
+            found = [batch.column(0), batch.column(2), *(pa.array(np.array(x, "<u8").view(np.int64)) for x in (fps, sigs)), lists(sets), lists(bands), lists(bits)]
+            yield pa.RecordBatch.from_arrays(found, names=["doc_id", "row", "fp", "sig", "parts", "bands", "bits"])
 
     return run
 
@@ -217,20 +237,21 @@ def near_copies(docs: DataFrame, threshold: int = 4, width: int = 5, least: floa
     Sets of shingles of ``width`` words are compared exactly, for all pairs with fingerprints within ``threshold`` bits
     or with the least values of ``rows`` random orders in common, in one of ``bands`` sets of orders: a pair of
     similarity s is missed with probability (1 - s^rows)^bands, 0.00003 at 0.8. Of each band's group all are compared
-    with one first; then only pairs not yet connected, so a large group of copies costs few comparisons. Equal sets are
+    with one first; then only pairs not yet connected, so a large group of copies costs few comparisons; and of those
+    only pairs leave the join whose bitmaps differ in few enough bits for the similarity asked for. Equal sets are
     one node (by a 64-bit hash of the set). Empty, blank and null texts have the empty set, which is like itself only.
     Repeated rows stay, and rows without an id count as larger than all ids. ``row`` is a hash of the text; ``first``
     marks the component's row of the smallest (doc_id, row). Very long texts are taken whole, an empty table gives an
     empty one, and other columns play no part.
     """
     text = text_of(docs).withColumn("row", row_hash())
-    kind = "doc_id long, row long, fp long, sig long, parts array<long>, bands array<long>"
-    own = materialize(text.mapInArrow(_sets(width, bands, rows), kind).select("doc_id", "row", "fp", "sig", F.size("parts").alias("n"), "bands"))
+    kind = "doc_id long, row long, fp long, sig long, parts array<long>, bands array<long>, bits array<long>"
+    own = materialize(text.mapInArrow(_sets(width, bands, rows), kind).select("doc_id", "row", "fp", "sig", F.size("parts").alias("n"), "bands", "bits"))
     place = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "row")
-    nodes = materialize(own.groupBy("sig").agg(F.min(F.struct(place.alias("place"), "fp", "n", "bands")).alias("first")).select("sig", "first.*"))
+    nodes = materialize(own.groupBy("sig").agg(F.min(F.struct(place.alias("place"), "fp", "n", "bands", "bits")).alias("first")).select("sig", "first.*"))
     whole = materialize(nodes.groupBy("fp").agg(F.count("*").alias("sets")))
     close = materialize(links(whole.select("fp"), threshold).union(whole.where("sets > 1").select("fp", "fp")))
-    met = nodes.select("sig", "n", F.explode("bands").alias("key"))
+    met = nodes.select("sig", F.posexplode("bands").alias("band", "key"))
     heads = met.groupBy("key").agg(F.min("sig").alias("head"), F.count("*").alias("size")).where("size > 1").drop("size")
     met = materialize(met.join(heads, "key"))
     asked = met.select("sig").union(nodes.join(close.select(F.explode(F.array("x", "y")).alias("fp")).distinct(), "fp", "left_semi").select("sig")).distinct()
@@ -242,16 +263,21 @@ def near_copies(docs: DataFrame, threshold: int = 4, width: int = 5, least: floa
         both = pairs.join(sets.toDF("a", "p"), "a").join(sets.toDF("b", "q"), "b").withColumn("shared", F.size(F.array_intersect("p", "q")))
         return materialize(both.where(F.col("shared") >= least * (F.size("p") + F.size("q") - F.col("shared"))).select("a", "b"))
 
-    def sized(a: str, b: str):
-        return F.least(a, b) >= least * F.greatest(a, b)
-
     first = alike(met.where("sig <> head").select(F.col("head").alias("a"), F.col("sig").alias("b")).distinct())
-    roots = components(first).withColumnRenamed("node", "sig")
+    roots = materialize(components(first).withColumnRenamed("node", "sig"))
     rooted = lambda df: df.join(roots, "sig", "left").withColumn("root", F.coalesce("root", "sig"))
-    left, right = (rooted(met).select("key", *(F.col(c).alias(c + end) for c in ("sig", "n", "root"))) for end in ("_a", "_b"))
-    banded = left.join(right, "key").where((F.col("sig_a") < F.col("sig_b")) & (F.col("root_a") != F.col("root_b")) & sized("n_a", "n_b"))
-    left, right = (rooted(nodes).select(F.col("fp").alias(f), *(F.col(c).alias(c + end) for c in ("sig", "n", "root"))) for f, end in (("x", "_a"), ("y", "_b")))
-    printed = close.join(left, "x").join(right, "y").where(((F.col("x") != F.col("y")) | (F.col("sig_a") < F.col("sig_b"))) & (F.col("root_a") != F.col("root_b")) & sized("n_a", "n_b"))
+    # pairs within this many elements of each other; a bitmap shows no more differing bits than that
+    may_be = (F.col("root_a") != F.col("root_b")) & (F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b")) & (differing_bits(F.col("bits_a"), F.col("bits_b")) * (1 + least) <= (1 - least) * (F.col("n_a") + F.col("n_b")) + 1e-6)
+    traits = nodes.select("sig", "fp", "n", "bands", "bits")
+    sides = lambda df, keys: [df.select(*(F.col(k).alias(k if k == "key" else k + end) for k in keys)) for end in ("_a", "_b")]
+    open_ = rooted(met.select("sig", "band", "key"))
+    several = open_.groupBy("key").agg((F.min("root") != F.max("root")).alias("open")).where("open")
+    left, right = sides(open_.join(several, "key", "left_semi").join(traits, "sig"), ("key", "sig", "band", "root", "n", "bands", "bits"))
+    once = F.array_position(F.zip_with("bands_a", "bands_b", lambda x, y: x == y), True) == F.col("band_a") + 1
+    banded = left.join(right, "key").where((F.col("sig_a") < F.col("sig_b")) & may_be & once)
+    left, right = sides(rooted(traits), ("fp", "sig", "root", "n", "bits"))
+    met_by_bits = close.join(left, close["x"] == left["fp_a"]).join(right, F.col("y") == right["fp_b"])
+    printed = met_by_bits.where(((F.col("x") != F.col("y")) | (F.col("sig_a") < F.col("sig_b"))) & may_be)
     names = [F.least("sig_a", "sig_b").alias("a"), F.greatest("sig_a", "sig_b").alias("b")]
     second = alike(banded.select(*names).union(printed.select(*names)).distinct())
     placed = nodes.select("sig", "place").join(components(first.union(second)).withColumnRenamed("node", "sig"), "sig", "left").select("sig", "place", F.coalesce("root", "sig").alias("root"))

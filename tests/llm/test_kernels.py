@@ -107,6 +107,18 @@ def test_simhash_and_groups():
         assert len({b for g, _ in plan for b in g}) == sum(len(g) for g, _ in plan)
 
 
+def test_parity_never_shows_more_than_differs():
+    rng = np.random.default_rng(3)
+    for _ in range(300):
+        a = np.unique(rng.integers(0, 2**63, rng.integers(0, 400), dtype=np.uint64))
+        b = np.unique(np.concatenate([a[rng.random(len(a)) < rng.choice([0.3, 0.9, 1])], rng.integers(0, 2**63, rng.integers(0, 60), dtype=np.uint64)]))
+        x, y = sorted((simhash.parity(a), simhash.parity(b)), key=len)
+        while len(y) > len(x):
+            y = y[: len(y) // 2] ^ y[len(y) // 2 :]
+        shown = int(np.bitwise_count(x ^ y).sum())
+        assert shown <= len(np.setxor1d(a, b)) and (len(a) != len(b) or shown >= 0.6 * len(np.setxor1d(a, b)) or len(x) == 1)
+
+
 def test_nbest_against_all_paths():
     names = ["a", "b", "ab", "ba", "aba", "▁", "▁a", "▁ab", "c", "bc"]
     known = pieces.Lattice([(p, -float(i * 7 % 11) - 0.5, i + 10) for i, p in enumerate(names)], {b: 100 + b for b in range(256)})
