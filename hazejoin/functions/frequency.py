@@ -60,18 +60,46 @@ def freq_profile(pos: Column) -> Column:
     return F.map_from_entries(F.transform(letters, one))
 
 
+def _by_letter(pos: Column, made) -> Column:
+    """A map from each letter of an uncertain string to ``made``(probabilities of its places)."""
+    letters = F.array_sort(F.array_distinct(F.flatten(F.transform(pos, lambda alts: F.transform(alts, lambda a: a["c"])))))
+    ps = lambda c: F.flatten(F.transform(pos, lambda alts: F.transform(F.filter(alts, lambda a: a["c"] == c), lambda a: a["p"])))
+    return F.map_from_entries(F.transform(letters, lambda c: F.struct(c, let(ps(c), made))))
+
+
+def letter_places(pos: Column) -> Column:
+    """The counts of a profile alone: what the lower bound takes."""
+    return _by_letter(pos, lambda own: F.struct(F.size(F.filter(own, lambda p: p == 1)).cast("int").alias("cert"), F.size(own).cast("int").alias("tot")))
+
+
+def slim_profile(pos: Column) -> Column:
+    """A profile without the arrays that the expected gap doesn't look up: cert, tot, s1, s3."""
+
+    def made(own: Column) -> Column:
+        unsure = F.filter(own, lambda p: p < 1)
+        # s3 from its end: each entry is the one after it plus the mass from its own place on
+        run = lambda s1: F.aggregate(F.reverse(s1), F.struct(F.lit(0.0).alias("mass"), F.lit(0.0).alias("sum"), F.array().cast("array<double>").alias("got")), lambda t, v: F.struct((t["mass"] + v).alias("mass"), (t["sum"] + t["mass"] + v).alias("sum"), F.concat(F.array(t["sum"] + t["mass"] + v), t["got"]).alias("got")), lambda t: t["got"])
+        both = lambda s1: F.struct((F.size(own) - F.size(unsure)).cast("int").alias("cert"), F.size(own).cast("int").alias("tot"), s1.alias("s1"), run(s1).alias("s3"))
+        return let(count_pmf(unsure), both)
+
+    return _by_letter(pos, made)
+
+
 def _letters(a: Column, b: Column) -> Column:
     return F.array_union(F.map_keys(a), F.map_keys(b))
 
 
-def _of(profile: Column, c: Column) -> Column:
-    none = F.struct(F.lit(0).alias("cert"), F.lit(0).alias("tot"), *(F.array(F.lit(v)).alias(s) for s, v in (("s1", 1.0), ("s2", 1.0), ("s3", 1.0), ("s4", 0.0))))
-    return F.coalesce(F.try_element_at(profile, c), none)
+def _of(profile: Column, c: Column) -> dict[str, Column]:
+    """The fields of a letter's entry, those of a letter that never occurs where it has none."""
+    got = F.try_element_at(profile, c)
+    one = F.array(F.lit(1.0))
+    return {"cert": F.coalesce(got["cert"], F.lit(0)), "tot": F.coalesce(got["tot"], F.lit(0)), "s1": F.coalesce(got["s1"], one), "s3": F.coalesce(got["s3"], one)}
 
 
 def freq_lower_bound(r: Column, s: Column) -> Column:
     """The frequency distance is at least this in every pair of worlds."""
-    side = lambda a, b: F.aggregate(_letters(r, s), F.lit(0), lambda t, c: t + F.greatest(_of(a, c)["cert"] - _of(b, c)["tot"], F.lit(0)))
+    places = lambda x, c, field: F.coalesce(F.try_element_at(x, c)[field], F.lit(0))
+    side = lambda a, b: F.aggregate(F.map_keys(a), F.lit(0), lambda t, c: t + F.greatest(places(a, c, "cert") - places(b, c, "tot"), F.lit(0)))
     return F.greatest(side(r, s), side(s, r))
 
 
@@ -107,7 +135,7 @@ def expected_distance_floor(r: Column, s: Column, r_len: Column, s_len: Column)
 
 
 def freq_upper_bound(r: Column, s: Column, r_len: Column, s_len: Column, k: int) -> Column:
-    """One-sided Chebyshev bound on P(frequency distance <= k); 1 wherever the expected distance is not over k.
+    """One-sided Chebyshev bound on P(frequency distance <= k); 1 wherever the expected distance is not over k (by more than rounding).
 
     The surplus follows from the deficit: their expectations differ by the lengths' difference.
     """
@@ -116,6 +144,6 @@ def freq_upper_bound(r: Column, s: Column, r_len: Column, s_len: Column, k: int)
         gap, surplus = F.abs(r_len - s_len), deficit + r_len - s_len
         a = (gap + surplus + deficit) / 2
         b2 = F.greatest(F.lit(0.0), gap * gap / 2 + gap * (surplus + deficit) / 2 + F.least(r_len * deficit, s_len * surplus) - a * a)
-        return F.when(a <= k, F.lit(1.0)).otherwise(b2 / (b2 + (a - k) * (a - k)))
+        return F.when(a <= k + 1e-9, F.lit(1.0)).otherwise(b2 / (b2 + (a - k) * (a - k)))
 
     return let(expected_gap(r, s), bound)

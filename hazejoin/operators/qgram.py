@@ -138,23 +138,25 @@ def probe_set(strings: DataFrame, k: int, q: int, window: str = "position_aware"
 
 
 def probe_index(probes: DataFrame, index: DataFrame, self_join: bool = False, lengths: DataFrame | None = None) -> DataFrame:
-    """(rid, sid, x, alpha): per pair and segment the probability that the segment matches.
+    """(rid, sid, x, part): per pair, segment and instance the probability that both hold it; with s_len, and all columns of ``lengths`` by rid.
 
-    ``self_join`` keeps the pairs where (s length, sid) is below (r length, rid); it needs ``lengths`` (rid, r_len).
+    ``self_join`` keeps the pairs where (s length, sid) is below (r length, rid); it needs ``lengths`` (rid, r_len, ...).
+    What later steps ask of a pair's lengths thus comes along, and no join by pair is needed for it.
     """
-    left = probes.join(lengths, "rid") if self_join else probes
+    left = probes.join(lengths, "rid") if lengths is not None else probes
     met = left.join(index, (left["l"] == index["len"]) & (left["x"] == index["x"]) & (left["w"] == index["w"]))
     if self_join:
         met = met.where("l < r_len or (l = r_len and sid < rid)")
-    return met.select("rid", "sid", left["x"].alias("x"), (F.col("pr") * F.col("p")).alias("part"))
+    traits = [c for c in lengths.columns if c != "rid"] if lengths is not None else []
+    return met.select("rid", "sid", left["x"].alias("x"), (F.col("pr") * F.col("p")).alias("part"), F.col("l").alias("s_len"), *traits)
 
 
-def pair_alphas(met: DataFrame) -> DataFrame:
-    """(rid, sid, alphas): per pair its matched segments' probabilities (x, alpha); one shuffle, by pair."""
-    packed = met.groupBy("rid", "sid").agg(F.collect_list(F.struct("x", "part")).alias("parts"))
+def pair_alphas(met: DataFrame, *traits: str) -> DataFrame:
+    """(rid, sid, traits, alphas): per pair its matched segments' probabilities (x, alpha); one shuffle, by pair. Traits are the same in all of a pair's rows."""
+    packed = met.groupBy("rid", "sid", *traits).agg(F.collect_list(F.struct("x", "part")).alias("parts"))
     xs = F.array_sort(F.array_distinct(F.transform("parts", lambda o: o["x"])))
     total = lambda x: F.least(F.lit(1.0), F.aggregate(F.array_sort(F.filter("parts", lambda o: o["x"] == x)), F.lit(0.0), lambda t, o: t + o["part"]))
-    return packed.select("rid", "sid", F.transform(xs, lambda x: F.struct(x.alias("x"), total(x).alias("alpha"))).alias("alphas"))
+    return packed.select("rid", "sid", *traits, F.transform(xs, lambda x: F.struct(x.alias("x"), total(x).alias("alpha"))).alias("alphas"))
 
 
 def segment_alpha(met: DataFrame) -> DataFrame:

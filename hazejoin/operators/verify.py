@@ -13,12 +13,12 @@ from ..functions import ustring as us
 VERIFIERS = ("naive", "trie_full", "trie_lazy", "merged")
 
 
-def verify_naive(pairs: DataFrame, k: int) -> DataFrame:
-    """(rid, sid, prob): the instances of both strings against each other, by the built-in bounded edit distance."""
-    left = pairs.select("rid", "sid", "s_pos", F.explode(us.worlds(F.col("r_pos"))).alias("r"))
-    both = left.select("rid", "sid", "r", F.explode(us.worlds(F.col("s_pos"))).alias("s"))
+def verify_naive(pairs: DataFrame, k: int, *carried: str) -> DataFrame:
+    """(rid, sid, carried, prob): the instances of both strings against each other, by the built-in bounded edit distance."""
+    left = pairs.select("rid", "sid", *carried, "s_pos", F.explode(us.worlds(F.col("r_pos"))).alias("r"))
+    both = left.select("rid", "sid", *carried, "r", F.explode(us.worlds(F.col("s_pos"))).alias("s"))
     near = F.levenshtein(F.col("r.s"), F.col("s.s"), k) >= 0
-    return both.groupBy("rid", "sid").agg(F.sum(F.when(near, F.col("r.p") * F.col("s.p")).otherwise(F.lit(0.0))).alias("prob"))
+    return both.groupBy("rid", "sid", *carried).agg(F.sum(F.when(near, F.col("r.p") * F.col("s.p")).otherwise(F.lit(0.0))).alias("prob"))
 
 
 class Trie:
@@ -115,7 +115,7 @@ def by_merging(trie: Trie, s: list, k: int) -> tuple[float, int]:
     return sum(mass * trie.leaf_mass(dict(key)) for key, mass in states.items()), made
 
 
-def _by_rows(r: list, s: list, k: int) -> tuple[float, int]:
+def _by_rows(r: list, s: list, k: int, max_states: int = 5_000_000) -> tuple[float, int]:
     """For strings with too many worlds for a trie: certain letters of R by themselves make one row, so both sides merge.
 
     A state is the band of distances between the prefixes under one choice of R's letters near the diagonal; it is
@@ -145,7 +145,6 @@ def _by_rows(r: list, s: list, k: int) -> tuple[float, int]:
     for x in range(1, n + 1):
         states = extend(states, x + k)
         new_low, new_high = max(0, x - k), min(m, x + k)
-        first_seen = new_high - 0
         new: dict = {}
         for (seen, row), mass in states.items():
             offset = min(m, x + k) - len(seen)  # seen holds the letters offset+1 .. min(m, x+k)
@@ -166,20 +165,33 @@ def _by_rows(r: list, s: list, k: int) -> tuple[float, int]:
                     new[key] = new.get(key, 0.0) + mass * a["p"]
         states, low = new, new_low
         made += len(new)
-        del first_seen
+        if len(new) > max_states:
+            raise ValueError(f"a pair needs more than {max_states} states at a time to be verified")
     return sum(mass for (_, row), mass in states.items() if row[m - low] <= k), made
 
 
-def verify_pairs(pairs: DataFrame, k: int, verifier: str = "trie_lazy", tau: float | None = None, max_worlds: float = 20000.0) -> DataFrame:
-    """(rid, sid, prob, nodes) of pairs (rid, sid, r_pos, s_pos).
+def verify_pairs(pairs: DataFrame, k: int, verifier: str = "trie_lazy", tau: float | None = None, max_worlds: float = 20000.0, skip: str | None = None, max_states: int = 5_000_000) -> DataFrame:
+    """(rid, sid, prob, nodes) of pairs (rid, sid, r_pos, s_pos); a column ``decision`` comes along.
 
     Pairs are dealt by rid with a salt and sorted, so a task builds a string's trie once for the candidates it has.
-    Strings with more than ``max_worlds`` worlds take no trie: their pairs merge states on both sides.
+    Strings with more than ``max_worlds`` worlds take no trie: their pairs merge states on both sides, and a pair whose
+    states pass ``max_states`` ends the job. Pairs decided as ``skip`` pass through without a probability, in the same
+    pass, and their strings are not moved.
     """
-    if verifier == "naive":
-        return verify_naive(pairs, k).withColumn("nodes", F.lit(0).cast("long"))
     if verifier not in VERIFIERS:
         raise ValueError(f"verifier must be one of {VERIFIERS}")
+    carried = ["decision"] if "decision" in pairs.columns else []
+    if skip is not None and not carried:
+        raise ValueError("skip needs a column decision")
+    if verifier == "naive":
+        if skip is None:
+            return verify_naive(pairs, k, *carried).withColumn("nodes", F.lit(0).cast("long"))
+        # a skipped pair has one empty world a side
+        blank = F.array().cast(us.POS)
+        left_out = F.col("decision") == skip
+        kept = pairs.withColumns({c: F.when(left_out, blank).otherwise(F.col(c)) for c in ("r_pos", "s_pos")})
+        got = verify_naive(kept, k, *carried)
+        return got.withColumns({"prob": F.when(left_out, F.lit(None).cast("double")).otherwise(F.col("prob")), "nodes": F.lit(0).cast("long")})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         owner, trie = None, None
@@ -189,6 +201,10 @@ def verify_pairs(pairs: DataFrame, k: int, verifier: str = "trie_lazy", tau: flo
             r_col, s_col = batch.column(2), batch.column(3)
             for i, rid in enumerate(rids.to_pylist()):
                 s = s_col[i].as_py()
+                if s is None:
+                    probs.append(None)
+                    counts.append(0)
+                    continue
                 if rid != owner:
                     owner, r = rid, r_col[i].as_py()
                     worlds = 1.0
@@ -196,14 +212,15 @@ def verify_pairs(pairs: DataFrame, k: int, verifier: str = "trie_lazy", tau: flo
                         worlds *= len(alts)
                     trie = Trie(r) if worlds <= max_worlds else None
                 if trie is None:
-                    got = _by_rows(r_col[i].as_py(), s, k)
+                    got = _by_rows(r, s, k, max_states)
                 elif verifier == "merged":
                     got = by_merging(trie, s, k)
                 else:
                     got = by_trie(trie, s, k, verifier == "trie_lazy", tau)
                 probs.append(got[0])
                 counts.append(got[1])
-            yield pa.RecordBatch.from_arrays([rids, sids, pa.array(probs, pa.float64()), pa.array(counts, pa.int64())], names=["rid", "sid", "prob", "nodes"])
+            yield pa.RecordBatch.from_arrays([rids, sids, pa.array(probs, pa.float64()), pa.array(counts, pa.int64()), *batch.columns[4:]], names=["rid", "sid", "prob", "nodes", *carried])
 
-    dealt = pairs.select("rid", "sid", "r_pos", "s_pos").repartition("rid", F.pmod(F.xxhash64("sid"), F.lit(8))).sortWithinPartitions("rid")
-    return dealt.mapInArrow(run, "rid long, sid long, prob double, nodes long")
+    both = [F.col(c) if skip is None else F.when(F.col("decision") != skip, F.col(c)).alias(c) for c in ("r_pos", "s_pos")]
+    dealt = pairs.select("rid", "sid", *both, *carried).repartition("rid", F.pmod(F.xxhash64("sid"), F.lit(8))).sortWithinPartitions("rid")
+    return dealt.mapInArrow(run, "rid long, sid long, prob double, nodes long" + "".join(f", {c} string" for c in carried))

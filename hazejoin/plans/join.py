@@ -61,16 +61,14 @@ def segment_pairs(r: DataFrame, s: DataFrame, cfg: JoinConfig, self_join: bool,
     """(rid, sid, alphas, s_len, r_unc, m, matched, ub) of the pairs that share a list; ``index`` may be a stored one."""
     index = qgram.build_index(s, cfg.k, cfg.q) if index is None else index
     probes = qgram.probe_set(r, cfg.k, cfg.q, cfg.window, cfg.occurrence, longer=not self_join)
-    lengths = r.select(F.col("sid").alias("rid"), F.col("len").alias("r_len"))
-    met = qgram.probe_index(probes, index, self_join, lengths if self_join else None)
+    lengths = r.select(F.col("sid").alias("rid"), F.col("len").alias("r_len"), F.col("n_unc").alias("r_unc"))
+    met = qgram.probe_index(probes, index, self_join, lengths)
     if cfg.generation == "rarest":
-        met = rarest(met, probes, index, s, cfg, self_join)
-    pairs = qgram.pair_alphas(met)
-    pairs = pairs.join(s.select("sid", F.col("len").alias("s_len")), "sid").join(r.select(F.col("sid").alias("rid"), F.col("n_unc").alias("r_unc")), "rid")
-    return qgram.bounded(pairs, cfg.k, cfg.q, cfg.dependence)
+        met = rarest(met, probes, index, cfg)
+    return qgram.bounded(qgram.pair_alphas(met, "s_len", "r_unc"), cfg.k, cfg.q, cfg.dependence)
 
 
-def rarest(met: DataFrame, probes: DataFrame, index: DataFrame, s: DataFrame, cfg: JoinConfig, self_join: bool) -> DataFrame:
+def rarest(met: DataFrame, probes: DataFrame, index: DataFrame, cfg: JoinConfig) -> DataFrame:
     """The rows of ``met`` of just those pairs that meet in one of the k + 1 rarest segments of r's reach of a length.
 
     Of m segments at least m - k match in a similar pair, so of any k + 1 at least one does. A list's length is what
@@ -82,7 +80,7 @@ def rarest(met: DataFrame, probes: DataFrame, index: DataFrame, s: DataFrame, cf
     few = cost.groupBy("rid", "l").agg(F.slice(F.sort_array(F.collect_list(F.struct("cost", "x"))), 1, cfg.k + 1).alias("few"))
     # segments that r's window can't reach are no events, so they may be left out of any k + 1
     chosen = few.select("rid", "l", F.explode("few.x").alias("x"))
-    keys = met.join(s.select("sid", F.col("len").alias("l")), "sid").join(chosen, ["rid", "l", "x"], "left_semi").select("rid", "sid").distinct()
+    keys = met.withColumn("l", F.col("s_len")).join(chosen, ["rid", "l", "x"], "left_semi").select("rid", "sid").distinct()
     return met.join(keys, ["rid", "sid"], "left_semi")
 
 
@@ -92,19 +90,24 @@ def pruned(pairs: DataFrame, cfg: JoinConfig) -> DataFrame:
     return kept.where(F.col("ub") > cfg.tau - EPS) if cfg.qgram_mode == "bound" else kept
 
 
-def with_profiles(pairs: DataFrame, r: DataFrame, s: DataFrame) -> DataFrame:
+def with_profiles(pairs: DataFrame, r: DataFrame, s: DataFrame, profile=fr.freq_profile) -> DataFrame:
     """Attach both strings' lengths and letter profiles to pairs of ids."""
-    a = r.select(F.col("sid").alias("rid"), F.col("len").alias("r_len"), fr.freq_profile(F.col("pos")).alias("r_prof"))
-    c = s.select("sid", F.col("len").alias("s_len"), fr.freq_profile(F.col("pos")).alias("s_prof"))
+    a = r.select(F.col("sid").alias("rid"), F.col("len").alias("r_len"), profile(F.col("pos")).alias("r_prof"))
+    c = s.select("sid", F.col("len").alias("s_len"), profile(F.col("pos")).alias("s_prof"))
     return pairs.join(a, "rid").join(c, "sid")
 
 
 def freq_filter(pairs: DataFrame, r: DataFrame, s: DataFrame, cfg: JoinConfig) -> DataFrame:
-    """The pairs whose least frequency distance is within k and whose bound is over tau; the cheap test comes first."""
-    both = with_profiles(pairs, r, s)
-    near = both.where(fr.freq_lower_bound(F.col("r_prof"), F.col("s_prof")) <= cfg.k)
+    """The pairs whose least frequency distance is within k and whose bound is over tau.
+
+    The first test takes counts of places alone; distributions are made for the letters that some place leaves open and
+    come with the pairs that passed it only.
+    """
+    counted = with_profiles(pairs, r, s, fr.letter_places)
+    near = counted.where(fr.freq_lower_bound(F.col("r_prof"), F.col("s_prof")) <= cfg.k).select("rid", "sid")
+    both = with_profiles(near, r, s, fr.slim_profile)
     ub = fr.freq_upper_bound(F.col("r_prof"), F.col("s_prof"), F.col("r_len"), F.col("s_len"), cfg.k)
-    return near.where(ub > cfg.tau - EPS).select("rid", "sid")
+    return both.where(ub > cfg.tau - EPS).select("rid", "sid")
 
 
 def with_positions(pairs: DataFrame, r: DataFrame, s: DataFrame) -> DataFrame:
@@ -134,19 +137,13 @@ def cascade(r: DataFrame, s: DataFrame, cfg: JoinConfig, self_join: bool, index:
     if cfg.use_cdf:
         tested = cdf_bounds(tested, cfg.k, cfg.cdf_lower).withColumn("decision", cdf_decision(cfg.tau, cfg.cdf_use))
         out.decided = tested
-        accepted = tested.where("decision = 'accept'")
-        tested = tested.where("decision <> 'reject'" if cfg.emit_prob else "decision = 'verify'")
-        marks = tested.select("rid", "sid", F.when(F.col("decision") == "accept", "cdf").otherwise("verify").alias("decided_by"))
-    checked = verify_pairs(tested, cfg.k, cfg.verifier, cfg.tau if cfg.early else None, cfg.max_worlds)
-    over = F.col("prob") > 0 if cfg.tau == 0 else F.round("prob", 9) > cfg.tau
-    result = checked.where(over).select("rid", "sid", F.round("prob", 9).alias("prob"))
-    if not cfg.use_cdf:
-        result = result.withColumn("decided_by", F.lit("verify"))
-    elif cfg.emit_prob:
-        result = result.join(marks, ["rid", "sid"])
+        tested = tested.where("decision <> 'reject'")
     else:
-        result = result.withColumn("decided_by", F.lit("verify")).union(accepted.select("rid", "sid", F.lit(None).cast("double"), F.lit("cdf")))
-    out.result = result.select("rid", "sid", "prob", "decided_by")
+        tested = tested.withColumn("decision", F.lit("verify"))
+    checked = verify_pairs(tested, cfg.k, cfg.verifier, cfg.tau if cfg.early else None, cfg.max_worlds, skip=None if cfg.emit_prob else "accept")
+    over = F.col("prob") > 0 if cfg.tau == 0 else F.round("prob", 9) > cfg.tau
+    similar = checked.where(F.col("prob").isNull() | over)  # no probability: accepted by its bound
+    out.result = similar.select("rid", "sid", F.round("prob", 9).alias("prob"), F.when(F.col("decision") == "accept", "cdf").otherwise("verify").alias("decided_by"))
     return out
 
 
