@@ -67,10 +67,10 @@ def register_sql(spark: SparkSession) -> None:
     @F.pandas_udf("double")
     def us_at_least(alpha: pd.Series, need: pd.Series) -> float:
         n = int(need.iloc[0]) if len(need) else 0
-        state = [1.0]
+        below = [1.0] + [0.0] * (n - 1) if n > 0 else []  # P(so many events), for numbers below need only
         for a in alpha:
-            state = [(state[j] if j < len(state) else 0.0) * (1 - a) + (state[j - 1] * a if j else 0.0) for j in range(len(state) + 1)]
-        return float(sum(state[n:]))
+            below = [v * (1 - a) + (below[j - 1] * a if j else 0.0) for j, v in enumerate(below)]
+        return float(max(0.0, 1 - sum(below)))
 
     @F.udtf(returnType="s string, p double")
     class us_worlds:  # noqa: N801

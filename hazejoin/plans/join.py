@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -115,13 +116,13 @@ def with_positions(pairs: DataFrame, r: DataFrame, s: DataFrame) -> DataFrame:
     return pairs.join(r.select(F.col("sid").alias("rid"), F.col("pos").alias("r_pos")), "rid").join(s.select("sid", F.col("pos").alias("s_pos")), "sid")
 
 
-def cascade(r: DataFrame, s: DataFrame, cfg: JoinConfig, self_join: bool, index: DataFrame | None = None) -> Stages:
-    """All stages of a join of R with S (a self join: R is S)."""
+def cascade(r: DataFrame, s: DataFrame, cfg: JoinConfig, self_join: bool, index: DataFrame | None = None, keep: Callable[[DataFrame], DataFrame] = lambda df: df) -> Stages:
+    """All stages of a join of R with S (a self join: R is S). ``keep`` may store what several readers of the stages share."""
     out = Stages()
     if cfg.use_qgram:
         r_easy, r_hard = _split(r, cfg)
         s_easy, s_hard = _split(s, cfg)
-        out.evaluated = segment_pairs(r_easy, s_easy, cfg, self_join, index)
+        out.evaluated = keep(segment_pairs(r_easy, s_easy, cfg, self_join, index).drop("alphas"))
         pairs = pruned(out.evaluated, cfg).select("rid", "sid")
         # what the index can't take meets all lengths in reach
         pairs = pairs.union(length_pairs(r_hard, s, cfg.k, self_join)).union(length_pairs(r_easy, s_hard, cfg.k, self_join))
@@ -132,11 +133,11 @@ def cascade(r: DataFrame, s: DataFrame, cfg: JoinConfig, self_join: bool, index:
         pairs = length_pairs(r, s, cfg.k, self_join)
     out.candidates = pairs
     if cfg.use_freq:
-        pairs = out.after_freq = freq_filter(pairs, r, s, cfg)
+        pairs = out.after_freq = keep(freq_filter(pairs, r, s, cfg))
     tested = with_positions(pairs, r, s)
     if cfg.use_cdf:
         tested = cdf_bounds(tested, cfg.k, cfg.cdf_lower).withColumn("decision", cdf_decision(cfg.tau, cfg.cdf_use))
-        out.decided = tested
+        tested = out.decided = keep(tested)
         tested = tested.where("decision <> 'reject'")
     else:
         tested = tested.withColumn("decision", F.lit("verify"))
@@ -157,12 +158,13 @@ def similarity_self_join(s: DataFrame, cfg: JoinConfig) -> DataFrame:
     return cascade(s, s, cfg, True).result
 
 
-def similarity_search(queries: DataFrame, strings: DataFrame, cfg: JoinConfig, index: DataFrame | None = None) -> DataFrame:
-    """(rid, sid, prob, decided_by): for a few query strings their similar strings, others than themselves by id.
+def similarity_search(queries: DataFrame, strings: DataFrame, cfg: JoinConfig, index: DataFrame | None = None, same: bool = True) -> DataFrame:
+    """(rid, sid, prob, decided_by): for a few query strings their similar strings; where both sides number the ``same`` strings, others than themselves.
 
     The query side is small and is broadcast by the planner; a stored index isn't moved.
     """
-    return cascade(queries, strings, cfg, False, index).result.where("rid <> sid")
+    found = cascade(queries, strings, cfg, False, index).result
+    return found.where("rid <> sid") if same else found
 
 
 def similarity_probability(pairs: DataFrame, k: int, verifier: str = "trie_lazy") -> DataFrame:

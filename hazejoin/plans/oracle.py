@@ -6,7 +6,9 @@ They share nothing with the Spark plans: worlds are listed by recursion, and eve
 from __future__ import annotations
 
 PARTS = "SELECT DISTINCT p_name AS s FROM part WHERE p_name IS NOT NULL"
-TOKENS = "SELECT DISTINCT w AS s FROM (SELECT unnest(regexp_extract_all(lower(text), '[a-z]+')) AS w FROM documents WHERE lang = 'en') WHERE length(w) BETWEEN 8 AND 12 ORDER BY s LIMIT 300"
+WORDS = "SELECT DISTINCT w AS s FROM (SELECT unnest(regexp_extract_all(lower(text), '[a-z]+')) AS w FROM documents WHERE lang = 'en') WHERE length(w) BETWEEN 8 AND 12"
+TOKENS = WORDS + " ORDER BY s LIMIT 300"
+CUSTOMERS = "SELECT DISTINCT c_name AS s FROM customer WHERE c_custkey < 60"
 SHORT = """SELECT DISTINCT unnest([v, substr(v, 1, 1), substr(v, 1, 2), substr(v, 1, 3), '']) AS s FROM (SELECT r_name AS v FROM region
  UNION SELECT n_name FROM nation UNION SELECT p_type FROM part UNION SELECT c_mktsegment FROM customer) WHERE v IS NOT NULL"""
 
@@ -95,3 +97,89 @@ LETTERS = "letters AS (SELECT DISTINCT sid, c FROM u)"
 COUNTS = "counts AS (SELECT w.sid, l.c, length(w.s) - length(replace(w.s, l.c, '')) AS x, sum(w.p) AS p FROM world w JOIN (SELECT DISTINCT c FROM u) l ON true GROUP BY ALL)"
 NEAR = """lp AS (SELECT r.sid AS rid, s.sid AS sid, r.n AS rn, s.n AS sn FROM base r JOIN base s ON (s.n < r.n OR (s.n = r.n AND s.sid < r.sid)) AND r.n - s.n <= {k})"""
 GAPS = """gaps AS (SELECT rid, lp.sid AS sid, rn, sn, sum(a.p * b.p * greatest(b.x - a.x, 0)) AS nd FROM lp JOIN counts a ON a.sid = rid JOIN counts b ON b.sid = lp.sid AND b.c = a.c GROUP BY rid, lp.sid, rn, sn)"""
+
+
+#: Least and expected frequency distances of length-compatible pairs, and the one-sided bound.
+FREQ = f"""{COUNTS}, {GAPS}, ext AS (SELECT sid, c, min(x) AS lo, max(x) AS hi FROM counts GROUP BY ALL),
+least_ AS (SELECT rid, lp.sid AS sid, greatest(sum(greatest(a.lo - b.hi, 0)), sum(greatest(b.lo - a.hi, 0))) AS fd FROM lp JOIN ext a ON a.sid = rid JOIN ext b ON b.sid = lp.sid AND b.c = a.c GROUP BY rid, lp.sid),
+ab AS (SELECT rid, sid, rn, sn, nd, nd + rn - sn AS pd, (abs(rn - sn) + 2 * nd + rn - sn) / 2 AS a FROM gaps),
+bb AS (SELECT *, greatest(0, (rn - sn) * (rn - sn) / 2 + abs(rn - sn) * (pd + nd) / 2 + least(rn * nd, sn * pd) - a * a) AS b2 FROM ab),
+freq AS (SELECT rid, sid, fd, CASE WHEN a <= 2 + 1e-9 THEN 1 ELSE b2 / (b2 + (a - 2) * (a - 2)) END AS ub FROM bb JOIN least_ USING (rid, sid))"""
+
+
+def brackets(name: str, banded: bool = True) -> str:
+    """CTE ``name`` (rid, sid, tight, printed, hi): bounds on P(distance <= 2), cell by cell along the rows of each pair's table.
+
+    A cell is a list of nine: the tight rule's, the printed rule's lower bounds, and the upper bounds for 0, 1, 2 edits.
+    """
+    edge = lambda d: "[" + ", ".join(f"CAST({j} >= {d} AS INT)::DOUBLE" for j in (0, 1, 2) * 3) + "]"
+    tight = [f"greatest(p * a[{j + 1}] + (1 - p) * {f'a[{j}]' if j else 0}, {f'b[{j}]' if j else 0}, {f'c[{j}]' if j else 0})" for j in range(3)]
+    printed = [f"greatest(p * a[{j + 4}], (1 - p) * {f'best[{j}]' if j else 0})" for j in range(3)]
+    high = [f"least(1, p * a[{j + 7}] + (1 - p) * {f'a[{j + 6}]' if j else 0} + {f'b[{j + 6}]' if j else 0} + {f'c[{j + 6}]' if j else 0})" for j in range(3)]
+    inside = "abs(x - (y + 1)) <= 2" if banded else "true"
+    return f"""agree_{name} AS (SELECT rid, lp.sid AS sid, a.i AS x, b.i AS y, sum(a.p * b.p) AS p FROM lp JOIN u a ON a.sid = rid JOIN u b ON b.sid = lp.sid AND b.c = a.c GROUP BY ALL),
+grid_{name} AS (SELECT rid, sid, rn, sn, CAST(0 AS BIGINT) AS x, sn AS y, CAST([] AS DOUBLE[][]) AS prev, list_transform(range(0, sn + 1), lambda d: {edge("d")}) AS cur FROM lp
+ UNION ALL SELECT rid, sid, rn, sn, CASE WHEN y = sn THEN x + 1 ELSE x END, CASE WHEN y = sn THEN 0 ELSE y + 1 END, CASE WHEN y = sn THEN cur ELSE prev END,
+  CASE WHEN y = sn THEN [{edge("(x + 1)")}] WHEN {inside} THEN list_append(cur, [{", ".join(tight + printed + high)}]) ELSE list_append(cur, [0::DOUBLE{", 0" * 8}]) END
+ FROM (SELECT g.*, coalesce(q.p, 0) AS p, prev[g.y + 1] AS a, prev[g.y + 2] AS b, cur[g.y + 1] AS c, greatest(prev[g.y + 1][4:6], prev[g.y + 2][4:6], cur[g.y + 1][4:6]) AS best
+  FROM grid_{name} g LEFT JOIN agree_{name} q ON q.rid = g.rid AND q.sid = g.sid AND q.x = g.x AND q.y = g.y + 1 WHERE NOT (g.x = rn AND g.y = sn))),
+{name} AS (SELECT rid, sid, cur[sn + 1][3] AS tight, cur[sn + 1][6] AS printed, cur[sn + 1][9] AS hi FROM grid_{name} WHERE x = rn AND y = sn)"""
+
+
+#: Pairs that share a list with their bound (for a certain R segments are independent), and all that stages are counted on.
+STAGED = f"""{filtered(2, 3)}, {pairs(2)}, {NEAR.format(k=2)}, {FREQ}, {brackets("cdf")},
+unsure AS (SELECT sid AS rid, count(DISTINCT CASE WHEN p < 1 THEN i END) AS n_unc FROM u GROUP BY sid),
+scored AS (SELECT rid, sid, m, len(al) AS matched, CASE WHEN n_unc = 0 THEN {independent(2)} ELSE {safe(2)} END AS ub FROM packed JOIN unsure USING (rid))"""
+
+
+def stages(tau: float) -> str:
+    """(stage, pairs) of the whole cascade at ``tau``, over STAGED."""
+    cand = f"SELECT rid, sid FROM scored WHERE matched >= m - 2 AND ub > {tau} - 1e-9"
+    after = f"SELECT rid, sid FROM ({cand}) JOIN freq USING (rid, sid) WHERE fd <= 2 AND freq.ub > {tau} - 1e-9"
+    decided = f"SELECT *, CASE WHEN tight > {tau} + 1e-9 THEN 'accept' WHEN hi <= {tau} - 1e-9 THEN 'reject' ELSE 'verify' END AS decision FROM ({after}) JOIN cdf USING (rid, sid)"
+    rows = {
+        "length": "lp", "evaluated": "scored", "rejected_by_count": "scored WHERE matched < m - 2", "rejected_by_bound": f"scored WHERE matched >= m - 2 AND ub <= {tau} - 1e-9",
+        "candidates": f"({cand})", "after_frequency": f"({after})", **{f"cdf_{x}": f"({decided}) WHERE decision = '{x}'" for x in ("accept", "reject", "verify")}, "output": f"prob WHERE round(prob, 9) > {tau}",
+        "false_positives": f"({decided}) LEFT JOIN prob USING (rid, sid) WHERE decision = 'verify' AND NOT coalesce(round(prob, 9) > {tau}, false)",
+    }
+    return " UNION ALL ".join(f"SELECT '{name}' AS stage, count(*) AS pairs FROM {source}" for name, source in rows.items())
+
+
+def alone(tau: float) -> str:
+    """(stage, pairs) that each filter by itself leaves, over STAGED."""
+    rows = {
+        "length": "lp", "qgram_count": "scored WHERE matched >= m - 2", "qgram_bound": f"scored WHERE matched >= m - 2 AND ub > {tau} - 1e-9", "frequency": f"freq WHERE fd <= 2 AND ub > {tau} - 1e-9",
+        "cdf_upper": f"cdf WHERE NOT hi <= {tau} - 1e-9", "cdf_open": f"cdf WHERE NOT hi <= {tau} - 1e-9 AND NOT tight > {tau} + 1e-9",
+    }
+    return " UNION ALL ".join(f"SELECT '{name}' AS stage, count(*) AS pairs FROM {source}" for name, source in rows.items())
+
+
+#: The published rule for the probability that an instance occurs: occurrences add up within a run of overlaps, less the
+#: overlap's own probability where the instance borders itself there; runs are joined as independent.
+PRINTED = f"""{RECURSIVE}{F1}, {spots(2, 3, "position_aware")}, occ AS (SELECT rid, l, x, size, start, substr(world.s, start, size) AS w, sum(p) AS p FROM spot JOIN world ON world.sid = rid GROUP BY ALL),
+gap AS (SELECT *, start - lag(start) OVER (PARTITION BY rid, l, x, w ORDER BY start) AS step FROM occ),
+lap AS (SELECT g.rid, l, x, w, start, any_value(g.p) AS p, any_value(step) AS step, any_value(size) AS size, sum(CASE WHEN step < size AND left(w, size - step) = right(w, size - step) AND substr(v.s, start, size - step) = left(w, size - step) THEN v.p ELSE 0 END) AS twice
+ FROM gap g JOIN world v ON v.sid = g.rid GROUP BY ALL),
+runs AS (SELECT *, sum(CASE WHEN step IS NULL OR step >= size THEN 1 ELSE 0 END) OVER (PARTITION BY rid, l, x, w ORDER BY start) AS run FROM lap),
+summed AS (SELECT rid, l, x, w, run, sum(p - twice) AS p FROM runs GROUP BY ALL)
+SELECT rid, l, x, w, round(1 - product(1 - p), 9) AS pr FROM summed GROUP BY ALL"""
+
+
+def appended(times: int, cap: int) -> str:
+    """CTEs world_t (sid, n, s, p) of F1's strings set after themselves, with ``cap`` uncertain places left."""
+    t = f"_{times}"
+    return f"""long{t} AS (SELECT u.sid, u.i + r * b.n AS i, u.c, u.p, b.n * {times + 1} AS n FROM u JOIN base b USING (sid), (SELECT unnest(range(0, {times + 1})) AS r)),
+rank{t} AS (SELECT *, dense_rank() OVER (PARTITION BY sid, p < 1 ORDER BY i) AS nth, row_number() OVER (PARTITION BY sid, i ORDER BY p DESC, c) AS likely FROM long{t}),
+cut{t} AS (SELECT sid, i, c, n, CASE WHEN p < 1 AND nth > {cap} THEN 1 ELSE p END AS p FROM rank{t} WHERE p = 1 OR nth <= {cap} OR likely = 1),
+grown{t} AS (SELECT DISTINCT sid, n, CAST(0 AS BIGINT) AS i, '' AS s, CAST(1 AS DOUBLE) AS p FROM cut{t} UNION ALL SELECT g.sid, g.n, g.i + 1, g.s || k.c, g.p * k.p FROM grown{t} g JOIN cut{t} k ON k.sid = g.sid AND k.i = g.i + 1),
+world{t} AS (SELECT sid, n, s, p FROM grown{t} WHERE i = n)"""
+
+
+#: Trie nodes of S: all prefixes of its worlds; of prefixes with a prefix of R within two edits, the children; the distinct sets of such prefixes with their distances.
+NODES = f"""{filtered(2, 3)}, unsure AS (SELECT sid AS rid, count(DISTINCT CASE WHEN p < 1 THEN i END) AS n_unc FROM u GROUP BY sid),
+kept_pairs AS (SELECT rid, sid FROM packed JOIN unsure USING (rid) WHERE len(al) >= m - 2 AND CASE WHEN n_unc = 0 THEN {independent(2)} ELSE {safe(2)} END > 0.1 - 1e-9),
+alts AS (SELECT sid, i, count(*) AS n FROM u GROUP BY ALL),
+near_ AS (SELECT c.rid, c.sid, a.s, a.i, a.n, list(r.s || ' ' || levenshtein(a.s, r.s) ORDER BY r.s) AS seen FROM kept_pairs c JOIN w a ON a.sid = c.sid JOIN w r ON r.sid = c.rid WHERE levenshtein(a.s, r.s) <= 2 GROUP BY ALL)
+SELECT 'trie_full' AS verifier, CAST((SELECT count(*) FROM kept_pairs c JOIN w ON w.sid = c.sid) AS BIGINT) AS nodes
+UNION ALL SELECT 'trie_lazy', CAST((SELECT count(*) FROM kept_pairs) + (SELECT sum(alts.n) FROM near_ JOIN alts ON alts.sid = near_.sid AND alts.i = near_.i + 1 WHERE near_.i < near_.n) AS BIGINT)
+UNION ALL SELECT 'merged', CAST((SELECT count(*) FROM kept_pairs) + (SELECT count(*) FROM (SELECT DISTINCT rid, sid, i, seen FROM near_ WHERE i > 0)) AS BIGINT)"""

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,9 +14,10 @@ from ..functions import ustring as us
 from ..operators import qgram
 from ..operators.cdf import cdf_bounds, cdf_decision
 from ..operators.collections import as_collection, lift, segment_instances, worlds_of
-from ..operators.tables import materialize
+from ..operators.tables import materialize, shared_dir
 from ..operators.verify import verify_pairs
 from ..sources import datagen as dg
+from ..sources.readers import read_any, read_notation, write_any, write_notation
 from ..streaming import incremental as st
 from . import baselines as bl
 from . import oracle as o
@@ -25,7 +27,7 @@ from .deterministic import det_candidates, det_join
 from .downstream import clean, register_sql, similarity_clusters, top_partners, worlds_by_sql
 from .join import cascade, freq_filter, length_pairs, pruned, segment_pairs, similarity_join, similarity_search, similarity_self_join, with_positions, with_profiles
 from .relational import REGISTRY as RELATIONAL
-from .report import probe_sizes, stage_counts
+from .report import accepted_share, bound_slack, precision_recall, probe_sizes, stage_counts
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -46,6 +48,11 @@ def query(sql: str | None = None, name: str | None = None):
 _kept: dict[tuple, DataFrame] = {}
 
 
+def _bases(spark: SparkSession, d: str) -> int:
+    """Base strings of the planted collections: as many as documents, so they grow with the tables (100, 1,000, 10,000 by scale)."""
+    return max(100, spark.read.parquet(f"{d}/documents.parquet").count())
+
+
 def fixture(spark: SparkSession, d: str, name: str) -> DataFrame:
     """A derived collection, made once a session and kept as a table in the shared folder."""
     key = (spark.sparkContext.applicationId, d, name)
@@ -54,11 +61,12 @@ def fixture(spark: SparkSession, d: str, name: str) -> DataFrame:
             "f1_base": lambda: dg.parts(spark, d),
             "f1": lambda: dg.uncertainize(fixture(spark, d, "f1_base"), 0.2, 5),
             "f1_wide": lambda: dg.uncertainize(fixture(spark, d, "f1_base"), 0.3, 3),
+            "words": lambda: dg.tokens(spark, d, None),
             "f2_base": lambda: dg.tokens(spark, d),
             "f2": lambda: dg.uncertainize(fixture(spark, d, "f2_base"), 0.2, 3),
             "f3": lambda: dg.uncertainize(dg.customers(spark, d), 0.1, 3),
-            "f4": lambda: dg.uncertainize(dg.names(spark, d, 100), 0.2, 5, 8),
-            "f5": lambda: dg.uncertainize(dg.sequences(spark, d, 100), 0.1, 5, 8),
+            "f4": lambda: dg.uncertainize(dg.names(spark, d, _bases(spark, d)), 0.2, 5, 8),
+            "f5": lambda: dg.uncertainize(dg.sequences(spark, d, _bases(spark, d)), 0.1, 5, 8),
             "f6_base": lambda: dg.short_strings(spark, d),
         }
         _kept[key] = materialize(make[name]())
@@ -84,28 +92,30 @@ def q_m2a_self_join(spark, d):
     return similarity_self_join(_f1(spark, d), CFG).select("rid", "sid", "prob")
 
 
-@query(f"""{o.RECURSIVE}{o.F1}, {o.F2}, prob AS (SELECT r.sid AS rid, s.sid AS sid, sum(r.p * s.p) AS prob FROM world r JOIN world2 s ON abs(r.n - s.n) <= 4 WHERE s.sid <= 100 AND levenshtein(r.s, s.s) <= 4 GROUP BY ALL)
-SELECT rid, sid, round(prob, 9) AS prob FROM prob WHERE round(prob, 9) > 0.001""")
-def q_m2_rs_join(spark, d):
-    """Part names against the first hundred words, within four edits."""
-    s = fixture(spark, d, "f2").where("sid <= 100")
-    return similarity_join(_f1(spark, d), s, JoinConfig(k=4, tau=0.001, q=2)).select("rid", "sid", "prob")
+_WORDS = f"words AS (SELECT row_number() OVER (ORDER BY s) AS sid, s, length(s) AS n, CAST(1 AS DOUBLE) AS p FROM ({o.WORDS}))"
 
 
-SEARCH_SQL = f"""{o.RECURSIVE}{o.F2}, prob AS (SELECT r.sid AS rid, s.sid AS sid, sum(r.p * s.p) AS prob FROM {{r}} r JOIN world2 s ON abs(r.n - s.n) <= 2 AND r.sid <> s.sid WHERE r.sid <= 5 AND levenshtein(r.s, s.s) <= 2 GROUP BY ALL)
-SELECT rid, sid, round(prob, 9) AS prob FROM prob WHERE round(prob, 9) > 0.1"""
+def _across(r: str, s: str, k: int, tau: float) -> str:
+    return f"""{o.RECURSIVE}{o.F1}, {_WORDS}, prob AS (SELECT r.sid AS rid, s.sid AS sid, sum(r.p * s.p) AS prob FROM {r} r JOIN {s} s ON abs(r.n - s.n) <= {k} AND levenshtein(r.s, s.s) <= {k} GROUP BY ALL)
+SELECT rid, sid, round(prob, 9) AS prob FROM prob WHERE round(prob, 9) > {tau}"""
+
+
+@query(_across("world", "words", 3, 0))
+def q_m2_rs_join(spark, d):
+    """Uncertain part names against all words of the English documents, within three edits."""
+    return similarity_join(_f1(spark, d), lift(fixture(spark, d, "words")), JoinConfig(k=3, tau=0.0, q=2)).select("rid", "sid", "prob")
 
 
-@query(SEARCH_SQL.format(r="world2"))
+@query(_across("world", "words", 3, 0.001))
 def q_m3_search(spark, d):
-    f2 = fixture(spark, d, "f2")
-    return similarity_search(f2.where("sid <= 5"), f2, CFG).select("rid", "sid", "prob")
+    """Uncertain queries in an index of certain strings."""
+    return similarity_search(_f1(spark, d), lift(fixture(spark, d, "words")), JoinConfig(k=3, tau=0.001, q=2), same=False).select("rid", "sid", "prob")
 
 
-@query(SEARCH_SQL.format(r="(SELECT sid, n, s, CAST(1 AS DOUBLE) AS p FROM base2)"))
+@query(_across("words", "world", 3, 0.001))
 def q_m3a_search_det(spark, d):
-    """Certain query strings."""
-    return similarity_search(lift(fixture(spark, d, "f2_base").where("sid <= 5")), fixture(spark, d, "f2"), CFG).select("rid", "sid", "prob")
+    """Certain queries, all words, in an index of uncertain strings."""
+    return similarity_search(lift(fixture(spark, d, "words")), _f1(spark, d), JoinConfig(k=3, tau=0.001, q=2), same=False).select("rid", "sid", "prob")
 
 
 @query(f"WITH base AS (SELECT row_number() OVER (ORDER BY s) AS sid, s, length(s) AS n FROM ({o.PARTS})) SELECT a.sid AS a, b.sid AS b, levenshtein(a.s, b.s) AS ed FROM base a JOIN base b ON a.sid < b.sid AND abs(a.n - b.n) <= 1")
@@ -157,23 +167,23 @@ def q_q8_segments(spark, d):
 
 
 def _det_sql(k: int, ed: bool) -> str:
-    base = f"WITH base AS (SELECT row_number() OVER (ORDER BY s) AS sid, s, length(s) AS n FROM ({o.TOKENS}))"
-    return f"{base} SELECT r.sid AS rid, s.sid AS sid, levenshtein(r.s, s.s) AS ed FROM base r JOIN base s ON (s.n < r.n OR (s.n = r.n AND s.sid < r.sid)) AND levenshtein(r.s, s.s) <= {k}"
+    base = f"WITH base AS (SELECT row_number() OVER (ORDER BY s) AS sid, s, length(s) AS n FROM ({o.WORDS}))"
+    return f"{base} SELECT r.sid AS rid, s.sid AS sid, levenshtein(r.s, s.s) AS ed FROM base r JOIN base s ON (s.n < r.n OR (s.n = r.n AND s.sid < r.sid)) AND r.n - s.n <= {k} AND levenshtein(r.s, s.s) <= {k}"
 
 
 @query(_det_sql(2, True))
 def q_q2_det_pigeonhole(spark, d):
-    return det_join(fixture(spark, d, "f2_base"), 2, None).withColumn("ed", F.col("ed").cast("long"))
+    return det_join(fixture(spark, d, "words"), 2, None).withColumn("ed", F.col("ed").cast("long"))
 
 
 @query(_det_sql(2, True))
 def q_q3_det_general(spark, d):
-    return det_join(fixture(spark, d, "f2_base"), 2, 2).withColumn("ed", F.col("ed").cast("long"))
+    return det_join(fixture(spark, d, "words"), 2, 3).withColumn("ed", F.col("ed").cast("long"))
 
 
-@query(_det_sql(3, True))
+@query(_det_sql(1, True))
 def q_a8_det_join(spark, d):
-    return det_join(fixture(spark, d, "f2_base"), 3, 3).withColumn("ed", F.col("ed").cast("long"))
+    return det_join(fixture(spark, d, "words"), 1, 3).withColumn("ed", F.col("ed").cast("long"))
 
 
 def _window_query(window: str, name: str):
@@ -257,7 +267,7 @@ def q_q15_probe_exact(spark, d):
     return _probe_rows(spark, d, "exact")
 
 
-@query()
+@query(o.PRINTED)
 def q_q16_probe_printed(spark, d):
     return _probe_rows(spark, d, "printed")
 
@@ -387,32 +397,33 @@ def q_d8_gap_identity(spark, d):
 
 @query(_GAPS + """, ab AS (SELECT rid, sid, rn, sn, nd, nd + rn - sn AS pd, (abs(rn - sn) + 2 * nd + rn - sn) / 2 AS a FROM gaps),
 bb AS (SELECT *, greatest(0, (rn - sn) * (rn - sn) / 2 + abs(rn - sn) * (pd + nd) / 2 + least(rn * nd, sn * pd) - a * a) AS b2 FROM ab)
-SELECT rid, sid, round(CASE WHEN a <= 2 + 1e-9 THEN 1 ELSE b2 / (b2 + (a - 2) * (a - 2)) END, 6) AS ub FROM bb WHERE abs(a - 2) > 1e-6""")
+SELECT rid, sid, round(CASE WHEN a <= 2 + 1e-9 THEN 1 ELSE b2 / (b2 + (a - 2) * (a - 2)) END, 6) AS ub FROM bb""")
 def q_d9_upper(spark, d):
-    """The Chebyshev bound (pairs at which its guard is a tie of rounding are left out on both sides)."""
-    p = _profiled(spark, d).withColumn("a", fr.expected_distance_floor(F.col("r_prof"), F.col("s_prof"), F.col("r_len"), F.col("s_len"))).where(F.abs(F.col("a") - 2) > 1e-6)
+    """The Chebyshev bound; its guard has a tolerance, so rounding decides no pair."""
+    p = _profiled(spark, d)
     return p.select("rid", "sid", F.round(fr.freq_upper_bound(F.col("r_prof"), F.col("s_prof"), F.col("r_len"), F.col("s_len"), 2), 6).alias("ub"))
 
 
 # --- distribution bounds and verification ------------------------------------------------------------------------
 
-_ALL = f"{o.RECURSIVE}{o.F1}, {_LP}, {o.pairs(2)} SELECT lp.rid, lp.sid, {{what}} FROM lp LEFT JOIN prob ON prob.rid = lp.rid AND prob.sid = lp.sid"
+_BRACKETS = f"{o.RECURSIVE}{o.F1}, {_LP}, {o.pairs(2)}, {{cells}} SELECT rid, sid, round({{rule}}, 6) AS lo, round(hi, 6) AS hi, true AS inside FROM cdf"
 
 
-def _bracket(spark, d, how):
+def _bracket(spark, d, how, banded=True):
+    """Bounds by the table, and whether the exact probability lies between them."""
     u = _f1(spark, d)
-    tested = cdf_bounds(wl.all_pairs(u, 2), 2, how)
+    tested = cdf_bounds(wl.all_pairs(u, 2), 2, how, banded)
     exact = verify_pairs(wl.all_pairs(u, 2), 2).select("rid", "sid", "prob")
     both = tested.select("rid", "sid", "lo", "hi").join(exact, ["rid", "sid"])
-    return both.select("rid", "sid", ((F.col("lo") <= F.col("prob") + 1e-9) & (F.col("prob") <= F.col("hi") + 1e-9)).alias("inside"), _r9("prob"))
+    return both.select("rid", "sid", F.round("lo", 6).alias("lo"), F.round("hi", 6).alias("hi"), ((F.col("lo") <= F.col("prob") + 1e-9) & (F.col("prob") <= F.col("hi") + 1e-9)).alias("inside"))
 
 
-@query(_ALL.format(what="true AS inside, round(coalesce(prob, 0), 9) AS prob"))
+@query(_BRACKETS.format(cells=o.brackets("cdf"), rule="printed"))
 def q_c1_cdf_bracket(spark, d):
     return _bracket(spark, d, "printed")
 
 
-@query(_ALL.format(what="true AS inside, round(coalesce(prob, 0), 9) AS prob"))
+@query(_BRACKETS.format(cells=o.brackets("cdf"), rule="tight"))
 def q_c5_tight_bracket(spark, d):
     return _bracket(spark, d, "tight")
 
@@ -426,7 +437,8 @@ def q_c3_cdf_decisions(spark, d):
     return tested.where("decision = 'accept'").select("rid", "sid").union(checked).withColumn("kind", F.lit("similar"))
 
 
-@query()
+@query(f"""{o.RECURSIVE}{o.F1}, {_LP}, {o.brackets("cdf")}, said AS (SELECT bounds, CASE WHEN bounds <> 'upper' AND tight > 0.1 + 1e-9 THEN 'accept' WHEN bounds <> 'lower' AND hi <= 0.1 - 1e-9 THEN 'reject' ELSE 'verify' END AS decision
+FROM cdf, (SELECT unnest(['both', 'lower', 'upper']) AS bounds)) SELECT bounds, decision, count(*) AS pairs FROM said GROUP BY ALL""")
 def q_c4_one_sided(spark, d):
     """Decisions with one bound only."""
     tested = cdf_bounds(wl.all_pairs(_f1(spark, d), 2), 2)
@@ -434,13 +446,10 @@ def q_c4_one_sided(spark, d):
     return rows[0].union(rows[1]).union(rows[2]).groupBy("bounds", "decision").agg(F.count("*").alias("pairs"))
 
 
-@query(_ALL.format(what="true AS same"))
+@query(_BRACKETS.format(cells=o.brackets("cdf", False), rule="tight"))
 def q_c6_unbanded(spark, d):
-    """Leaving the cells off the band out changes no decision: the banded bounds still hold the exact probability, and the upper one is no larger."""
-    u = _f1(spark, d)
-    free = cdf_bounds(wl.all_pairs(u, 2), 2, "tight", False).select("rid", "sid", F.col("lo").alias("lo0"), F.col("hi").alias("hi0"))
-    banded = cdf_bounds(wl.all_pairs(u, 2), 2, "tight").select("rid", "sid", "lo", "hi")
-    return banded.join(free, ["rid", "sid"]).select("rid", "sid", ((F.col("lo") <= F.col("lo0") + 1e-12) & (F.col("hi") <= F.col("hi0") + 1e-12)).alias("same"))
+    """The table with all of its cells."""
+    return _bracket(spark, d, "tight", False)
 
 
 def _verifier_query(name: str, verifier: str):
@@ -503,11 +512,35 @@ def q_report_stages(spark, d):
     return stage_counts(_f1(spark, d), CFG.but(dependence="safe")).where(F.col("stage").isin(*kept))
 
 
-@query()
+@query(f"{o.STAGED} {o.stages(0.1)}")
 def q_report_all_stages(spark, d):
     return stage_counts(_f1(spark, d), CFG)
 
 
+@query(f"{o.STAGED} SELECT CAST(verified AS BIGINT) AS verified, CAST(verified - wrong AS BIGINT) AS similar, round((verified - wrong) / verified, 9) AS share FROM (SELECT sum(CASE WHEN stage = 'cdf_verify' THEN pairs END) AS verified, sum(CASE WHEN stage = 'false_positives' THEN pairs END) AS wrong FROM ({o.stages(0.1)}))")
+def q_report_accepted_share(spark, d):
+    """How many of the verified pairs are similar."""
+    return accepted_share(stage_counts(_f1(spark, d), CFG)).withColumn("share", F.round("share", 9))
+
+
+@query("SELECT CAST(1 AS DOUBLE) AS precision, CAST(1 AS DOUBLE) AS recall")
+def q_report_precision_recall(spark, d):
+    """The full cascade against all worlds of all pairs."""
+    u = _f1(spark, d)
+    return precision_recall(similarity_self_join(u, CFG), bl.brute_force(u, u, CFG.k, CFG.tau, True)).select("precision", "recall")
+
+
+@query(f"{o.RECURSIVE}{o.F1}, {_LP}, {o.pairs(2)}, {o.brackets('cdf')} SELECT round(avg(coalesce(prob, 0) - tight), 6) AS below, round(avg(hi - coalesce(prob, 0)), 6) AS above FROM cdf LEFT JOIN prob USING (rid, sid)")
+def q_report_bound_slack(spark, d):
+    return bound_slack(_f1(spark, d), 2).select(F.round("below", 6).alias("below"), F.round("above", 6).alias("above"))
+
+
+@query(f"{o.RECURSIVE}{o.F1}, {o.segment_instances(2, 3)}, ov AS (SELECT DISTINCT b.sid, i, substr(w.s, i, 3) AS g FROM (SELECT *, unnest(range(1, n - 1)) AS i FROM base) b JOIN world w ON w.sid = b.sid), data AS (SELECT CAST(sum(1 + CASE WHEN p < 1 THEN 8 ELSE 0 END) AS BIGINT) AS bytes FROM u) SELECT (SELECT bytes FROM data) AS data_bytes, CAST((SELECT sum(length(w) + 12) FROM inst) AS BIGINT) AS index_bytes, CAST((SELECT sum(length(g) + 16) FROM ov) AS BIGINT) AS rival_bytes")
+def q_report_index_ratio(spark, d):
+    """Bytes of the strings (a letter a byte, an unsure one 8 more), of the index and of the overlapping one."""
+    return wl.index_ratio(_f1(spark, d), 2, 3)
+
+
 @query(UNCERTAIN + " SELECT n_unc, round(avg(n), 6) AS probes FROM (SELECT rid, count(*) AS n FROM probe GROUP BY rid) JOIN (SELECT b.sid AS rid, count(DISTINCT CASE WHEN p < 1 THEN i END) AS n_unc FROM base b JOIN u ON u.sid = b.sid GROUP BY b.sid) USING (rid) GROUP BY n_unc")
 def q_report_probe_sizes(spark, d):
     return probe_sizes(spark, _f1(spark, d), CFG).withColumn("n_unc", F.col("n_unc").cast("long"))
@@ -554,7 +587,7 @@ def q_g7_chop(spark, d):
 # --- workloads --------------------------------------------------------------------------------------------------
 
 
-@query()
+@query(f"{o.STAGED} {o.alone(0.1)}")
 def q_w1_filter_effect(spark, d):
     return wl.filter_effect(_f1(spark, d), CFG)
 
@@ -563,9 +596,18 @@ def _w2(n: int) -> str:
     return f"SELECT {n} AS n, count(*) AS pairs FROM prob WHERE round(prob, 9) > 0.1 AND rid <= {n} AND sid <= {n}"
 
 
-@query(f"{o.RECURSIVE}{o.F2}, {o.pairs(2, '2')} " + " UNION ALL ".join(map(_w2, (75, 150, 300))))
+@query(f"{o.RECURSIVE}{o.F1}, {o.pairs(2)} " + " UNION ALL ".join(map(_w2, (16, 32, 64))))
 def q_w2_size(spark, d):
-    return wl.size_sweep(fixture(spark, d, "f2"), CFG, [75, 150, 300])
+    """Part names in growing numbers, to all 64 of them."""
+    return wl.size_sweep(_f1(spark, d), CFG, [16, 32, 64])
+
+
+@query()
+def q_w2_size_names(spark, d):
+    """Names in growing numbers, to all of them."""
+    u = fixture(spark, d, "f4")
+    n = u.count()
+    return wl.size_sweep(u, CFG.but(emit_prob=False), [n // 4, n // 2, n])
 
 
 @query(o.RECURSIVE + ", ".join(o.uncertain(o.PARTS, t, 3, at=f"_{i}") + f", prob_{i}" + o.pairs(2, f"_{i}")[4:] for i, t in enumerate((0.1, 0.2, 0.3))) + " " + " UNION ALL ".join(f"SELECT CAST({t} AS DOUBLE) AS theta, count(*) AS pairs FROM prob_{i} WHERE round(prob, 9) > 0.1" for i, t in enumerate((0.1, 0.2, 0.3))))
@@ -581,7 +623,7 @@ def q_w4_tau(spark, d):
     return wl.tau_sweep(_f1(spark, d), CFG, list(_TAUS))
 
 
-@query()
+@query(f"{o.STAGED} " + " UNION ALL ".join(f"SELECT stage, pairs, CAST({t} AS DOUBLE) AS tau FROM ({o.stages(t)})" for t in (0.001, 0.1, 0.4)))
 def q_w4_decisions(spark, d):
     return wl.tau_decisions(_f1(spark, d), CFG, [0.001, 0.1, 0.4])
 
@@ -601,14 +643,14 @@ def q_w6_q(spark, d):
     return wl.q_sweep(_f1(spark, d), CFG, [2, 3, 4, 5, 6])
 
 
-@query()
+@query(o.NODES)
 def q_w7_verify(spark, d):
     return wl.verifier_nodes(_f1(spark, d), CFG)
 
 
-@query()
+@query(o.RECURSIVE + o.F1 + "".join(f", {o.appended(t, 2)}, prob{t}" + o.pairs(2, f"_{t}")[4:] for t in (0, 1, 2, 3)) + " " + " UNION ALL ".join(f"SELECT {t} AS times, count(*) AS pairs FROM prob{t} WHERE round(prob, 9) > 0.1" for t in (0, 1, 2, 3)))
 def q_w8_length(spark, d):
-    return wl.length_sweep(_f1(spark, d), CFG, [0, 1], 4)
+    return wl.length_sweep(_f1(spark, d), CFG, [0, 1, 2, 3], 2)
 
 
 @query(f"""{o.RECURSIVE}{o.F1}, {o.segment_instances(2, 3)}, {o.pairs(2)}, lp AS (SELECT r.sid AS rid, s.sid AS sid, sum(r.p * s.p * levenshtein(r.s, s.s)) AS eed FROM world r JOIN world s ON (s.n < r.n OR (s.n = r.n AND s.sid < r.sid)) AND r.n - s.n <= 2 GROUP BY ALL),
@@ -705,7 +747,7 @@ def q_alone(spark, d):
     return u.select("sid").join(some, "sid", "left_anti")
 
 
-@query()
+@query(f"{o.RECURSIVE}{o.uncertain(o.CUSTOMERS, 0.1, 3)}, {o.pairs(1)} SELECT rid, sid, round(prob, 9) AS prob FROM prob WHERE round(prob, 9) > 0.1")
 def q_f3_stress(spark, d):
     """All pairs similar: hot lists."""
     return similarity_self_join(fixture(spark, d, "f3"), JoinConfig(k=1, tau=0.1)).select("rid", "sid", "prob")
@@ -721,6 +763,53 @@ def q_f5_sequences(spark, d):
     return similarity_self_join(fixture(spark, d, "f5"), JoinConfig(k=4, tau=0.01)).select("rid", "sid", "prob")
 
 
+@query(f"SELECT form, count(*) AS n, CAST(sum(length(p_name)) AS BIGINT) AS letters FROM part, (SELECT unnest(['csv', 'json', 'orc', 'parquet']) AS form) GROUP BY form")
+def q_io_formats(spark, d):
+    """Written in four formats and read back with a schema."""
+    part = spark.read.parquet(f"{d}/part.parquet").select("p_partkey", "p_name")
+    root, rows = f"{shared_dir(spark)}/io-{uuid.uuid4().hex}", None
+    for form in ("csv", "json", "orc", "parquet"):
+        write_any(part, f"{root}/{form}", form)
+        got = read_any(spark, f"{root}/{form}", form, "p_partkey long, p_name string")
+        row = got.agg(F.count("*").alias("n"), F.sum(F.char_length("p_name")).alias("letters")).select(F.lit(form).alias("form"), "n", "letters")
+        rows = row if rows is None else rows.union(row)
+    return rows
+
+
+@query(f"{o.RECURSIVE}{o.F1} SELECT sid, i, c, round(p, 9) AS p FROM u")
+def q_io_notation_file(spark, d):
+    """A collection written as text in brace notation and read back."""
+    path = f"{shared_dir(spark)}/io-{uuid.uuid4().hex}"
+    write_notation(_f1(spark, d), path)
+    spots = read_notation(spark, path).select("sid", F.posexplode("pos").alias("i", "alts")).select("sid", (F.col("i") + 1).cast("long").alias("i"), F.explode("alts").alias("a"))
+    return spots.select("sid", "i", "a.c", F.round("a.p", 9).alias("p"))
+
+
+@query(f"{o.RECURSIVE}{o.F1} SELECT sid, i, c, round(p, 9) AS p FROM u")
+def q_to_json(spark, d):
+    """Exported as JSON and read back."""
+    text = _f1(spark, d).select("sid", F.to_json("pos").alias("t"))
+    spots = text.select("sid", F.posexplode(F.from_json("t", us.POS)).alias("i", "alts")).select("sid", (F.col("i") + 1).cast("long").alias("i"), F.explode("alts").alias("a"))
+    return spots.select("sid", "i", "a.c", F.round("a.p", 9).alias("p"))
+
+
+@query(f"{o.RECURSIVE}{o.F1} SELECT sid, n AS len, true AS possible FROM base")
+def q_sample_world(spark, d):
+    """A random world of each string is one of its worlds."""
+    drawn = _f1(spark, d).select("sid", us.sample_world(F.col("pos"), 7).alias("w"), us.match_prob(us.sample_world(F.col("pos"), 7), F.col("pos")).alias("p"))
+    return drawn.select("sid", F.char_length("w").cast("long").alias("len"), (F.col("p") > 0).alias("possible"))
+
+
+@query(UNCERTAIN + f" SELECT rid, sid FROM packed WHERE len(al) >= m - 2 AND {o.safe(2)} > 0.1 - 1e-9")
+def q_i1_stored_index(spark, d):
+    """Candidates by an index that is stored as a bucketed table, and read by the lengths still in reach."""
+    name = f"segments_{uuid.uuid4().hex}"
+    u = _f1(spark, d)
+    qgram.write_index(qgram.build_index(u, 2, 3), name, 4)
+    stored = qgram.expire_lengths(spark.table(name), 3)
+    return pruned(segment_pairs(u, u, CFG.but(dependence="safe"), True, stored), CFG).select("rid", "sid")
+
+
 # --- streams, SQL and notation ------------------------------------------------------------------------------------
 
 
@@ -745,7 +834,7 @@ def q_stream_session(spark, d):
     return st.sessions(spark, d)
 
 
-@query("SELECT event_id FROM events")
+@query("SELECT DISTINCT event_id FROM events")
 def q_stream_dedup(spark, d):
     return st.deduplicated(spark, d)
 
@@ -760,11 +849,11 @@ def q_udtf_worlds(spark, d):
     return worlds_by_sql(spark, _f1(spark, d).select("sid", "pos")).select("sid", "s", _r9("p"))
 
 
-@query("SELECT l_returnflag, round(1 - exp(sum(ln(1 - l_discount))), 9) AS p FROM lineitem WHERE l_orderkey < 40 GROUP BY l_returnflag")
+@query("SELECT l_orderkey, round(1 - exp(sum(ln(1 - l_discount))), 9) AS p FROM lineitem GROUP BY l_orderkey")
 def q_udaf_at_least(spark, d):
     """Probability that at least one of independent events happens, by the registered aggregate."""
     register_sql(spark)
-    return spark.sql("SELECT l_returnflag, round(us_at_least(l_discount, 1), 9) AS p FROM {t} WHERE l_orderkey < 40 GROUP BY l_returnflag", t=spark.read.parquet(f"{d}/lineitem.parquet"))
+    return spark.sql("SELECT l_orderkey, round(us_at_least(l_discount, 1), 9) AS p FROM {t} GROUP BY l_orderkey", t=spark.read.parquet(f"{d}/lineitem.parquet"))
 
 
 @query("SELECT * FROM (VALUES ('AC', CAST(0.35 AS DOUBLE)), ('GG', CAST(0 AS DOUBLE))) t(w, p)")

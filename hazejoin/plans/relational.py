@@ -77,14 +77,15 @@ def q_rel_semi(spark, d):
     return _t(spark, d, "customer").join(_t(spark, d, "orders").where("o_totalprice > 100000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey")
 
 
-@query("SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+@query("SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 300000)")
 def q_rel_anti(spark, d):
-    return _t(spark, d, "customer").join(_t(spark, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
+    return _t(spark, d, "customer").join(_t(spark, d, "orders").where("o_totalprice > 300000"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
 
 
-@query("SELECT c_custkey, s_suppkey FROM (SELECT * FROM customer WHERE c_custkey < 40) FULL OUTER JOIN (SELECT * FROM supplier WHERE s_suppkey BETWEEN 20 AND 60) ON c_custkey = s_suppkey")
+@query("SELECT c_custkey, s_suppkey FROM customer FULL OUTER JOIN supplier ON c_custkey = 2 * s_suppkey + 7 AND c_nationkey <> s_nationkey")
 def q_rel_outer(spark, d):
-    return _t(spark, d, "customer").where("c_custkey < 40").join(_t(spark, d, "supplier").where("s_suppkey between 20 and 60"), F.col("c_custkey") == F.col("s_suppkey"), "full").select("c_custkey", "s_suppkey")
+    met = (F.col("c_custkey") == 2 * F.col("s_suppkey") + 7) & (F.col("c_nationkey") != F.col("s_nationkey"))
+    return _t(spark, d, "customer").join(_t(spark, d, "supplier"), met, "full").select("c_custkey", "s_suppkey")
 
 
 @query("SELECT l_returnflag, l_linestatus, count(*) AS n, round(sum(l_quantity), 2) AS qty, round(avg(l_discount), 6) AS disc, min(l_tax) AS low, max(l_tax) AS high, count(DISTINCT l_suppkey) AS supps FROM lineitem GROUP BY l_returnflag, l_linestatus")
@@ -181,7 +182,14 @@ def q_rel_json(spark, d):
     return _t(spark, d, "events").select("event_id", F.from_json("props", "k long")["k"].alias("k"))
 
 
-@query("SELECT event_type, approx > 0.9 * n AND approx < 1.1 * n AS near FROM (SELECT event_type, count(DISTINCT user_id) AS n, count(DISTINCT user_id) AS approx FROM events GROUP BY event_type)")
+@query("SELECT event_type, count(DISTINCT user_id) AS n, true AS near FROM events GROUP BY event_type")
 def q_rel_approx_distinct(spark, d):
+    """The exact number, and whether the sketch comes within a tenth of it."""
     g = _t(spark, d, "events").groupBy("event_type").agg(F.countDistinct("user_id").alias("n"), F.approx_count_distinct("user_id", 0.02).alias("approx"))
-    return g.select("event_type", ((F.col("approx") > 0.9 * F.col("n")) & (F.col("approx") < 1.1 * F.col("n"))).alias("near"))
+    return g.select("event_type", "n", ((F.col("approx") > 0.9 * F.col("n")) & (F.col("approx") < 1.1 * F.col("n"))).alias("near"))
+
+
+@query("SELECT event_type, quantile_disc(value, 0.5) AS mid, quantile_disc(value, 0.9) AS high FROM events GROUP BY event_type")
+def q_rel_percentiles(spark, d):
+    """Percentiles by the sketch at an accuracy beyond the number of rows, where it is exact."""
+    return _t(spark, d, "events").groupBy("event_type").agg(F.percentile_approx("value", 0.5, 1_000_000).alias("mid"), F.percentile_approx("value", 0.9, 1_000_000).alias("high"))

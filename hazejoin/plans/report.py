@@ -4,10 +4,12 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators.tables import materialize
 from ..operators.verify import verify_pairs
 from .config import JoinConfig
 from .join import cascade, count_length_pairs, freq_filter, length_pairs, pruned, segment_pairs, with_positions
@@ -16,28 +18,80 @@ from ..operators.cdf import cdf_bounds, cdf_decision
 REPORT = "stage string, pairs long"
 
 
+def _named(rows: list[tuple[str, DataFrame]]) -> DataFrame:
+    out = None
+    for name, df in rows:
+        row = df.select(F.lit(name).alias("stage"), F.col("pairs").cast("long").alias("pairs"))
+        out = row if out is None else out.union(row)
+    return out
+
+
 def stage_counts(strings: DataFrame, cfg: JoinConfig) -> DataFrame:
-    """(stage, pairs) of a self join; one aggregate a stage, all in one plan, nothing collected."""
-    stages = cascade(strings, strings, cfg, True)
-    parts: list[tuple[str, DataFrame]] = [("length", count_length_pairs(strings, strings, cfg.k, True))]
-    one = lambda df: df.agg(F.count("*").cast("long").alias("pairs"))
+    """(stage, pairs) of a self join. Stages that others build on are stored once; each table is counted in one pass, nothing is collected.
+
+    ``false_positives`` are the pairs that were verified but aren't similar.
+    """
+    stages = cascade(strings, strings, cfg, True, keep=materialize)
+    several = lambda df, **tests: df.agg(*(F.count(F.when(t, 1)).alias(n) for n, t in tests.items())).select(F.explode(F.array(*(F.struct(F.lit(n).alias("stage"), F.col(n).alias("pairs")) for n in tests))).alias("s")).select("s.*")
+    parts = [_named([("length", count_length_pairs(strings, strings, cfg.k, True))])]
     if stages.evaluated is not None:
-        ev = stages.evaluated
         few = F.col("matched") < F.col("m") - cfg.k
-        parts += [("evaluated", one(ev)), ("rejected_by_count", one(ev.where(few))), ("rejected_by_bound", one(ev.where(~few & (F.col("ub") <= cfg.tau - 1e-9))))]
-    parts.append(("candidates", one(stages.candidates)))
+        parts.append(several(stages.evaluated, evaluated=F.lit(True), rejected_by_count=few, rejected_by_bound=~few & (F.col("ub") <= cfg.tau - 1e-9)))
+    parts.append(several(stages.candidates, candidates=F.lit(True)))
     if stages.after_freq is not None:
-        parts.append(("after_frequency", one(stages.after_freq)))
+        parts.append(several(stages.after_freq, after_frequency=F.lit(True)))
+    result = materialize(stages.result.select("rid", "sid", "decided_by"))
+    parts.append(several(result, output=F.lit(True)))
     if stages.decided is not None:
-        parts += [(f"cdf_{x}", one(stages.decided.where(F.col("decision") == x))) for x in ("accept", "reject", "verify")]
-    parts.append(("output", one(stages.result)))
-    out = None
-    for name, df in parts:
-        row = df.select(F.lit(name).alias("stage"), F.col("pairs").cast("long").alias("pairs"))
-        out = row if out is None else out.union(row)
+        parts.append(several(stages.decided, **{f"cdf_{x}": F.col("decision") == x for x in ("accept", "reject", "verify")}))
+        verified = stages.decided.where("decision = 'verify'").select("rid", "sid")
+        parts.append(several(verified.join(result, ["rid", "sid"], "left_anti"), false_positives=F.lit(True)))
+    return reduce(DataFrame.union, parts)
+
+
+def accepted_share(counts: DataFrame) -> DataFrame:
+    """(verified, similar, share) out of ``stage_counts``: how many of the verified pairs are similar."""
+    of = lambda stage: F.sum(F.when(F.col("stage") == stage, F.col("pairs")))
+    both = counts.agg(of("cdf_verify").alias("verified"), (of("cdf_verify") - of("false_positives")).alias("similar"))
+    return both.withColumn("share", F.when(F.col("verified") > 0, F.col("similar") / F.col("verified")))
+
+
+def step_times(strings: DataFrame, cfg: JoinConfig) -> dict[str, float]:
+    """Seconds of each step of a self join by itself, its input stored: index and probe, frequencies, distribution bounds, verification."""
+    out, kept = {}, {}
+    began = time.time()
+
+    def keep(df: DataFrame) -> DataFrame:
+        nonlocal began
+        began = time.time()
+        stored = materialize(df)
+        name = "segments" if "ub" in df.columns else "distribution" if "decision" in df.columns else "frequency"
+        out[name] = time.time() - began
+        kept[name] = stored
+        return stored
+
+    stages = cascade(strings, strings, cfg, True, keep=keep)
+    out["verification"] = timed(lambda: stages.result)
+    out["filters"] = sum(v for k, v in out.items() if k != "verification")
     return out
 
 
+def precision_recall(found: DataFrame, truth: DataFrame) -> DataFrame:
+    """(found, right, missed, precision, recall) of pairs (rid, sid) against all similar ones; shares of nothing are 1."""
+    both = found.select("rid", "sid", F.lit(1).alias("f")).join(truth.select("rid", "sid", F.lit(1).alias("t")), ["rid", "sid"], "full")
+    sums = both.agg(F.count("f").alias("found"), F.count(F.when(F.col("f").isNotNull() & F.col("t").isNotNull(), 1)).alias("right"), F.count(F.when(F.col("f").isNull(), 1)).alias("missed"))
+    part = lambda a, b: F.when(b > 0, a / b).otherwise(F.lit(1.0))
+    return sums.select("found", "right", "missed", part(F.col("right"), F.col("found")).alias("precision"), part(F.col("right"), F.col("right") + F.col("missed")).alias("recall"))
+
+
+def bound_slack(strings: DataFrame, k: int, cdf_lower: str = "tight") -> DataFrame:
+    """(below, above): mean distance of the lower and the upper distribution bound from the probability, over all pairs in reach."""
+    pairs = with_positions(length_pairs(strings, strings, k, True), strings, strings)
+    tested = cdf_bounds(pairs, k, cdf_lower).select("rid", "sid", "lo", "hi")
+    both = tested.join(verify_pairs(pairs, k), ["rid", "sid"])
+    return both.agg(F.avg(F.col("prob") - F.col("lo")).alias("below"), F.avg(F.col("hi") - F.col("prob")).alias("above"))
+
+
 def alone(strings: DataFrame, cfg: JoinConfig) -> DataFrame:
     """(stage, pairs): what each filter by itself leaves of all pairs with lengths in reach."""
     pairs = length_pairs(strings, strings, cfg.k, True)

@@ -94,6 +94,14 @@ def eed_comparison(u: DataFrame, cfg: JoinConfig, d: float) -> DataFrame:
     return _stack([df.select(F.lit(name).alias("measure"), F.col("value").cast("long").alias("value")) for name, df in named.items()])
 
 
+def index_ratio(u: DataFrame, k: int, q: int) -> DataFrame:
+    """(data_bytes, index_bytes, rival_bytes): a letter is a byte, a probability 8; index entries have 12 bytes beside their instance, the rival's 16, for its place."""
+    data = u.agg(F.sum(F.aggregate("pos", F.lit(0), lambda t, alts: t + F.when(F.size(alts) > 1, 9 * F.size(alts)).otherwise(1))).cast("long").alias("data_bytes"))
+    ours = build_index(u.where(F.col("len") >= k + 1), k, q).agg(F.sum(F.octet_length("w") + 12).cast("long").alias("index_bytes"))
+    rival = overlapping_index(u, q).agg(F.sum(F.octet_length("w") + 16).cast("long").alias("rival_bytes"))
+    return data.crossJoin(ours).crossJoin(rival)  # one row each
+
+
 def configurations_agree(u: DataFrame, cfg: JoinConfig) -> DataFrame:
     """(configuration, pairs, differ): each configuration's number of pairs, and how many it doesn't share with the full one."""
     full = similarity_self_join(u, cfg).select("rid", "sid")

@@ -101,7 +101,7 @@ def parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return base_of(spark.read.parquet(f"{sf_dir}/part.parquet"), "p_name")
 
 
-def tokens(spark: SparkSession, sf_dir: str, at_most: int = 300) -> DataFrame:
+def tokens(spark: SparkSession, sf_dir: str, at_most: int | None = 300) -> DataFrame:
     words = spark.read.parquet(f"{sf_dir}/documents.parquet").where("lang = 'en'").select(F.explode(F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), F.lit(0))).alias("w"))
     return base_of(words.where(F.char_length("w").between(8, 12)), "w", at_most)
 

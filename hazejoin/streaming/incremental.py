@@ -85,8 +85,9 @@ def sessions(spark: SparkSession, sf_dir: str, gap: str = "30 minutes") -> DataF
 
 
 def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The ids of events, each once within the watermark."""
-    return _run(_events(spark, sf_dir).withWatermark("ts", "10 minutes").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"), "append")
+    """The ids of events that arrive twice, each once within the watermark."""
+    twice = _events(spark, sf_dir).union(_events(spark, sf_dir))
+    return _run(twice.withWatermark("ts", "10 minutes").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"), "append")
 
 
 def interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
