@@ -9,11 +9,13 @@ from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's checkpoint folder, which driver and executors share; one is set only where there is none."""
+    """The cluster's checkpoint folder, which driver and executors share; one is set only where there is none and all runs on one machine."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         option = spark.sparkContext._jsc.sc().getCheckpointDir()
         if not option.isDefined():
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             spark.sparkContext.setCheckpointDir(f"file:///tmp/checkpoints/{uuid.uuid4().hex}")
             option = spark.sparkContext._jsc.sc().getCheckpointDir()
         found = option.get()

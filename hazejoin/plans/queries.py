@@ -339,12 +339,12 @@ def q_d1_freq_vector(spark, d):
     return fixture(spark, d, "f1_base").select("sid", F.explode(fr.freq_vector(F.col("s"))).alias("c", "n")).select("sid", "c", F.col("n").cast("long").alias("n"))
 
 
-@query(_BASE + """, v AS (SELECT sid, c, (SELECT count(*) FROM (SELECT unnest(string_split(s, '')) AS x) WHERE x = c) AS n FROM base, (SELECT DISTINCT unnest(string_split(s, '')) AS c FROM base))
-SELECT a.sid AS a, b.sid AS b, CAST(greatest(sum(greatest(a.n - b.n, 0)), sum(greatest(b.n - a.n, 0))) AS BIGINT) AS fd FROM v a JOIN v b ON a.c = b.c AND a.sid < b.sid GROUP BY ALL""")
+@query(_BASE + """, v AS (SELECT sid, c, base.n AS len, (SELECT count(*) FROM (SELECT unnest(string_split(s, '')) AS x) WHERE x = c) AS n FROM base, (SELECT DISTINCT unnest(string_split(s, '')) AS c FROM base))
+SELECT a.sid AS a, b.sid AS b, CAST(greatest(sum(greatest(a.n - b.n, 0)), sum(greatest(b.n - a.n, 0))) AS BIGINT) AS fd FROM v a JOIN v b ON a.c = b.c AND a.sid < b.sid AND abs(a.len - b.len) <= 2 GROUP BY ALL""")
 def q_d2_freq_distance(spark, d):
-    one = F.lit(0).alias("k")  # the fixture is tiny; all its pairs are the point here
-    v = fixture(spark, d, "f1_base").select("sid", fr.freq_vector(F.col("s")).alias("v"))
-    both = v.select(F.col("sid").alias("a"), F.col("v").alias("av"), one).join(v.select(F.col("sid").alias("b"), F.col("v").alias("bv"), one), "k").where("a < b")
+    v = fixture(spark, d, "f1_base").select("sid", "n", fr.freq_vector(F.col("s")).alias("v"))
+    reach = v.select(F.col("sid").alias("a"), F.col("v").alias("av"), F.explode(F.sequence(F.col("n") - 2, F.col("n") + 2)).alias("n"))
+    both = reach.join(v.select(F.col("sid").alias("b"), F.col("v").alias("bv"), "n"), "n").where("a < b")
     return both.select("a", "b", fr.freq_distance(F.col("av"), F.col("bv")).cast("long").alias("fd"))
 
 
