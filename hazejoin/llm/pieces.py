@@ -17,17 +17,19 @@ import math
 import re
 import zlib
 from array import array
-from collections.abc import Iterator, Sequence
+from collections.abc import Callable, Iterator, Sequence
 from functools import lru_cache
+from operator import add
 from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import text_of
-from .words import Cache
+from .words import Cache, by_size
 
 SPACE = "▁"
 #: How far below the least piece a letter that no piece covers scores.
@@ -52,7 +54,7 @@ class _Words(Cache):
 
     def __missing__(self, word: str) -> Word:
         self.room()
-        got = self.older.get(word) or self.lattice.best_word(word)
+        got = self.older.get(word) or self.lattice.by_parts(word)
         if len(word) < 64:
             self[word] = got
         return got
@@ -86,7 +88,9 @@ class Lattice:
         whole = any(SPACE in t.lstrip(SPACE) for t, _, _ in pieces)
         self.whole = whole
         self.split = (lambda t: [t] if t else []) if whole else re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+").findall
-        self.words = _Words(self)
+        #: Pairs of letters that stand side by side in some piece. No piece reaches over any other pair.
+        self.inside = frozenset(t[j : j + 2] for t in self.number for j in range(len(t) - 1))
+        self.words, self.kept = _Words(self), Cache(300_000)
         self.word = self.words.__getitem__
         self.paths: dict[tuple[str, int], list] = {}
 
@@ -106,12 +110,6 @@ class Lattice:
         """Blanks shown as marks, one put before the text; an empty text stays empty."""
         return SPACE + text.replace(" ", SPACE) if text else ""
 
-    def parts(self, text: str, shown: str) -> list[str]:
-        """The words of a text, each from its blank on."""
-        if self.whole or "  " in text or text[-1:] == " " or SPACE in text or text[:1] in ("", " "):
-            return self.split(shown)
-        return [SPACE + p for p in text.split(" ")]
-
     def edges(self, word: str) -> list[list[tuple[int, float, int]]]:
         """For each place the pieces that end there: (start, score, id); id -1 stands for a letter without a piece."""
         n, number, longest = len(word), self.number.get, self.longest
@@ -165,6 +163,25 @@ class Lattice:
                 out.append(self.text.get(i, "⁇"))
         return "".join(out)
 
+    def by_parts(self, word: str) -> Word:
+        """``best_word``, put together where the lattice falls apart: its best path is that of its parts in a row, its least loss the least of theirs."""
+        joined = [*map(self.inside.__contains__, map(add, word, word[1:]))]
+        if all(joined):
+            return self.best_word(word)
+        found, at, kept = [], 0, self.kept
+        for end in [i + 1 for i, j in enumerate(joined) if not j] + [len(word)]:
+            part = word[at:end]
+            got = kept.get(part)
+            if got is None:
+                kept.room()
+                got = kept.older.get(part) or self.best_word(part)
+                if len(part) < 64:
+                    kept[part] = got
+            found.append(got)
+            at = end
+        ids, scores, gaps, decoded = zip(*found, strict=True)
+        return Word(b"".join(ids), sum(scores), min(gaps), "".join(decoded))
+
     def best_word(self, word: str) -> Word:
         """One forward pass keeps the best and the second-best score of each prefix; the longer piece wins ties."""
         n, table, longest, never, unknown = len(word), self.begins.get, self.longest, float("-inf"), (-1, self.low)
@@ -245,14 +262,14 @@ class Lattice:
 
     def ranked(self, parts: list[str], known: list[Word], n: int) -> list[tuple[float, dict[int, list[int]]]]:
         """Scores of the n best segmentations and, for each, the words that leave their best path, with their ids."""
-        return self.ranked_by(parts, [w.score for w in known], [w.gap for w in known], n)
+        return self.ranked_by(parts.__getitem__, [w.score for w in known], [w.gap for w in known], n)
 
-    def ranked_by(self, parts: list[str], scores: Sequence[float], gaps: Sequence[float], n: int) -> list[tuple[float, dict[int, list[int]]]]:
-        total, lost, k = sum(scores), np.array(gaps), min(n - 1, len(gaps))
+    def ranked_by(self, part: Callable[[int], str], scores: Sequence[float], gaps: Sequence[float], n: int) -> list[tuple[float, dict[int, list[int]]]]:
+        total, lost, k = float(np.sum(scores)), np.asarray(gaps, float), min(n - 1, len(gaps))
         open_ = [] if k < 1 else [i for i in sorted(np.argpartition(lost, k - 1)[:k].tolist(), key=lambda i: (gaps[i], i)) if gaps[i] < float("inf")]
         rows: list[tuple[float, dict[int, list[int]]]] = [(0.0, {})]
         for i in open_:
-            own = self.nbest_word(parts[i], n)
+            own = self.nbest_word(part(i), n)
             more = [(loss + own[0][0] - score, {**swaps, i: ids} if rank else swaps) for loss, swaps in rows for rank, (score, ids) in enumerate(own)]
             rows = sorted(more, key=lambda r: r[0])[:n]
         return [(total - loss, swaps) for loss, swaps in rows]
@@ -263,6 +280,43 @@ def lattice(path: str) -> Lattice:
     return Lattice.load(path)
 
 
+def summaries(known: Lattice, texts: pa.Array, n: int) -> list[tuple]:
+    """Of each text (no nulls): pieces, checksum, score, the n best scores, and whether decoding gives it again.
+
+    Texts whose words are set apart by single blanks are split together, and their distinct words looked up once.
+    """
+    odd = pc.or_(pc.match_substring_regex(texts, f"^$|^ | $|  |{SPACE}"), pa.scalar(known.whole))
+    parts = pc.split_pattern(texts.filter(pc.invert(odd)), " ")
+    coded = parts.flatten().dictionary_encode()
+    words = [SPACE + w for w in coded.dictionary.to_pylist()]
+    found = list(map(known.word, words))
+    codes, bounds = coded.indices.to_numpy(), np.asarray(parts.offsets).astype(np.int64)
+    sizes = np.array([len(w.ids) for w in found], np.int64) // 4
+    scores, gaps = np.array([w.score for w in found], float), np.array([w.gap for w in found], float)
+    same = np.array([w.decoded == s for w, s in zip(found, words, strict=True)], bool)
+    flat, starts = np.frombuffer(b"".join([w.ids for w in found]), "<u4"), np.cumsum(sizes) - sizes
+    easy = []
+    for a, b in zip(bounds.tolist(), bounds[1:].tolist(), strict=False):
+        own = codes[a - bounds[0] : b - bounds[0]]
+        n_own = sizes[own]
+        ends = np.cumsum(n_own)
+        ids = flat[np.repeat(starts[own] - (ends - n_own), n_own) + np.arange(ends[-1])]
+        rows = known.ranked_by(lambda i, own=own: words[own[i]], scores[own], gaps[own], n)
+        easy.append((len(ids), zlib.crc32(ids), rows[0][0], [s for s, _ in rows], bool(same[own].all())))
+    easy_, out = iter(easy), []
+    for hard, text in zip(odd.to_pylist(), texts, strict=True):
+        if not hard:
+            out.append(next(easy_))
+            continue
+        shown = known.normalize(text.as_py())
+        own_words = known.split(shown)
+        best = [known.word(w) for w in own_words]
+        ids_ = b"".join([w.ids for w in best])
+        rows = known.ranked_by(own_words.__getitem__, [w.score for w in best], [w.gap for w in best], n)
+        out.append((len(ids_) // 4, zlib.crc32(ids_), rows[0][0], [s for s, _ in rows], "".join([w.decoded for w in best]) == shown))
+    return out
+
+
 def nbest_table(docs: DataFrame, model_path: str, n: int = 4) -> DataFrame:
     """doc_id, n_pieces, ids_crc32, score of the best segmentation, scores of the n best, and round_trip.
 
@@ -275,17 +329,10 @@ def nbest_table(docs: DataFrame, model_path: str, n: int = 4) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = lattice(model_path)
-        for batch in batches:
-            out: list[tuple] = []
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                shown = known.normalize(text)
-                parts = known.parts(text, shown)
-                ids_, best, gaps, decoded = zip(*map(known.word, parts), strict=True) if parts else ((), (), (), ())
-                ids = b"".join(ids_)
-                scores = [s for s, _ in known.ranked_by(parts, best, gaps, n)]
-                out.append((doc, len(ids) // 4, zlib.crc32(ids), scores[0], scores, "".join(decoded) == shown))
-            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.list_(pa.float64()), pa.bool_())
-            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], kind) for i, kind in enumerate(kinds)], names=["doc_id", "n_pieces", "ids_crc32", "score", "scores", "round_trip"])
+        for batch in (part for whole in batches for part in by_size(whole)):
+            out = summaries(known, batch.column(1), n)
+            kinds = (pa.int64(), pa.int64(), pa.float64(), pa.list_(pa.float64()), pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([r[i] for r in out], kind) for i, kind in enumerate(kinds))], names=["doc_id", "n_pieces", "ids_crc32", "score", "scores", "round_trip"])
 
     return text_of(docs).mapInArrow(run, "doc_id long, n_pieces long, ids_crc32 long, score double, scores array<double>, round_trip boolean")
 
