@@ -91,12 +91,12 @@ def keyed(docs: DataFrame) -> DataFrame:
 
 
 def followers(docs: DataFrame) -> DataFrame:
-    """KEY, and before (a KEY) and before_half: the document that a document follows in descending order, and half its letters.
+    """KEY, copies (rows with that KEY), and before (a KEY) and before_half: the document that a document follows in descending order, and half its letters.
 
     Keys and lengths alone are put in ranges; within a range a window looks one row on, and between ranges the first
     row of each goes to the one before it (as many rows as ranges). The last document is followed by the first.
     """
-    slim = docs.groupBy(*KEY).agg(F.max(F.floor(F.char_length("text") / 2)).cast("long").alias("half"))
+    slim = docs.groupBy(*KEY).agg(F.max(F.floor(F.char_length("text") / 2)).cast("long").alias("half"), F.count("*").alias("copies"))
     ranged = ordered(slim, KEY)
     heads = ranged.groupBy("pid").agg(F.min(F.struct(*KEY, "half")).alias("head"))
     everyone = Window.partitionBy(F.lit(0)).orderBy("pid").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
@@ -104,7 +104,7 @@ def followers(docs: DataFrame) -> DataFrame:
     inside = Window.partitionBy("pid").orderBy(*KEY)
     ranged = ranged.withColumn("next", F.lead(F.struct(*KEY, "half")).over(inside)).join(F.broadcast(onward), "pid")
     before = F.coalesce("next", "head")
-    return ranged.select(*KEY, F.struct(*(before[k].alias(k) for k in KEY)).alias("before"), before["half"].alias("before_half"))
+    return ranged.select(*KEY, "copies", F.struct(*(before[k].alias(k) for k in KEY)).alias("before"), before["half"].alias("before_half"))
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
@@ -117,7 +117,7 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     and get equal rows. Texts of any length are taken whole. An empty table gives an empty one; other columns play no part.
     """
     own = keyed(docs)
-    whole = own.groupBy(*KEY).agg(F.min("text").alias("text"), F.count("*").alias("copies"))
+    whole = own.groupBy(*KEY).agg(F.min("text").alias("text"))  # the same for both of its readers, which share its shuffle
     placed = whole.join(followers(own), KEY)
     next_key = F.struct(*KEY)
     heads = placed.select("before.*", next_key.alias("next"), F.substring(F.col("text"), F.lit(1), F.col("before_half").cast("int")).alias("head"))
