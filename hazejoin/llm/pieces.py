@@ -180,7 +180,8 @@ class Lattice:
             found.append(got)
             at = end
         ids, scores, gaps, decoded = zip(*found, strict=True)
-        return Word(b"".join(ids), sum(scores), min(gaps), "".join(decoded))
+        text = "".join(decoded)
+        return Word(b"".join(ids), sum(scores), min(gaps), word if text == word else text)
 
     def best_word(self, word: str) -> Word:
         """One forward pass keeps the best and the second-best score of each prefix; the longer piece wins ties."""
@@ -220,7 +221,8 @@ class Lattice:
                 ids += self.ids_of(word, [(start, at, -1)])[::-1]
             at = start
         ids.reverse()
-        return Word(array("I", ids).tobytes(), best[n], best[n] - second[n], self.decode(ids))
+        decoded = self.decode(ids)
+        return Word(array("I", ids).tobytes(), best[n], best[n] - second[n], word if decoded == word else decoded)
 
     def nbest_word(self, word: str, n: int) -> list[tuple[float, list[int]]]:
         """The n best paths through a word: score and ids, best first; equal scores in order of pieces from the end."""
