@@ -32,7 +32,7 @@ from .common import partitions, remove, shared_dir, text_of
 from .words import by_size, word_ids
 
 _LEAST, _MASK, _MOST = 64, 255, 1024  # ids: shortest chunk, mask of the rolling hash (mean about 256 more), longest
-_WINDOW = 16
+_WINDOW, _SECTION = 16, 1 << 15
 _BLOCK_BITS, _RANGE_BITS = 12, 33
 CHUNKS = "digest binary, width int, payload binary"
 RECIPES = "spot long, doc_id long, at long, n_tokens long, digests array<binary>, root binary"
@@ -50,33 +50,45 @@ def _gear() -> np.ndarray:
     return np.random.default_rng(20240229).integers(0, 2**63, 65536, dtype=np.uint64)
 
 
-def cuts(ids: np.ndarray) -> list[int]:
-    """Ends of the chunks of an id stream. Each cut depends on the last 16 ids, but for the least and most sizes."""
-    n = len(ids)
-    if n <= _LEAST:
-        return [n]
-    rolled = _gear()[ids & 0xFFFF]
-    span = 1
-    while span < _WINDOW:  # sums over 1, 2, 4, ... ids back, each id shifted by its distance
-        rolled[span:] = rolled[span:] + (rolled[:-span] << np.uint64(span))
-        span *= 2
-    marks = np.flatnonzero(((rolled >> np.uint64(40)) & np.uint64(_MASK)) == 0) + 1
-    ends, at = [], 0
-    for mark in marks.tolist():
+def marks(ids: np.ndarray) -> np.ndarray:
+    """Places after which a chunk may end: where the hash of the last 16 ids has zero bits under the mask."""
+    found = [np.zeros(0, np.int64)]
+    for at in range(0, len(ids), _SECTION):  # a section's sums fit a core's cache
+        lead = min(at, _WINDOW - 1)
+        rolled = _gear()[ids[at - lead : at + _SECTION] & 0xFFFF]
+        span = 1
+        while span < _WINDOW:  # sums over 1, 2, 4, ... ids back, each id shifted by its distance
+            rolled[span:] = rolled[span:] + (rolled[:-span] << np.uint64(span))
+            span *= 2
+        found.append(np.flatnonzero(((rolled[lead:] >> np.uint64(40)) & np.uint64(_MASK)) == 0) + at + 1)
+    return np.concatenate(found)
+
+
+def ends_between(marks: list[int], at: int, to: int) -> list[int]:
+    """Ends of the chunks of the ids from ``at`` to ``to``, out of the marks there. Those within 64 ids play no part, nor do the ids before ``at``."""
+    if to - at <= _LEAST:
+        return [to]
+    ends = []
+    for mark in marks:
         while mark - at > _MOST:
             at += _MOST
             ends.append(at)
         if mark - at >= _LEAST:
             at = mark
             ends.append(at)
-    while n - at > _MOST:
+    while to - at > _MOST:
         at += _MOST
         ends.append(at)
-    if at < n:
-        ends.append(n)
+    if at < to:
+        ends.append(to)
     return ends
 
 
+def cuts(ids: np.ndarray) -> list[int]:
+    """Ends of the chunks of an id stream. Each cut depends on the last 16 ids, but for the least and most sizes."""
+    return ends_between(marks(ids).tolist(), 0, len(ids))
+
+
 def digest_of(payload: bytes, width: int) -> bytes:
     return hashlib.blake2b(payload, digest_size=16, salt=bytes([width])).digest()
 
@@ -135,12 +147,17 @@ def crc_of_both(first: int, second: int, second_bytes: int) -> int:
     return a[first & 255] ^ b[first >> 8 & 255] ^ c[first >> 16 & 255] ^ d[first >> 24] ^ second
 
 
+def values(column: pa.Array) -> list:
+    """Python values of a column of bytes, or of numbers without nulls; faster than one scalar each."""
+    return column.to_numpy(zero_copy_only=False).tolist()
+
+
 def in_order(lists: pa.Array, key: str, *fields: str) -> tuple[list[int], list[list]]:
     """Ends of the lists of structs, and the values of the fields over all of them, each list's in the order of ``key``."""
     flat = lists.flatten()
     sizes = np.asarray(pc.list_value_length(lists))
     order = np.lexsort((np.asarray(flat.field(key)), np.repeat(np.arange(len(sizes)), sizes)))
-    return np.cumsum(sizes).tolist(), [flat.field(f).take(pa.array(order)).to_pylist() for f in fields]
+    return np.cumsum(sizes).tolist(), [values(flat.field(f).take(pa.array(order))) for f in fields]
 
 
 def leaf(doc_id: int | None, at: int, n_tokens: int, root: bytes) -> bytes:
@@ -158,19 +175,26 @@ def _encoded(tokenizer_path: str, end_id: int):
         for batch in (part for whole in batches for part in by_size(whole)):
             fresh: dict[bytes, tuple[int, bytes]] = {}
             sizes, lists, roots = [], [], []
-            for body in words.many(batch.column(1)):
-                ids = np.concatenate([body, end])
-                whole = ids.astype("<u2") if int(ids.max()) < 65536 else ids
-                at, width, raw, own = 0, whole.itemsize, whole.tobytes(), []
-                for e in cuts(ids):
-                    payload = raw[at * width : e * width]
+            bodies = words.many(batch.column(1))
+            ids = np.concatenate([x for body in bodies for x in (body, end)])
+            stops = np.cumsum([len(body) + 1 for body in bodies])
+            most = np.maximum.reduceat(ids, np.append(0, stops[:-1])).tolist()
+            raw = {2: ids.astype("<u2").tobytes(), 4: ids.tobytes() if max(most) > 65535 else b""}
+            found = marks(ids)
+            first, found = np.append(0, np.searchsorted(found, stops, "right")).tolist(), found.tolist()
+            at = 0
+            for i, stop in enumerate(stops.tolist()):
+                width = 2 if most[i] < 65536 else 4
+                sizes.append(stop - at)
+                own = []
+                for e in ends_between(found[first[i] : first[i + 1]], at, stop):
+                    payload = raw[width][at * width : e * width]
                     digest = digest_of(payload, width)
                     own.append(digest)
                     if digest not in seen:
                         seen.add(digest)
                         fresh[digest] = (width, payload)
                     at = e
-                sizes.append(len(ids))
                 lists.append(own)
                 roots.append(merkle(own))
             docs, chunks = batch.num_rows, len(fresh)
@@ -286,17 +310,22 @@ def verify(spark: SparkSession, root: str) -> None:
 def _uses(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(digest, refs) out of (spot, digests, root): where chunks are used; one row a digest and slice of recipes."""
     for batch in (part.slice(at, 2000) for part in batches for at in range(0, part.num_rows, 2000)):
-        found: dict[bytes, tuple[list, list]] = {}
-        for spot, digests, root in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            if merkle(digests) != root:
+        lists = batch.column(1)
+        sizes = np.asarray(pc.fill_null(pc.list_value_length(lists), 0))
+        stops = np.cumsum(sizes)
+        flat = lists.flatten()
+        own = values(flat)
+        spots = np.asarray(batch.column(0))
+        for spot, at, to, root in zip(spots.tolist(), (stops - sizes).tolist(), stops.tolist(), values(batch.column(2)), strict=True):
+            if merkle(own[at:to]) != root:
                 raise DamagedStore(f"recipe {spot} doesn't match its root")
-            for seq, digest in enumerate(digests):
-                own = found.setdefault(digest, ([], []))
-                own[0].append(spot)
-                own[1].append(seq)
-        ends = np.cumsum([0, *(len(x[0]) for x in found.values())]).astype(np.int32)
-        refs = pa.StructArray.from_arrays([pa.array([i for x in found.values() for i in x[0]], pa.int64()), pa.array([i for x in found.values() for i in x[1]], pa.int32())], names=["spot", "seq"])
-        yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.binary()), pa.ListArray.from_arrays(ends, refs)], names=["digest", "refs"])
+        coded = flat.dictionary_encode()
+        codes = np.asarray(coded.indices)
+        order = np.argsort(codes, kind="stable")
+        ends = np.append(0, np.cumsum(np.bincount(codes, minlength=len(coded.dictionary)))).astype(np.int32)
+        seq = np.arange(len(codes)) - np.repeat(stops - sizes, sizes)
+        refs = pa.StructArray.from_arrays([pa.array(np.repeat(spots, sizes)[order]), pa.array(seq[order].astype(np.int32))], names=["spot", "seq"])
+        yield pa.RecordBatch.from_arrays([coded.dictionary, pa.ListArray.from_arrays(ends, refs)], names=["digest", "refs"])
 
 
 def _checked(payloads: bool):
@@ -305,12 +334,12 @@ def _checked(payloads: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sizes, out = [], []
-            raw, widths = batch.column(2), batch.column(1).to_pylist()
-            bounds = np.cumsum([0, *pc.fill_null(pc.binary_length(raw), 0).to_pylist()]).tolist()
-            flat = b"".join(x or b"" for x in raw.to_pylist())
+            raw, widths = batch.column(2), values(pc.fill_null(batch.column(1), 0))
+            bounds = np.append(0, np.cumsum(np.asarray(pc.fill_null(pc.binary_length(raw), 0)), dtype=np.int64)).tolist()
+            flat = b"".join(values(pc.fill_null(raw, b"")))
             # ids of the most usual width at once, the others (whose bytes lie askew) one by one
             wide = np.frombuffer(flat[: len(flat) & ~1], "<u2").astype("<u4").tobytes() if not any(x & 1 for x in bounds) else b""
-            for digest, width, valid, at, to in zip(batch.column(0).to_pylist(), widths, raw.is_valid().to_pylist(), bounds, bounds[1:], strict=False):
+            for digest, width, valid, at, to in zip(values(batch.column(0)), widths, raw.is_valid().to_pylist(), bounds, bounds[1:], strict=False):
                 if not valid or digest_of(flat[at:to], width) != digest:
                     raise DamagedStore(f"chunk {digest.hex()} is damaged")
                 ids = wide[2 * at : 2 * to] if width == 2 and wide else np.frombuffer(flat[at:to], f"<u{width}").astype("<u4").tobytes()
