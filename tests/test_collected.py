@@ -1,6 +1,7 @@
 """No side that grows with the strings is collected, however small the file that it is listed from."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from hazejoin.operators.tables import materialize
 from hazejoin.plans.config import JoinConfig
@@ -27,3 +28,9 @@ def test_within_edits(base):
 def test_uncertain_self_join(base):
     u = materialize(uncertainize(base, 0.2, 5, 8))
     assert "Broadcast" not in plan(similarity_self_join(u, JoinConfig(k=2, tau=0.1)))
+
+
+def test_sequences(spark, base):
+    long = materialize(base.select("sid", F.repeat("s", 2).alias("s"), (2 * F.col("n")).alias("n")))
+    u = materialize(uncertainize(long, 0.1, 5, 8))
+    assert "Broadcast" not in plan(similarity_self_join(u, JoinConfig(k=4, tau=0.01)))
