@@ -7,6 +7,7 @@ from hazejoin.operators.tables import materialize
 from hazejoin.plans.config import JoinConfig
 from hazejoin.plans.deterministic import det_join
 from hazejoin.plans.join import similarity_self_join
+from hazejoin.plans.workloads import size_sweep
 from hazejoin.sources.datagen import base_of, uncertainize
 
 
@@ -34,3 +35,10 @@ def test_sequences(spark, base):
     long = materialize(base.select("sid", F.repeat("s", 2).alias("s"), (2 * F.col("n")).alias("n")))
     u = materialize(uncertainize(long, 0.1, 5, 8))
     assert "Broadcast" not in plan(similarity_self_join(u, JoinConfig(k=4, tau=0.01)))
+
+
+def test_sizes_run_one_at_a_time(base):
+    u, cfg = materialize(uncertainize(base, 0.2, 5, 8)), JoinConfig(k=2, tau=0.1, emit_prob=False)
+    sizes = size_sweep(u, cfg, [5, 9])
+    assert "Join" not in plan(sizes)
+    assert {r["n"]: r["pairs"] for r in sizes.collect()} == {n: similarity_self_join(u.where(f"sid <= {n}"), cfg).count() for n in (5, 9)}
